@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coldom.llm import bpe, media, multi_index, prefix_tokens, quality, simhash, toxicity
+from coldom.llm import bpe, media, multi_index, prefix_tokens, quality, secret_scan, simhash, toxicity
 
 TOKENIZER = "word_bpe_49k.json"
 
@@ -46,9 +46,13 @@ def op8_bpe_round_trip(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encoded_digests(table(spark, sf_dir, "documents"), tokenizer_path())
 
 
+def op9_secret_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_scan.scan_report(table(spark, sf_dir, "documents"))
+
+
 def op10_media_tar_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.media_columns(table(spark, sf_dir, "documents"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_quality_trees, op3_prefix_token_counts, op5_noisy_channel_toxicity, op6_covering_simhash, op7_inverted_multi_index, op8_bpe_round_trip, op10_media_tar_shards)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_quality_trees, op3_prefix_token_counts, op5_noisy_channel_toxicity, op6_covering_simhash, op7_inverted_multi_index, op8_bpe_round_trip, op9_secret_forest, op10_media_tar_shards)}
 ORACLES: dict[str, str] = {}
