@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coldom.llm import bpe, media, multi_index, prefix_tokens, quality, secret_scan, simhash, toxicity
+from coldom.llm import bpe, media, multi_index, prefix_tokens, quality, secret_scan, simhash, suffix_dedup, toxicity
 
 TOKENIZER = "word_bpe_49k.json"
 
@@ -30,6 +30,10 @@ def op3_prefix_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return prefix_tokens.token_counts(table(spark, sf_dir, "documents"), tokenizer_path())
 
 
+def op4_suffix_family_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op5_noisy_channel_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.toxicity_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -54,5 +58,5 @@ def op10_media_tar_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.media_columns(table(spark, sf_dir, "documents"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_quality_trees, op3_prefix_token_counts, op5_noisy_channel_toxicity, op6_covering_simhash, op7_inverted_multi_index, op8_bpe_round_trip, op9_secret_forest, op10_media_tar_shards)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_quality_trees, op3_prefix_token_counts, op4_suffix_family_dedup, op5_noisy_channel_toxicity, op6_covering_simhash, op7_inverted_multi_index, op8_bpe_round_trip, op9_secret_forest, op10_media_tar_shards)}
 ORACLES: dict[str, str] = {}
