@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from coldom.llm import bpe, media, multi_index, prefix_tokens, quality, secret_scan, simhash, suffix_dedup, toxicity
+from coldom.llm import bpe, media, mixing, multi_index, prefix_tokens, quality, secret_scan, simhash, suffix_dedup, toxicity
 
 TOKENIZER = "word_bpe_49k.json"
 
@@ -26,6 +26,22 @@ def op1_quality_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+#: Domains: the language of documents labelled good, and the rest. Weights of a balanced mix, and of a mild one for the pipeline.
+TARGETS = {"en": 0.4, "de": 0.2, "fr": 0.2, "es": 0.2, "poor": 0.0}
+PIPELINE_TARGETS = {"en": 0.58, "de": 0.16, "fr": 0.16, "es": 0.10, "poor": 0.0}
+
+
+def domain_labels(labels: DataFrame, docs: DataFrame) -> DataFrame:
+    """``doc_id, domain`` of the labelled documents."""
+    domain = F.when(F.col("quality") == 1, F.col("lang")).when(F.col("quality") == 0, F.lit("poor"))
+    return labels.join(docs.select("doc_id", "lang"), "doc_id").select("doc_id", domain.alias("domain")).where(F.col("domain").isNotNull())
+
+
+def op2_soft_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return mixing.mixed(docs, domain_labels(table(spark, sf_dir, "labels"), docs), TARGETS)
+
+
 def op3_prefix_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return prefix_tokens.token_counts(table(spark, sf_dir, "documents"), tokenizer_path())
 
@@ -58,5 +74,5 @@ def op10_media_tar_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return media.media_columns(table(spark, sf_dir, "documents"))
 
 
-QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_quality_trees, op3_prefix_token_counts, op4_suffix_family_dedup, op5_noisy_channel_toxicity, op6_covering_simhash, op7_inverted_multi_index, op8_bpe_round_trip, op9_secret_forest, op10_media_tar_shards)}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {f.__name__: f for f in (op1_quality_trees, op2_soft_mixing, op3_prefix_token_counts, op4_suffix_family_dedup, op5_noisy_channel_toxicity, op6_covering_simhash, op7_inverted_multi_index, op8_bpe_round_trip, op9_secret_forest, op10_media_tar_shards)}
 ORACLES: dict[str, str] = {}
