@@ -7,6 +7,8 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+_written: list[str] = []
+
 
 def shared_dir(spark: SparkSession) -> str:
     """The shared folder of ``spark.checkpoint.dir``; a temporary one only where that setting is absent (tests)."""
@@ -19,15 +21,29 @@ def shared_dir(spark: SparkSession) -> str:
     return sc.getCheckpointDir().rstrip("/")
 
 
-def durable(df: DataFrame) -> DataFrame:
-    """Write ``df`` once to the shared folder and go on from the files."""
-    shared_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
-
-
 def stored(df: DataFrame, label: str) -> DataFrame:
-    """Like :func:`durable`, as a columnar table: later reads can prune columns and push filters down."""
+    """``df`` as a table in the shared folder, and its reader.
+
+    Unlike a checkpoint it can be read by column, and the optimizer starts afresh:
+    checkpoints hand on all constraints of their plan, which iterations pile up.
+    """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _written.append(path)
     return spark.read.schema(df.schema).parquet(path)
+
+
+def durable(df: DataFrame) -> DataFrame:
+    """A stage or a round of an iteration."""
+    return stored(df, "stage")
+
+
+def clear(spark: SparkSession) -> int:
+    """Delete the tables written so far by this driver; call it when results are safe elsewhere."""
+    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    n = len(_written)
+    while _written:
+        path = jvm.org.apache.hadoop.fs.Path(_written.pop())
+        path.getFileSystem(conf).delete(path, True)
+    return n
