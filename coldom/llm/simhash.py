@@ -167,3 +167,122 @@ def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3, id_col: st
     return marks.join(by_bits, "bits").select("doc_id", F.lower(F.lpad(F.hex("bits"), 16, "0")).alias("fingerprint"), "component_id")
 
 
+# --- near copies by a similarity of shingle sets -------------------------------------------------
+
+
+def wide_fingerprint(text: str, words: int) -> tuple[int, int]:
+    """128 majority bits: of the shingle hashes and of a bijective mix of them."""
+    h = shingle_hashes(text, words)
+    m = (h ^ (h >> np.uint64(29))) * np.uint64(0x9E6C63D0676A9A99)
+    return majority(h), majority(m ^ (m >> np.uint64(32)))
+
+
+def angle_share(similarity: float) -> float:
+    """Expected share of differing bits of two sets of equal size with this Jaccard similarity."""
+    return float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
+
+
+def table_plan(n: int, similarity: float, miss: float) -> tuple[int, int]:
+    """(bits of a key, number of tables): keys about as many as texts, and a pair at the limit missed with chance ``miss``."""
+    k = min(48, max(12, int(np.ceil(np.log2(max(2, n))))))
+    return k, int(np.ceil(np.log(1 / miss) / (1 - angle_share(similarity)) ** k))
+
+
+def wide_forest(bits: np.ndarray, ids: np.ndarray, radius: int) -> Iterator[tuple[int, int]]:
+    """Spanning links of one bucket; ``bits`` has two columns."""
+    left = np.arange(len(ids))
+    while len(left):
+        reached, left = left[:1], left[1:]
+        while len(reached) and len(left):
+            head, reached = reached[0], reached[1:]
+            near = np.bitwise_count(bits[left] ^ bits[head]).sum(1) <= radius
+            yield from ((int(ids[head]), int(x)) for x in ids[left[near]])
+            reached, left = np.concatenate([reached, left[near]]), left[~near]
+
+
+def close_pairs(distinct: DataFrame, similarity: float, miss: float) -> DataFrame:
+    """``src, dst``: spanning pairs, by fingerprint, of the buckets of all tables. ``distinct`` has f1, f2, least."""
+    spark = distinct.sparkSession
+    k, tables = table_plan(distinct.count(), similarity, miss)
+    share = angle_share(similarity)
+    radius = int(np.ceil(128 * share + 2.5 * np.sqrt(128 * share * (1 - share))))
+    signed = lambda m: m - (1 << 64) if m >> 63 else m
+    keys = []
+    for t in range(tables):
+        chosen = np.random.default_rng([t, 5]).permutation(128)[:k].tolist()
+        low, high = (sum(1 << (i % 64) for i in chosen if i // 64 == half) for half in (0, 1))
+        keys.append(F.struct(F.lit(t).alias("t"), F.xxhash64(F.col("f1").bitwiseAND(F.lit(signed(low))), F.col("f2").bitwiseAND(F.lit(signed(high)))).alias("key")))
+    rows = distinct.where("least is not null").select("f1", "f2", "least", F.explode(F.array(*keys)).alias("b")).select("b.t", "b.key", "f1", "f2", "least")
+    dealt = rows.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "t", "key").sortWithinPartitions("t", "key")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = np.zeros((5, 0), np.int64)
+
+        def emit(cells: np.ndarray) -> Iterator[pa.RecordBatch]:
+            edges = np.concatenate([[0], np.flatnonzero((np.diff(cells[:2]) != 0).any(0)) + 1, [cells.shape[1]]])
+            found: list[tuple[int, int]] = []
+            for g in np.flatnonzero(np.diff(edges) > 1).tolist():
+                part = cells[:, edges[g] : edges[g + 1]]
+                found += wide_forest(np.ascontiguousarray(part[2:4].T).view(np.uint64), part[4], radius)
+            if found:
+                src, dst = zip(*found)
+                yield pa.RecordBatch.from_pydict({"src": pa.array(src, pa.int64()), "dst": pa.array(dst, pa.int64())})
+
+        for b in batches:
+            if not b.num_rows:
+                continue
+            cells = np.concatenate([held, np.stack([b.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("t", "key", "f1", "f2", "least")])], axis=1)
+            differs = (cells[:2] != cells[:2, -1:]).any(0)
+            open_at = int(np.flatnonzero(differs)[-1]) + 1 if differs.any() else 0
+            if open_at:
+                yield from emit(cells[:, :open_at])
+            held = cells[:, open_at:]
+        yield from emit(held)
+
+    pairs = dealt.mapInArrow(run, "src bigint, dst bigint")
+    return pairs.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct()
+
+
+def jaccard(a: str, b: str, words: int) -> float:
+    """Jaccard similarity of the sets of shingles."""
+    x, y = (np.unique(shingle_hashes(t, words)) for t in (a, b))
+    both = len(np.intersect1d(x, y, assume_unique=True))
+    return both / (len(x) + len(y) - both) if len(x) or len(y) else 1.0
+
+
+def near_copy_classes(docs: DataFrame, words: int = 5, similarity: float = 0.8, miss: float = 0.01, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``doc_id, component_id``: classes of texts connected by a Jaccard similarity of at least ``similarity``.
+
+    At this similarity two 64-bit fingerprints differ in about ten positions, too
+    many for masks that cover every choice of positions. Tables of sampled
+    positions over 128 bits take the masks' place: a pair at the limit is missed
+    with a chance of about ``miss``, a closer one far less often. Pairs found are
+    confirmed on the whole texts. Ids are integers; rows without an id stay alone
+    with a null class, texts with equal fingerprints are one class.
+    """
+
+    def make():
+        def batch(b: pa.RecordBatch) -> dict:
+            bits = np.array([wide_fingerprint(t, words) for t in b.column("text").to_pylist()], np.uint64).reshape(-1, 2).view(np.int64)
+            return {"doc_id": b.column("doc_id"), "f1": bits[:, 0], "f2": bits[:, 1]}
+
+        return batch
+
+    rows = id_text(docs, id_col, text_col)
+    marks = stored(map_arrow(rows, "doc_id bigint, f1 bigint, f2 bigint", make), "wide-fingerprints")
+    distinct = durable(marks.groupBy("f1", "f2").agg(F.min("doc_id").alias("least")))
+    pairs = durable(close_pairs(distinct, similarity, miss))
+    wanted = pairs.select(F.col("src").alias("doc_id")).unionByName(pairs.select(F.col("dst").alias("doc_id"))).distinct()
+    texts = durable(rows.join(wanted, "doc_id").groupBy("doc_id").agg(F.min("text").alias("text")))
+    both = pairs.join(texts.select(F.col("doc_id").alias("src"), F.col("text").alias("a")), "src").join(texts.select(F.col("doc_id").alias("dst"), F.col("text").alias("b")), "dst")
+
+    def confirm():
+        def batch(b: pa.RecordBatch) -> dict:
+            fine = pa.array([jaccard(x, y, words) >= similarity for x, y in zip(b.column("a").to_pylist(), b.column("b").to_pylist())], pa.bool_())
+            return {c: b.column(c).filter(fine) for c in ("src", "dst")}
+
+        return batch
+
+    classes = components(map_arrow(both.select("src", "dst", "a", "b"), "src bigint, dst bigint", confirm))
+    by_least = distinct.join(classes.withColumnRenamed("node", "least"), "least", "left").select("f1", "f2", F.coalesce("component", "least").alias("component_id"))
+    return marks.join(by_least, ["f1", "f2"]).select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
