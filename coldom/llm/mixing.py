@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 
 from coldom.llm import trees
 from coldom.llm.quality import CLASSES, document_statistics
-from coldom.llm.rows import map_arrow
+from coldom.llm.rows import map_arrow, matrix
 from coldom.plans.durable import stored
 
 LOG_WORDS = CLASSES.shape[1] + 1  # place of log(1 + words) among the statistics
@@ -41,12 +41,12 @@ def posteriors(docs: DataFrame, labelled: DataFrame, domains: list[str], max_tra
     features = stored(document_statistics(docs), "statistics")
     own = labelled.select("doc_id", "domain").where(F.col("domain").isin(domains))
     rows = own.join(features, "doc_id").orderBy(F.xxhash64("doc_id"), "doc_id", "domain").limit(max_train).select("x", "domain").toArrow()
-    x, y = np.array(rows.column("x").to_pylist(), float), np.array(rows.column("domain").to_pylist(), object)
+    x, y = matrix(rows.column("x")), np.array(rows.column("domain").to_pylist(), object)
     models = [trees.boost(x, (y == d).astype(float), trees=30, depth=4) for d in domains]
 
     def make():
         def batch(b: pa.RecordBatch) -> dict:
-            x = np.array(b.column("x").to_pylist(), float).reshape(b.num_rows, -1)
+            x = matrix(b.column("x"))
             p = np.stack([m.probability(x) for m in models], axis=1)
             p /= p.sum(1, keepdims=True)
             n = np.rint(np.expm1(x[:, LOG_WORDS])).astype(np.int64)

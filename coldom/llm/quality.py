@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from coldom.llm import trees
-from coldom.llm.rows import fold, id_text, map_arrow
+from coldom.llm.rows import fold, id_text, map_arrow, matrix
 from coldom.plans.durable import stored
 
 _MARKS = b"!?.,;:|*#$%&_-=<>/\"'()[]{}@"
@@ -92,8 +92,7 @@ def labelled_sample(features: DataFrame, labels: DataFrame, label: str, allowed,
     """At most ``max_train`` labelled rows with the smallest hash of their id."""
     own = labels.select(F.col("doc_id"), F.col(label).cast("double").alias("y")).where(F.col("y").isNotNull() & allowed)
     rows = own.join(features, "doc_id").orderBy(F.xxhash64("doc_id"), "doc_id", "y").limit(max_train).select("x", "y").toArrow()
-    y = rows.column("y").to_numpy()
-    return np.array(rows.column("x").to_pylist(), float).reshape(len(y), -1), y
+    return matrix(rows.column("x")), rows.column("y").to_numpy()
 
 
 def score_features(features: DataFrame, model: trees.Forest) -> DataFrame:
@@ -101,8 +100,7 @@ def score_features(features: DataFrame, model: trees.Forest) -> DataFrame:
 
     def make():
         def batch(b: pa.RecordBatch) -> dict:
-            x = np.array(b.column("x").to_pylist(), float).reshape(b.num_rows, -1)
-            return {"doc_id": b.column("doc_id"), "score": model.probability(x)}
+            return {"doc_id": b.column("doc_id"), "score": model.probability(matrix(b.column("x")))}
 
         return batch
 

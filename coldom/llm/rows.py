@@ -5,6 +5,7 @@ from __future__ import annotations
 import zlib
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -24,6 +25,12 @@ def fold_of(doc_id: int, folds: int) -> int:
     return zlib.crc32(str(doc_id).encode()) % folds
 
 
+def matrix(column: pa.Array | pa.ChunkedArray) -> np.ndarray:
+    """Rows of an array column; no rows give a matrix of no columns."""
+    rows = column.to_pylist()
+    return np.array(rows, float).reshape(len(rows), -1 if rows else 0)
+
+
 def map_arrow(df: DataFrame, schema: str, make: Callable[[], Callable[[pa.RecordBatch], dict | None]]) -> DataFrame:
     """``mapInArrow`` with a per-task state: ``make()`` builds it, then it turns each batch into columns."""
 

@@ -29,7 +29,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from coldom.llm import trees
-from coldom.llm.rows import fold, id_text, map_arrow
+from coldom.llm.rows import fold, id_text, map_arrow, matrix
 from coldom.plans.durable import stored
 
 LETTERS = 27
@@ -268,8 +268,7 @@ def fit(docs: DataFrame, labels: DataFrame, label: str, allowed, max_train: int)
 
     rows = map_arrow(sample.select("cell", "text", "y"), "x array<double>, y int", make).toArrow()
     y = rows.column("y").to_numpy().astype(float)
-    x = np.array(rows.column("x").to_pylist(), float).reshape(len(y), -1)
-    return restorer, both, trees.boost(x, y, trees=40, depth=4)
+    return restorer, both, trees.boost(matrix(rows.column("x")), y, trees=40, depth=4)
 
 
 def toxicity_scores(docs: DataFrame, labels: DataFrame, folds: int = 4, held: int = 2, threshold: float = 0.3, max_train: int = 16_000) -> DataFrame:
