@@ -14,9 +14,11 @@ group, and consecutive windows with one minimizer travel as one span.
    against all levels by merging, and levels of equal rank merge. A key stays
    in the family once, so common strings don't pile up.
 3. Groups of over ``HOT`` different spans (a passage that a great many documents
-   share, in ever new surroundings) are too large for one task. Their windows
-   are counted one by one by 128-bit digests: the exact way for the rest, with
-   map-side sums and no task per group.
+   share, in ever new surroundings) are too large for one task. Their spans are
+   sorted over all tasks by what follows the minimizer, and by what precedes it
+   read backwards: a distributed suffix array. Common prefixes with the next
+   entries give windows that certainly repeat and bounds for those that may.
+   Windows in between, if any, are counted one by one by 128-bit digests.
 
 Null and empty texts, and texts shorter than ``length``, lose nothing. Copies of
 a long text are removed whole, everywhere, repeated rows included. Very long
@@ -26,6 +28,7 @@ texts are worked off in overlapping pieces. Other columns are not looked at.
 from __future__ import annotations
 
 import hashlib
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -69,8 +72,8 @@ def gram_hashes(raw: np.ndarray, gram: int) -> np.ndarray:
     return h ^ (h >> np.uint64(33))
 
 
-def spans(raw: bytes, length: int, gram: int = GRAM) -> Iterator[tuple[int, int, int]]:
-    """(minimizer hash, first window start, number of windows) of runs of windows with one minimizer."""
+def spans(raw: bytes, length: int, gram: int = GRAM) -> Iterator[tuple[int, int, int, int]]:
+    """(minimizer hash, first window start, number of windows, place of the minimizer from there) of runs of windows with one minimizer."""
     gram = min(gram, length)
     width = length - gram + 1
     for base in range(0, max(0, len(raw) - length + 1), PIECE):
@@ -89,8 +92,8 @@ def spans(raw: bytes, length: int, gram: int = GRAM) -> Iterator[tuple[int, int,
         cuts = np.flatnonzero(np.diff(anchor)) + 1
         first = np.concatenate([[0], cuts])
         run = np.diff(np.concatenate([first, [len(anchor)]]))
-        for a, s, r in zip(h[anchor[first]].view(np.int64).tolist(), first.tolist(), run.tolist()):
-            yield a, base + s, r
+        for a, s, r, at in zip(h[anchor[first]].view(np.int64).tolist(), first.tolist(), run.tolist(), anchor[first].tolist()):
+            yield a, base + s, r, at - s
 
 
 def keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -101,7 +104,7 @@ def keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def span_table(rows: DataFrame, length: int) -> DataFrame:
-    """``mini, d1, d2, key, start, run`` of all documents of at least ``length`` bytes."""
+    """``mini, d1, d2, key, start, run, off`` of all documents of at least ``length`` bytes."""
 
     def make():
         def batch(b: pa.RecordBatch) -> dict:
@@ -109,17 +112,17 @@ def span_table(rows: DataFrame, length: int) -> DataFrame:
             for key, text in zip(b.column("key").to_pylist(), b.column("text").to_pylist()):
                 raw = text.encode()
                 if len(raw) >= length:
-                    for mini, s, r in spans(raw, length):
+                    for mini, s, r, off in spans(raw, length):
                         d = xxhash.xxh3_128_intdigest(raw[s : s + r + length - 1])
-                        out.append((mini, (d >> 64) - (1 << 63), (d & (1 << 64) - 1) - (1 << 63), key, s, r))
-            columns = list(zip(*out)) or [()] * 6
-            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int32(), pa.int32())
-            return {k: pa.array(c, t) for k, c, t in zip(("mini", "d1", "d2", "key", "start", "run"), columns, kinds)}
+                        out.append((mini, (d >> 64) - (1 << 63), (d & (1 << 64) - 1) - (1 << 63), key, s, r, off))
+            columns = list(zip(*out)) or [()] * 7
+            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.int32(), pa.int32(), pa.int32())
+            return {k: pa.array(c, t) for k, c, t in zip(("mini", "d1", "d2", "key", "start", "run", "off"), columns, kinds)}
 
         return batch
 
     long = rows.where(F.octet_length("text") >= length).select("key", "text")
-    return map_arrow(long, "mini bigint, d1 bigint, d2 bigint, key string, start int, run int", make)
+    return map_arrow(long, "mini bigint, d1 bigint, d2 bigint, key string, start int, run int, off int", make)
 
 
 class Level:
@@ -227,18 +230,114 @@ def _spans(rows: list[tuple[str, int, int]]) -> pa.RecordBatch:
     return pa.RecordBatch.from_arrays([pa.array(key, pa.string()), pa.array(start, pa.int32()), pa.array(stop, pa.int32())], ["key", "start", "stop"])
 
 
-def _one_by_one(entries: DataFrame, length: int) -> DataFrame:
-    """Repeated windows of the groups that no task should hold."""
+def common(a: bytes, b: bytes) -> int:
+    """Length of the common prefix."""
+    n = min(len(a), len(b))
+    if a[:n] == b[:n]:
+        return n
+    low = 0
+    while low < n - 1:
+        mid = (low + n) // 2
+        low, n = (mid, n) if a[low:mid] == b[low:mid] else (low, mid)
+    return low
+
+
+def _sorted_neighbours(entries: DataFrame, length: int, parts: int) -> DataFrame:
+    """What each span shares with the spans next to it in the order of what follows (side 0) or precedes (side 1) the minimizer.
+
+    ``reach`` is the longest match with any other span, or everything where a
+    task's rows begin or end; ``known`` are windows that a neighbour repeats.
+    """
+
+    def sides(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            columns = {c: b.column(c).to_pylist() for c in ("mini", "key", "start", "run", "off", "raw")}
+            after = [raw[o:] for raw, o in zip(columns["raw"], columns["off"])]
+            before = [raw[:o][::-1] for raw, o in zip(columns["raw"], columns["off"])]
+            for side, ctx, other in ((0, after, before), (1, before, after)):
+                own = [b.column(c) for c in ("mini", "key", "start", "run", "off")]
+                yield pa.RecordBatch.from_arrays([*own, pa.array([side] * b.num_rows, pa.int32()), pa.array(ctx, pa.binary()), pa.array(other, pa.binary())], [*list(columns)[:5], "side", "ctx", "other"])
+
+    def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        names = ("mini", "key", "start", "run", "off", "side", "ctx", "other")
+        last, waiting, out = None, None, []
+
+        def done(row, reach, known):
+            mini, key, start, run, off, side, *_ = row
+            out.append((mini, key, start, run, off, side, reach, [{"lo": a, "hi": z} for a, z in known]))
+
+        def flush() -> pa.RecordBatch:
+            columns = list(zip(*out))
+            kinds = (pa.int64(), pa.string(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.int32(), pa.list_(pa.struct([("lo", pa.int32()), ("hi", pa.int32())])))
+            out.clear()
+            return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(columns, kinds)], [*names[:6], "reach", "known"])
+
+        def windows(row, right: int, left: int) -> tuple[int, int]:
+            return max(0, row[4] - left), min(row[3] - 1, row[4] - length + right)
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for key, start, n, raw in zip(*(b.column(c).to_pylist() for c in ("key", "start", "run", "raw"))):
-                digests = [xxhash.xxh3_128_digest(raw[i : i + length]) for i in range(n)]
-                yield pa.RecordBatch.from_arrays([pa.array(digests, pa.binary()), pa.array([key] * n, pa.string()), pa.array(range(start, start + n), pa.int32())], ["w", "key", "start"])
+            for row in zip(*(b.column(c).to_pylist() for c in names)):
+                if last is None:
+                    waiting = (row, len(row[6]), [])
+                elif last[0] != row[0] or last[5] != row[5]:
+                    done(*waiting)
+                    waiting = (row, 0, [])
+                else:
+                    same, across = common(last[6], row[6]), common(last[7], row[7])
+                    right, left = (same, across) if row[5] == 0 else (across, same)
+                    first, second = windows(last, right, left), windows(row, right, left)
+                    done(waiting[0], max(waiting[1], same), waiting[2] + [first] * (first[0] <= first[1]))
+                    waiting = (row, same, [second] * (second[0] <= second[1]))
+                last = row
+            if out:
+                yield flush()
+        if waiting is not None:
+            done(waiting[0], len(waiting[0][6]), waiting[2])
+            yield flush()
+
+    turned = entries.select("mini", "key", "start", "run", "off", "raw").mapInArrow(sides, "mini bigint, key string, start int, run int, off int, side int, ctx binary, other binary")
+    dealt = turned.repartitionByRange(parts, "mini", "side", "ctx").sortWithinPartitions("mini", "side", "ctx")
+    return dealt.mapInArrow(look, "mini bigint, key string, start int, run int, off int, side int, reach int, known array<struct<lo:int,hi:int>>")
+
 
-    windows = entries.select("key", "start", "run", "raw").mapInArrow(run, "w binary, key string, start int")
-    again = windows.groupBy("w").agg(F.count("*").alias("n")).where("n > 1").select("w")
-    return windows.join(again, "w").select("key", "start", (F.col("start") + length).cast("int").alias("stop"))
+def _digests(rows: DataFrame, length: int, counted: bool) -> DataFrame:
+    """Digests of the windows ``todo`` of each span: with their place, or just counted."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            found: list[tuple[bytes, str, int]] = []
+            for key, start, raw, todo in zip(*(b.column(c).to_pylist() for c in ("key", "start", "raw", "todo"))):
+                found += [(xxhash.xxh3_128_digest(raw[w : w + length]), key, start + w) for w in todo]
+            if not found:
+                continue
+            w, key, start = zip(*found)
+            if counted:
+                tally = Counter(w)
+                yield pa.RecordBatch.from_arrays([pa.array(tally.keys(), pa.binary()), pa.array(tally.values(), pa.int64())], ["w", "n"])
+            else:
+                yield pa.RecordBatch.from_arrays([pa.array(w, pa.binary()), pa.array(key, pa.string()), pa.array(start, pa.int32())], ["w", "key", "start"])
+
+    return rows.select("key", "start", "raw", "todo").mapInArrow(run, "w binary, n bigint" if counted else "w binary, key string, start int")
+
+
+def _large_groups(entries: DataFrame, length: int) -> DataFrame:
+    """Repeated windows of the groups that no task should hold."""
+    parts = int(entries.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    passes = _sorted_neighbours(entries, length, parts).unionByName(_sorted_neighbours(entries, length, parts + 1))
+    place = ["mini", "key", "start"]
+    reach = lambda side: F.min(F.when(F.col("side") == side, F.col("reach")))  # noqa: E731  the other pass knows what a task's edge doesn't
+    seen = stored(passes.groupBy(*place, "run", "off").agg(reach(0).alias("right"), reach(1).alias("left"), F.flatten(F.collect_list("known")).alias("known")), "span-neighbours")
+    low, high = F.greatest(F.lit(0), F.col("off") - F.col("left")), F.least(F.col("run") - 1, F.col("off") - length + F.col("right"))
+    bounded = seen.withColumn("todo", F.when(low <= high, F.sequence(low, high)).otherwise(F.array().cast("array<int>")))
+    sure = seen.select("key", "start", F.explode("known").alias("k")).select("key", (F.col("start") + F.col("k.lo")).alias("start"), (F.col("start") + F.col("k.hi") + length).alias("stop"))
+    maybe = bounded.withColumn("todo", F.filter("todo", lambda w: ~F.exists("known", lambda k: w.between(k["lo"], k["hi"])))).where(F.size("todo") > 0)
+    if maybe.isEmpty():
+        return sure
+    raw = entries.select(*place, "raw")
+    near = bounded.join(maybe.select("mini").distinct(), "mini", "left_semi").join(raw, place)
+    again = _digests(near, length, True).groupBy("w").agg(F.sum("n").alias("n")).where("n > 1").select("w")
+    found = _digests(maybe.join(raw, place), length, False).join(again, "w")
+    return sure.unionByName(found.select("key", "start", (F.col("start") + length).alias("stop")))
 
 
 def repeated_spans(rows: DataFrame, length: int) -> DataFrame:
@@ -250,14 +349,14 @@ def repeated_spans(rows: DataFrame, length: int) -> DataFrame:
     known = stored(by_content.join(groups, "mini").select("mini", "d1", "d2", "n", "first", "contents"), "minimizer-groups")
     whole = table.join(known.where("n > 1").select("mini", "d1", "d2"), ["mini", "d1", "d2"]).select("key", "start", (F.col("start") + F.col("run") + (length - 1)).cast("int").alias("stop"))
     chosen = known.where("contents > 1").select("mini", "d1", "d2", "contents", "first.key", "first.start")
-    runs = table.select("mini", "d1", "d2", "key", "start", "run").distinct()
-    wanted = chosen.join(runs, ["mini", "d1", "d2", "key", "start"]).groupBy("key").agg(F.collect_list(F.struct("mini", "start", "run", "contents")).alias("spans"))
+    runs = table.select("mini", "d1", "d2", "key", "start", "run", "off").distinct()
+    wanted = chosen.join(runs, ["mini", "d1", "d2", "key", "start"]).groupBy("key").agg(F.collect_list(F.struct("mini", "start", "run", "off", "contents")).alias("spans"))
     texts = rows.where(F.octet_length("text") >= length).select("key", F.encode("text", "utf-8").alias("raw"))
     fetched = texts.join(wanted, "key")
     bytes_of = F.substring("raw", F.col("s.start") + 1, F.col("s.run") + (length - 1))
-    entries = fetched.select("key", "raw", F.explode("spans").alias("s")).select("s.mini", "key", "s.start", "s.run", "s.contents", bytes_of.alias("raw"))
+    entries = fetched.select("key", "raw", F.explode("spans").alias("s")).select("s.mini", "key", "s.start", "s.run", "s.off", "s.contents", bytes_of.alias("raw"))
     entries = stored(entries, "span-bytes")
-    found = whole.unionByName(_index(entries.where(F.col("contents") <= HOT), length)).unionByName(_one_by_one(entries.where(F.col("contents") > HOT), length))
+    found = whole.unionByName(_index(entries.where(F.col("contents") <= HOT), length)).unionByName(_large_groups(entries.where(F.col("contents") > HOT), length))
     return found.groupBy("key").agg(F.collect_set(F.struct("start", "stop")).alias("cuts"))
 
 

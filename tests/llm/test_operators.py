@@ -122,9 +122,9 @@ def test_suffix_dedup_on_awkward_rows(spark, awkward, nothing):
 
 def test_pieces_of_long_texts_overlap(monkeypatch):
     raw = prose(7, 4000).encode()
-    whole = [w for _, s, n in suffix_dedup.spans(raw, 100) for w in range(s, s + n)]
+    whole = [w for _, s, n, _ in suffix_dedup.spans(raw, 100) for w in range(s, s + n)]
     monkeypatch.setattr(suffix_dedup, "PIECE", 1000)
-    cut = [w for _, s, n in suffix_dedup.spans(raw, 100) for w in range(s, s + n)]
+    cut = [w for _, s, n, _ in suffix_dedup.spans(raw, 100) for w in range(s, s + n)]
     assert whole == cut == list(range(len(raw) - 99))
 
 
