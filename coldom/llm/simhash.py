@@ -189,41 +189,45 @@ def table_plan(n: int, similarity: float, miss: float) -> tuple[int, int]:
 
 
 def wide_forest(bits: np.ndarray, ids: np.ndarray, radius: int) -> Iterator[tuple[int, int]]:
-    """Spanning links of one bucket; ``bits`` has two columns."""
+    """Spanning links of one bucket, from the smallest id on; ids rise."""
     left = np.arange(len(ids))
     while len(left):
         reached, left = left[:1], left[1:]
         while len(reached) and len(left):
             head, reached = reached[0], reached[1:]
-            near = np.bitwise_count(bits[left] ^ bits[head]).sum(1) <= radius
+            near = np.bitwise_count(bits[left] ^ bits[head]) <= radius
             yield from ((int(ids[head]), int(x)) for x in ids[left[near]])
             reached, left = np.concatenate([reached, left[near]]), left[~near]
 
 
 def close_pairs(distinct: DataFrame, similarity: float, miss: float) -> DataFrame:
-    """``src, dst``: spanning pairs, by fingerprint, of the buckets of all tables. ``distinct`` has f1, f2, least."""
+    """``src, dst``: spanning pairs of the buckets of all tables whose first 64 bits are close. ``distinct`` has f1, f2, least.
+
+    Buckets start from their smallest id, so a large group of copies gives much
+    the same pairs in every table.
+    """
     spark = distinct.sparkSession
     k, tables = table_plan(distinct.count(), similarity, miss)
     share = angle_share(similarity)
-    radius = int(np.ceil(128 * share + 2.5 * np.sqrt(128 * share * (1 - share))))
+    radius = int(np.ceil(BITS * share + 2.5 * np.sqrt(BITS * share * (1 - share))))
     signed = lambda m: m - (1 << 64) if m >> 63 else m
     keys = []
     for t in range(tables):
         chosen = np.random.default_rng([t, 5]).permutation(128)[:k].tolist()
         low, high = (sum(1 << (i % 64) for i in chosen if i // 64 == half) for half in (0, 1))
-        keys.append(F.struct(F.lit(t).alias("t"), F.xxhash64(F.col("f1").bitwiseAND(F.lit(signed(low))), F.col("f2").bitwiseAND(F.lit(signed(high)))).alias("key")))
-    rows = distinct.where("least is not null").select("f1", "f2", "least", F.explode(F.array(*keys)).alias("b")).select("b.t", "b.key", "f1", "f2", "least")
-    dealt = rows.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "t", "key").sortWithinPartitions("t", "key")
+        keys.append(F.xxhash64(F.lit(t), F.col("f1").bitwiseAND(F.lit(signed(low))), F.col("f2").bitwiseAND(F.lit(signed(high)))))
+    rows = distinct.where("least is not null").select("f1", "least", F.explode(F.array(*keys)).alias("bucket"))
+    dealt = rows.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "bucket").sortWithinPartitions("bucket", "least")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = np.zeros((5, 0), np.int64)
+        held = np.zeros((3, 0), np.int64)
 
         def emit(cells: np.ndarray) -> Iterator[pa.RecordBatch]:
-            edges = np.concatenate([[0], np.flatnonzero((np.diff(cells[:2]) != 0).any(0)) + 1, [cells.shape[1]]])
+            edges = np.concatenate([[0], np.flatnonzero(np.diff(cells[0])) + 1, [cells.shape[1]]])
             found: list[tuple[int, int]] = []
             for g in np.flatnonzero(np.diff(edges) > 1).tolist():
-                part = cells[:, edges[g] : edges[g + 1]]
-                found += wide_forest(np.ascontiguousarray(part[2:4].T).view(np.uint64), part[4], radius)
+                own = slice(edges[g], edges[g + 1])
+                found += wide_forest(cells[1, own].view(np.uint64), cells[2, own], radius)
             if found:
                 src, dst = zip(*found)
                 yield pa.RecordBatch.from_pydict({"src": pa.array(src, pa.int64()), "dst": pa.array(dst, pa.int64())})
@@ -231,9 +235,9 @@ def close_pairs(distinct: DataFrame, similarity: float, miss: float) -> DataFram
         for b in batches:
             if not b.num_rows:
                 continue
-            cells = np.concatenate([held, np.stack([b.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("t", "key", "f1", "f2", "least")])], axis=1)
-            differs = (cells[:2] != cells[:2, -1:]).any(0)
-            open_at = int(np.flatnonzero(differs)[-1]) + 1 if differs.any() else 0
+            cells = np.concatenate([held, np.stack([b.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("bucket", "f1", "least")])], axis=1)
+            differs = np.flatnonzero(cells[0] != cells[0, -1])
+            open_at = int(differs[-1]) + 1 if len(differs) else 0
             if open_at:
                 yield from emit(cells[:, :open_at])
             held = cells[:, open_at:]
