@@ -560,7 +560,7 @@ def unionable_by_domain(spark: SparkSession, d: str) -> DataFrame:
 
 
 put("unionable_by_domain", unionable_by_domain, O.strong("column_local").add("ann", _ANN).query("SELECT x.column_id AS a, y.column_id AS b FROM ann x JOIN ann y ON x.domain_id = y.domain_id AND x.column_id < y.column_id WHERE x.column_id LIKE 'nation.by_region/%' AND y.column_id LIKE 'nation.by_region/%'"))
-put("seed_review", lambda s, d: annotate.review(corpus.build(s, d), nation(s, d).where("term < 'NATION_15'")), O.Plan().add("gt", O.truth_sql()).query("SELECT column_id, count(g.term) AS n_seed, count(*) AS n_terms, list_sort(list(c.term) FILTER (WHERE g.term IS NULL)) AS others FROM cells c LEFT JOIN (SELECT term FROM gt WHERE gtd = 'nation' AND term < 'NATION_15') g ON c.term = g.term GROUP BY 1 HAVING count(g.term) > 0.5 * count(*)"))
+put("seed_review", lambda s, d: annotate.review(corpus.build(s, d), nation(s, d).where("term < 'NATION_15'"), 0.2), O.Plan().add("gt", O.truth_sql()).query("SELECT column_id, count(g.term) AS n_seed, count(*) AS n_terms, list_sort(list(c.term) FILTER (WHERE g.term IS NULL)) AS others FROM cells c LEFT JOIN (SELECT term FROM gt WHERE gtd = 'nation' AND term < 'NATION_15') g ON c.term = g.term GROUP BY 1 HAVING count(g.term) > 0.2 * count(*)"))
 
 
 def scale_words(spark: SparkSession, d: str) -> DataFrame:
