@@ -11,6 +11,7 @@ from coldom import oracles as O
 from coldom.operators import annotate, baselines, domains, metrics, pruning, relational, seeded, signatures, similarity, workloads
 from coldom.operators.equivalence import classes
 from coldom.plans.discovery import Discovery, Params, described, discover
+from coldom.plans.durable import durable
 from coldom.sources import corpus
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -52,22 +53,16 @@ def keyed_by_terms(domain_terms: DataFrame) -> DataFrame:
 
 # --- corpora and classes -------------------------------------------------------------------------
 
-def corpus_stats(spark: SparkSession, d: str) -> DataFrame:
-    cells = corpus.build(spark, d)
-    return metrics.corpus_stats(cells, classes(cells).eqs)
-
-
-put("corpus_stats", corpus_stats, O.classes().query("SELECT (SELECT count(DISTINCT column_id) FROM cells) AS n_columns, (SELECT count(DISTINCT term) FROM cells) AS n_terms, (SELECT count(*) FROM cells) AS n_cells, (SELECT count(*) FROM eqs) AS n_eqs"))
-
-
-def words_stats(spark: SparkSession, d: str) -> DataFrame:
-    cells = corpus.words(spark, d)
-    return metrics.corpus_stats(cells, classes(cells).eqs)
+def stats_of(cells: DataFrame) -> DataFrame:
+    """Statistics of a corpus that is built once."""
+    once = durable(cells)
+    return metrics.corpus_stats(once, classes(once).eqs)
 
 
-put("words_stats", words_stats, O.classes(O.Plan(O.words_sql())).query("SELECT (SELECT count(DISTINCT column_id) FROM cells) AS n_columns, (SELECT count(DISTINCT term) FROM cells) AS n_terms, (SELECT count(*) FROM cells) AS n_cells, (SELECT count(*) FROM eqs) AS n_eqs"))
-put("web_stats", lambda s, d: metrics.corpus_stats(corpus.web(s, d), classes(corpus.web(s, d)).eqs))
-put("dialog_stats", lambda s, d: metrics.corpus_stats(corpus.dialog(s, d), classes(corpus.dialog(s, d)).eqs), O.classes(O.Plan(f"SELECT DISTINCT 'dialog/' || role || '/' || CAST(turn AS VARCHAR) AS column_id, term FROM (SELECT role, turn, unnest(regexp_split_to_array(lower(text), '{corpus.WORD_BREAK}')) AS term FROM conversations) WHERE term <> ''")).query("SELECT (SELECT count(DISTINCT column_id) FROM cells) AS n_columns, (SELECT count(DISTINCT term) FROM cells) AS n_terms, (SELECT count(*) FROM cells) AS n_cells, (SELECT count(*) FROM eqs) AS n_eqs"))
+put("corpus_stats", lambda s, d: stats_of(corpus.build(s, d)), O.classes().query("SELECT (SELECT count(DISTINCT column_id) FROM cells) AS n_columns, (SELECT count(DISTINCT term) FROM cells) AS n_terms, (SELECT count(*) FROM cells) AS n_cells, (SELECT count(*) FROM eqs) AS n_eqs"))
+put("words_stats", lambda s, d: stats_of(corpus.words(s, d)), O.classes(O.Plan(O.words_sql())).query("SELECT (SELECT count(DISTINCT column_id) FROM cells) AS n_columns, (SELECT count(DISTINCT term) FROM cells) AS n_terms, (SELECT count(*) FROM cells) AS n_cells, (SELECT count(*) FROM eqs) AS n_eqs"))
+put("web_stats", lambda s, d: stats_of(corpus.web(s, d)))
+put("dialog_stats", lambda s, d: stats_of(corpus.dialog(s, d)), O.classes(O.Plan(f"SELECT DISTINCT 'dialog/' || role || '/' || CAST(turn AS VARCHAR) AS column_id, term FROM (SELECT role, turn, unnest(regexp_split_to_array(lower(text), '{corpus.WORD_BREAK}')) AS term FROM conversations) WHERE term <> ''")).query("SELECT (SELECT count(DISTINCT column_id) FROM cells) AS n_columns, (SELECT count(DISTINCT term) FROM cells) AS n_terms, (SELECT count(*) FROM cells) AS n_cells, (SELECT count(*) FROM eqs) AS n_eqs"))
 
 
 def text_columns(spark: SparkSession, d: str) -> DataFrame:
