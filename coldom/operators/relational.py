@@ -64,7 +64,7 @@ def rel_cube(spark: SparkSession, d: str) -> DataFrame:
     return rows.cube("l_returnflag", "l_linestatus", "y").agg(F.count("*").alias("n"), F.grouping_id().cast("bigint").alias("g"))
 
 
-@_query("SELECT o_custkey, o_orderkey, row_number() OVER w AS rn, rank() OVER p AS rk, dense_rank() OVER p AS drk, ntile(3) OVER w AS third, lag(o_orderkey) OVER w AS before, first_value(o_orderkey) OVER w AS first, round(sum(o_totalprice) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), 2) AS running FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey), p AS (PARTITION BY o_custkey ORDER BY o_orderpriority)")
+@_query("SELECT o_custkey, o_orderkey, (row_number() OVER w)::INTEGER AS rn, (rank() OVER p)::INTEGER AS rk, (dense_rank() OVER p)::INTEGER AS drk, (ntile(3) OVER w)::INTEGER AS third, lag(o_orderkey) OVER w AS before, first_value(o_orderkey) OVER w AS first, round(sum(o_totalprice) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), 2) AS running FROM orders WINDOW w AS (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey), p AS (PARTITION BY o_custkey ORDER BY o_orderpriority)")
 def rel_windows(spark: SparkSession, d: str) -> DataFrame:
     w = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
     p = Window.partitionBy("o_custkey").orderBy("o_orderpriority")

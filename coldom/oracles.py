@@ -158,7 +158,7 @@ BEST = "SELECT g.gtd, g.n_gtd, coalesce(max(s.f1), 0.0) AS best_f FROM ng g LEFT
 
 def seeds_sql(fraction: float | None = None, n: int | None = None, trials: int = 3, names: str = "'nation', 'brand', 'source'") -> str:
     wanted = str(n) if n is not None else f"greatest(1, floor(count(*) OVER (PARTITION BY gtd, trial) * {fraction} + 0.5))"
-    return f"SELECT gtd, trial, gtd || '/' || CAST(trial AS VARCHAR) AS seed_id, term FROM (SELECT *, row_number() OVER (PARTITION BY gtd, trial ORDER BY md5(term || ':' || CAST(trial AS VARCHAR)), term) AS rank, {wanted} AS wanted FROM gt CROSS JOIN range(1, {trials + 1}) r(trial) WHERE gtd IN ({names})) WHERE rank <= wanted"
+    return f"SELECT gtd, trial::INTEGER AS trial, gtd || '/' || CAST(trial AS VARCHAR) AS seed_id, term FROM (SELECT *, row_number() OVER (PARTITION BY gtd, trial ORDER BY md5(term || ':' || CAST(trial AS VARCHAR)), term) AS rank, {wanted} AS wanted FROM gt CROSS JOIN range(1, {trials + 1}) r(trial) WHERE gtd IN ({names})) WHERE rank <= wanted"
 
 
 def seeded(p: Plan, seeds: str, tag: str = "", by: str = "precision", inside: bool = True) -> Plan:
