@@ -170,11 +170,11 @@ def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3, id_col: st
 # --- near copies by a similarity of shingle sets -------------------------------------------------
 
 
-def wide_fingerprint(text: str, words: int) -> tuple[int, int]:
-    """128 majority bits: of the shingle hashes and of a bijective mix of them."""
-    h = shingle_hashes(text, words)
+def wide_fingerprint(text: str, words: int) -> tuple[int, int, int]:
+    """128 majority bits over the set of shingles (of their hashes and of a bijective mix of them), and the size of the set."""
+    h = np.unique(shingle_hashes(text, words))
     m = (h ^ (h >> np.uint64(29))) * np.uint64(0x9E6C63D0676A9A99)
-    return majority(h), majority(m ^ (m >> np.uint64(32)))
+    return majority(h), majority(m ^ (m >> np.uint64(32))), len(h)
 
 
 def angle_share(similarity: float) -> float:
@@ -188,60 +188,104 @@ def table_plan(n: int, similarity: float, miss: float) -> tuple[int, int]:
     return k, int(np.ceil(np.log(1 / miss) / (1 - angle_share(similarity)) ** k))
 
 
-def wide_forest(bits: np.ndarray, ids: np.ndarray, radius: int) -> Iterator[tuple[int, int]]:
-    """Spanning links of one bucket, from the smallest id on; ids rise."""
-    left = np.arange(len(ids))
-    while len(left):
-        reached, left = left[:1], left[1:]
-        while len(reached) and len(left):
-            head, reached = reached[0], reached[1:]
-            near = np.bitwise_count(bits[left] ^ bits[head]) <= radius
-            yield from ((int(ids[head]), int(x)) for x in ids[left[near]])
-            reached, left = np.concatenate([reached, left[near]]), left[~near]
+class Bucket:
+    """Members of one bucket, ids rising: two words of bits, sizes of the shingle sets, ids."""
+
+    def __init__(self, cells: np.ndarray, similarity: float, radius: int) -> None:
+        self.bits, self.size, self.ids = cells[:2].view(np.uint64), cells[2], cells[3]
+        self.similarity, self.radius = similarity, radius
+
+    def near(self, head: int | np.ndarray, others: np.ndarray, radius: int) -> np.ndarray:
+        """Bits within the radius, and sizes that allow the similarity."""
+        apart = np.bitwise_count(self.bits[0, others] ^ self.bits[0, head]) + np.bitwise_count(self.bits[1, others] ^ self.bits[1, head])
+        low, high = np.minimum(self.size[others], self.size[head]), np.maximum(self.size[others], self.size[head])
+        return (apart <= radius) & (low >= self.similarity * high)
+
+    def links(self) -> Iterator[tuple[int, int]]:
+        """Two spanning forests, from the smallest and from the largest id on, that prefer close pairs.
+
+        Each wider radius only links what narrower ones left apart. A pair that
+        the texts refute may hide another; the second forest has other centres.
+        """
+        up = np.arange(len(self.ids))
+        yield from self.forest(up)
+        if len(up) > 2:
+            yield from self.forest(up[::-1])
+
+    def forest(self, order: np.ndarray) -> Iterator[tuple[int, int]]:
+        label = np.arange(len(order))
+        for part in range(1, 5):
+            left = order
+            while len(left):
+                reached, left = left[:1], left[1:]
+                while len(reached) and len(left):
+                    head, reached = reached[0], reached[1:]
+                    close = self.near(head, left, self.radius * part // 4)
+                    found = left[close]
+                    other, first = np.unique(label[found], return_index=True)
+                    for x in found[first[other != label[head]]].tolist():
+                        yield int(self.ids[head]), int(self.ids[x])
+                    if len(found):
+                        label[np.isin(label, other)] = label[head]
+                    reached, left = np.concatenate([reached, found]), left[~close]
+
+
+def bucket_links(cells: np.ndarray, similarity: float, radius: int, small: int = 32) -> Iterator[tuple[int, int]]:
+    """Links of all buckets of ``bucket, f1, f2, n, least`` rows, sorted by bucket and id; small buckets without a close pair are passed over at once."""
+    edges = np.concatenate([[0], np.flatnonzero(np.diff(cells[0])) + 1, [cells.shape[1]]])
+    count = np.diff(edges)
+    whole = Bucket(cells[1:], similarity, radius)
+    wanted = count > small
+    number = np.repeat(np.arange(len(count)), count)
+    at = np.flatnonzero(np.repeat((count > 1) & ~wanted, count))
+    for step in range(1, small):
+        at = at[at + step < edges[number[at] + 1]]
+        if not len(at):
+            break
+        wanted[number[at[whole.near(at, at + step, radius)]]] = True
+    for g in np.flatnonzero(wanted).tolist():
+        yield from Bucket(cells[1:, edges[g] : edges[g + 1]], similarity, radius).links()
 
 
 def close_pairs(distinct: DataFrame, similarity: float, miss: float) -> DataFrame:
-    """``src, dst``: spanning pairs of the buckets of all tables whose first 64 bits are close. ``distinct`` has f1, f2, least.
+    """``src, dst``: pairs of spanning forests of the buckets of all tables. ``distinct`` has f1, f2, n, least.
 
-    Buckets start from their smallest id, so a large group of copies gives much
-    the same pairs in every table.
+    A bucket links its closest members first, starting from the ends of the ids,
+    so a large group of copies gives much the same pairs in every table.
     """
     spark = distinct.sparkSession
     k, tables = table_plan(distinct.count(), similarity, miss)
     share = angle_share(similarity)
-    radius = int(np.ceil(BITS * share + 2.5 * np.sqrt(BITS * share * (1 - share))))
+    radius = int(np.ceil(2 * BITS * share + 3 * np.sqrt(2 * BITS * share * (1 - share))))
     signed = lambda m: m - (1 << 64) if m >> 63 else m
     keys = []
     for t in range(tables):
         chosen = np.random.default_rng([t, 5]).permutation(128)[:k].tolist()
         low, high = (sum(1 << (i % 64) for i in chosen if i // 64 == half) for half in (0, 1))
         keys.append(F.xxhash64(F.lit(t), F.col("f1").bitwiseAND(F.lit(signed(low))), F.col("f2").bitwiseAND(F.lit(signed(high)))))
-    rows = distinct.where("least is not null").select("f1", "least", F.explode(F.array(*keys)).alias("bucket"))
+    rows = distinct.where("least is not null").select(F.explode(F.array(*keys)).alias("bucket"), "f1", "f2", "n", "least")
     dealt = rows.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "bucket").sortWithinPartitions("bucket", "least")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = np.zeros((3, 0), np.int64)
+        held = np.zeros((5, 0), np.int64)
 
         def emit(cells: np.ndarray) -> Iterator[pa.RecordBatch]:
-            edges = np.concatenate([[0], np.flatnonzero(np.diff(cells[0])) + 1, [cells.shape[1]]])
-            found: list[tuple[int, int]] = []
-            for g in np.flatnonzero(np.diff(edges) > 1).tolist():
-                own = slice(edges[g], edges[g + 1])
-                found += wide_forest(cells[1, own].view(np.uint64), cells[2, own], radius)
-            if found:
+            if found := list(bucket_links(cells, similarity, radius)):
                 src, dst = zip(*found)
                 yield pa.RecordBatch.from_pydict({"src": pa.array(src, pa.int64()), "dst": pa.array(dst, pa.int64())})
 
         for b in batches:
             if not b.num_rows:
                 continue
-            cells = np.concatenate([held, np.stack([b.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("bucket", "f1", "least")])], axis=1)
+            new = np.stack([b.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("bucket", "f1", "f2", "n", "least")])
+            cells = np.concatenate([held, new], axis=1)
             differs = np.flatnonzero(cells[0] != cells[0, -1])
             open_at = int(differs[-1]) + 1 if len(differs) else 0
             if open_at:
                 yield from emit(cells[:, :open_at])
             held = cells[:, open_at:]
-        yield from emit(held)
+        if held.shape[1]:
+            yield from emit(held)
 
     pairs = dealt.mapInArrow(run, "src bigint, dst bigint")
     return pairs.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct()
@@ -254,7 +298,7 @@ def jaccard(a: str, b: str, words: int) -> float:
     return both / (len(x) + len(y) - both) if len(x) or len(y) else 1.0
 
 
-def near_copy_classes(docs: DataFrame, words: int = 5, similarity: float = 0.8, miss: float = 0.01, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_copy_classes(docs: DataFrame, words: int = 5, similarity: float = 0.8, miss: float = 0.001, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, component_id``: classes of texts connected by a Jaccard similarity of at least ``similarity``.
 
     At this similarity two 64-bit fingerprints differ in about ten positions, too
@@ -262,19 +306,20 @@ def near_copy_classes(docs: DataFrame, words: int = 5, similarity: float = 0.8,
     positions over 128 bits take the masks' place: a pair at the limit is missed
     with a chance of about ``miss``, a closer one far less often. Pairs found are
     confirmed on the whole texts. Ids are integers; rows without an id stay alone
-    with a null class, texts with equal fingerprints are one class.
+    with a null class, texts with as many shingles and equal fingerprints are
+    one class.
     """
 
     def make():
         def batch(b: pa.RecordBatch) -> dict:
-            bits = np.array([wide_fingerprint(t, words) for t in b.column("text").to_pylist()], np.uint64).reshape(-1, 2).view(np.int64)
-            return {"doc_id": b.column("doc_id"), "f1": bits[:, 0], "f2": bits[:, 1]}
+            bits = np.array([wide_fingerprint(t, words) for t in b.column("text").to_pylist()], np.uint64).reshape(-1, 3).view(np.int64)
+            return {"doc_id": b.column("doc_id"), "f1": bits[:, 0], "f2": bits[:, 1], "n": bits[:, 2]}
 
         return batch
 
     rows = id_text(docs, id_col, text_col)
-    marks = stored(map_arrow(rows, "doc_id bigint, f1 bigint, f2 bigint", make), "wide-fingerprints")
-    distinct = durable(marks.groupBy("f1", "f2").agg(F.min("doc_id").alias("least")))
+    marks = stored(map_arrow(rows, "doc_id bigint, f1 bigint, f2 bigint, n bigint", make), "wide-fingerprints")
+    distinct = durable(marks.groupBy("f1", "f2", "n").agg(F.min("doc_id").alias("least")))
     pairs = durable(close_pairs(distinct, similarity, miss))
     wanted = pairs.select(F.col("src").alias("doc_id")).unionByName(pairs.select(F.col("dst").alias("doc_id"))).distinct()
     texts = durable(rows.join(wanted, "doc_id").groupBy("doc_id").agg(F.min("text").alias("text")))
@@ -288,5 +333,5 @@ def near_copy_classes(docs: DataFrame, words: int = 5, similarity: float = 0.8,
         return batch
 
     classes = components(map_arrow(both.select("src", "dst", "a", "b"), "src bigint, dst bigint", confirm))
-    by_least = distinct.join(classes.withColumnRenamed("node", "least"), "least", "left").select("f1", "f2", F.coalesce("component", "least").alias("component_id"))
-    return marks.join(by_least, ["f1", "f2"]).select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
+    by_least = distinct.join(classes.withColumnRenamed("node", "least"), "least", "left").select("f1", "f2", "n", F.coalesce("component", "least").alias("component_id"))
+    return marks.join(by_least, ["f1", "f2", "n"]).select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
