@@ -22,7 +22,8 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", keys: Seque
     """
     k = list(keys)
     both = edges.select(*k, F.col(src).alias("u"), F.col(dst).alias("v")).where("u != v")
-    live = durable(both.unionByName(both.select(*k, F.col("v").alias("u"), F.col("u").alias("v"))).distinct())
+    ways = F.array(F.struct("u", "v"), F.struct(F.col("v").alias("u"), F.col("u").alias("v")))  # one pass over the edges' plan
+    live = durable(both.select(*k, F.explode(ways).alias("way")).select(*k, "way.u", "way.v").distinct())
     maps: list[DataFrame] = []
     while not live.isEmpty():
         near = live.groupBy(*k, "u").agg(F.least(F.col("u"), F.min("v")).alias("p"))
