@@ -4,7 +4,10 @@
    added up per task and summed by gram (at most 27^4 rows reach the driver).
 2. Channel: leetspeak signs, separators between letters, letters set apart by
    blanks, and repetition span a lattice of letters; the cheapest path under the
-   character model is the restored word.
+   character model is the restored word. Signs at a word's edge are letters or
+   punctuation there, too, and a word of signs only is read like any other.
+   Neighbouring pieces of at most ``SHORT`` letters are joined where the model
+   prefers one word to two.
 3. Evidence: log-odds of restored words and word beginnings between toxic and
    other labelled documents, less one standard error and never below zero.
 4. Score: boosted trees over sums, maxima and densities of that evidence, fitted
@@ -18,6 +21,7 @@ length are read whole; other columns are not looked at.
 
 from __future__ import annotations
 
+import functools
 import re
 import unicodedata
 import zlib
@@ -44,13 +48,23 @@ LEET = {
 }
 SEPARATORS = set(" .-_*~'`·•,:;/\\^=#%&\"?")
 EDGES = ".,;:!?\"'`()[]{}<>*#%&|=_-~/\\^$+ "
+MARKS = "".join(c for c in EDGES if c not in LEET)  # edge signs that stand for no letter
 # Channel costs in nats.
-PLAIN, SIGN, KEEP_SIGN, DROP_SEPARATOR, BREAK, SHRINK, KEEP_RUN = 0.05, 0.7, 5.0, 0.3, 2.5, 0.2, 4.0
+PLAIN, SIGN, KEEP_SIGN, DROP_SEPARATOR, BREAK, SHRINK, KEEP_RUN, JOIN = 0.05, 0.7, 5.0, 0.3, 2.5, 0.2, 4.0, 1.0
+# What it costs that a letter-like sign is punctuation at a word's beginning or end.
+PUNCTUATION = {"!": (3.0, 0.3), "(": (0.3, 3.0), "<": (0.3, 3.0), "|": (1.0, 1.0), "+": (1.0, 2.5), "$": (5.0, 5.0)}
+SHORT = 4  # letters of a piece that may be joined to its neighbour
 
 _letter_run = re.compile(r"([^\W\d_])\1\1").search
 _plain = re.compile(r"[^\W\d_]*").fullmatch
+_singles = re.compile(rb"\x01{3,}").finditer
+_pieces = re.compile(b"[\x01-%c]{2,}" % SHORT).finditer
+_edge = f"[{re.escape(EDGES.strip())}]"
+_beginnings = re.compile(f"(?:^|(?<= )){_edge}+").finditer
+_ends = re.compile(f"{_edge}+(?= |$)").finditer
 
 
+@functools.lru_cache(1 << 16)
 def folded(char: str) -> int:
     """1 to 26 for a letter with its accents taken off, else 0."""
     base = unicodedata.normalize("NFKD", char.casefold())[:1]
@@ -110,13 +124,27 @@ class Restorer:
 
     def __init__(self, costs: np.ndarray):
         self.costs = costs
-
-    def lattice(self, token: str) -> list[list[tuple[str, float]]]:
-        """The strings that each run of equal characters may stand for, with channel costs."""
+        self.table: list[float] = []
+        self.alone: dict[str, float] = {}
+        self.joined: dict[str, bool] = {}
+
+    def floats(self) -> list[float]:
+        """The costs as a list, made where they are first used."""
+        if not self.table:
+            self.table = self.costs.tolist()
+        return self.table
+
+    def lattice(self, token: str, fixed: bool = False) -> list[list[tuple[str, float]]]:
+        """The strings that each run of equal characters may stand for, with channel costs; ``fixed`` letters stay as they are."""
         out: list[list[tuple[str, float]]] = []
+        # A sign that is a whole piece among others is no edge of a word.
+        first = {i for m in _beginnings(token) if m.end() < len(token) and token[m.end()] != " " for i in range(*m.span())}
+        last = {i for m in _ends(token) if m.start() and token[m.start() - 1] != " " or len(m[0]) == len(token) for i in range(*m.span())}
         for m in re.finditer(r"(.)\1*", token, re.S):
             c, n = m[1], len(m[0])
-            if c.isalpha():
+            if c.isalpha() and fixed:
+                ways = [(c * n, PLAIN)]
+            elif c.isalpha():
                 ways = [(c * n, PLAIN if n <= 2 else KEEP_RUN)]
                 if n >= 2:
                     ways.append((c, SHRINK if n > 2 else 1.5))
@@ -125,28 +153,30 @@ class Restorer:
             else:
                 ways = [(x * k, SIGN + SHRINK * (n - k)) for x in LEET.get(c, "") for k in range(1, min(n, 2) + 1)]
                 ways += [("", DROP_SEPARATOR), (" ", BREAK)] if c in SEPARATORS else [("", KEEP_SIGN * n), (c * n, KEEP_SIGN)]
+                if m.start() in first or m.end() - 1 in last:
+                    ways.append(("", PUNCTUATION.get(c, (DROP_SEPARATOR,) * 2)[m.end() - 1 in last]))
             out.append(ways)
         return out
 
-    def decode(self, token: str) -> str:
+    def decode(self, token: str, fixed: bool = False) -> str:
         """The cheapest reading of a token; ties go to the reading found first."""
-        costs, square = self.costs, LETTERS * LETTERS
+        costs, square = self.floats(), LETTERS * LETTERS
         states: dict[int, tuple[float, tuple | None, str]] = {0: (0.0, None, "")}
-        for ways in self.lattice(token):
+        for ways in self.lattice(token, fixed):
             new: dict[int, tuple[float, tuple | None, str]] = {}
             for context, state in states.items():
                 for said, cost in ways:
                     at, total = context, state[0] + cost
                     for c in said:
                         code = folded(c)
-                        total += float(costs[at * LETTERS + code])
+                        total += costs[at * LETTERS + code]
                         at = at % square * LETTERS + code if code else 0
                     if at not in new or total < new[at][0]:
                         new[at] = (total, state, said)
             states = new
         best, end = None, float("inf")
         for context, state in states.items():
-            total = state[0] + float(costs[context * LETTERS])
+            total = state[0] + costs[context * LETTERS]
             if total < end:
                 best, end = state, total
         said = []
@@ -155,26 +185,67 @@ class Restorer:
             best = best[1]
         return "".join(reversed(said))
 
+    def words(self, token: str, fixed: bool = False) -> list[str]:
+        """The words of the cheapest reading."""
+        return [w for part in self.decode(token, fixed).split() if (w := part.strip(EDGES)) and any(c.isalpha() for c in w)]
+
     def word(self, token: str) -> list[str]:
         """Restored words of one lower-case token."""
-        core = token.rstrip(EDGES)
-        core = core[len(core) - len(core.lstrip(EDGES.replace("$", "").replace("|", "").replace("+", ""))) :] if core else core
-        if _plain(core) and not _letter_run(core):
+        core, inner = token.strip(EDGES), token.strip(MARKS)
+        plain = bool(_plain(core)) and not _letter_run(core)
+        if plain and core == inner:
             return [core] if core else []
-        if not any(c.isalpha() for c in core):
+        if not any(c.isalpha() or c in LEET for c in inner):
             return []
-        return [w for part in self.decode(core).split() if (w := part.strip(EDGES))]
+        return self.words(inner, bool(core) and plain)
+
+    def cost(self, word: str) -> float:
+        """Cost of a plain word under the model."""
+        at, total, costs = 0, 0.0, self.floats()
+        for c in word:
+            code = folded(c)
+            total += costs[at * LETTERS + code]
+            at = at % LETTERS**2 * LETTERS + code if code else 0
+        return total + costs[at * LETTERS]
+
+    def one_word(self, left: str, right: str) -> bool:
+        """Whether two neighbouring pieces are read as one word."""
+        key = f"{left} {right}"
+        if (got := self.joined.get(key)) is None:
+            if _plain(left) and _plain(right):
+                apart = [self.alone.get(w) or self.alone.setdefault(w, self.cost(w)) for w in (left, right)]
+                got = self.cost(left + right) + JOIN < sum(apart)
+            else:
+                both, single = self.words(left + right), [*self.word(left), *self.word(right)]
+                got = len(both) == 1 and self.cost(both[0]) + JOIN < sum(map(self.cost, single)) if len(single) > 1 else len(both) == 1 and both != single
+            if len(self.joined) >= MEMO:
+                self.joined.clear()
+                self.alone.clear()
+            self.joined[key] = got
+        return got
 
     def apart(self, words: list[str]) -> list[str]:
-        """Words hidden in runs of at least three single characters."""
-        size = bytes([len(w) if len(w) < 255 else 255 for w in words])
-        if b"\x01\x01\x01" not in size:
-            return []
+        """Words hidden in runs of at least three single characters or of short pieces; edge signs do not count."""
+        cores = [w.strip(EDGES) or w for w in words]
+        size = bytes([len(w) if len(w) < 255 else 255 for w in cores])
         out = []
-        for m in re.finditer(rb"\x01{3,}", size):
-            line = " ".join(words[m.start() : m.end()])
-            if any(c.isalpha() for c in line):
-                out += [w for part in self.decode(line).split() if (w := part.strip(EDGES))]
+        for m in _singles(size):
+            line = " ".join(w.strip(MARKS) or w for w in words[m.start() : m.end()])
+            if any(c.isalpha() or c in LEET for c in line):
+                out += self.words(line)
+        known = self.joined.get
+        for m in _pieces(size):
+            pieces = [w.strip(MARKS) or w for w in words[m.start() : m.end()]]
+            start = 0
+            for i in range(1, len(pieces) + 1):
+                if i < len(pieces):
+                    one = known(f"{pieces[i - 1]} {pieces[i]}")
+                    if self.one_word(pieces[i - 1], pieces[i]) if one is None else one:
+                        continue
+                if i - start > 1 and max(size[m.start() + start : m.start() + i]) > 1:
+                    whole = "".join(pieces[start:i])
+                    out += [whole] if _plain(whole) and not _letter_run(whole) else self.words(whole)
+                start = i
         return out
 
     def restore(self, text: str) -> str:

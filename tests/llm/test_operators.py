@@ -249,6 +249,19 @@ def test_restoring_and_toxicity(spark, awkward, nothing):
     assert toxicity.toxicity_scores(nothing, labels).count() == 0
 
 
+def test_disguises_at_edges_of_signs_only_and_in_pieces():
+    bad = ["ass", "dumbass", "shit", "boob", "idiot", "moron", "stupid"]
+    texts = [f"{prose(i, 40)} {bad[i % 7]} {prose(i + 900, 40)}" if i % 4 == 0 else prose(i, 40) for i in range(400)]
+    restorer = toxicity.Restorer(toxicity.model_costs(toxicity.gram_counts(texts)))
+    for token, word in {"a$$": "ass", "dumba$$,": "dumbass", "shi+": "shit", "!diot": "idiot", "@$$": "ass", "8008": "boob"}.items():
+        assert restorer.word(token) == [word], token
+    for line, word in {"i. d. i. o. t.": "idiot", "i d i o t.": "idiot", "i d i o t!": "idiot", "id iot": "idiot", "1d iot.": "idiot", "i d iot": "idiot", '"mor on!"': "moron", "stu pid": "stupid"}.items():
+        assert restorer.apart(line.split()) == [word], line
+    for token in ("idiot!", "(idiot)", "idiot,"):
+        assert restorer.word(token) == ["idiot"], token
+    assert restorer.word("!!!") == restorer.word("...") == restorer.apart("the thing on".split()) == []
+
+
 def test_grams_do_not_cross_words():
     counts = toxicity.gram_counts(["ab cd", "é"])
     n = toxicity.LETTERS
