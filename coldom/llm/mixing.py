@@ -10,8 +10,10 @@ back; the rates themselves are recomputed from the list of steps and never move.
 
 The rate becomes copies: its whole part, and one more with the probability of
 the rest, decided by a hash of the id. Without a budget the total is the largest
-that every domain can fill at ``high``; a domain whose target weight is 0 is
-driven to 0.
+that every domain can fill at ``high``, but not below what ``low`` keeps of the
+wanted domains anyway; a domain whose target weight is 0 is driven to ``low``.
+Targets that the bounds put out of reach are approached, and the shares that
+come out are logged.
 
 Null and empty texts have no tokens and keep the rate that their posterior gives.
 Repeated rows get equal rates. Without labelled rows posteriors are uniform. An
@@ -21,6 +23,7 @@ rows (documented bound); totals cover all documents.
 
 from __future__ import annotations
 
+import logging
 from collections.abc import Iterator, Mapping
 
 import numpy as np
@@ -33,6 +36,8 @@ from coldom.llm.quality import CLASSES, document_statistics
 from coldom.llm.rows import map_arrow, matrix
 from coldom.plans.durable import stored
 
+log = logging.getLogger(__name__)
+
 LOG_WORDS = CLASSES.shape[1] + 1  # place of log(1 + words) among the statistics
 
 
@@ -93,7 +98,7 @@ def fit_rates(table: DataFrame, weights: np.ndarray, low: float, high: float, bu
     if not have.sum():
         return [], np.zeros(d), have
     wanted = weights > 0
-    total = budget if budget is not None else float((have[wanted] * high / weights[wanted]).min())
+    total = budget if budget is not None else max(float((have[wanted] * high / weights[wanted]).min()), low * float(have[wanted].sum()))
     target = weights * total
     scale = np.maximum(target, 0.05 * total)
     gram = summed(lambda t, p: ((p * t[:, None]).T @ p).ravel()).reshape(d, d) / np.outer(scale, scale)
@@ -120,7 +125,11 @@ def mixed(docs: DataFrame, labelled: DataFrame, targets: Mapping[str, float], lo
     domains = sorted(targets)
     weights = np.array([targets[k] for k in domains], float)
     table = posteriors(docs, labelled, domains, max_train)
-    steps, _, _ = fit_rates(table, weights / weights.sum(), low, high, budget)
+    weights = weights / weights.sum()
+    steps, _, expected = fit_rates(table, weights, low, high, budget)
+    shares = expected / max(expected.sum(), 1e-9)
+    if expected.any() and np.abs(shares - weights).max() > 0.01:
+        log.warning("targets out of reach: %s", ", ".join(f"{d} {s:.3f} for {w:.3f}" for d, s, w in zip(domains, shares, weights)))
 
     def make():
         def batch(b: pa.RecordBatch) -> dict:

@@ -26,9 +26,9 @@ def op1_quality_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.quality_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
-#: Domains: the language of documents labelled good, and the rest. Weights of a balanced mix, and of a mild one for the pipeline.
+#: Domains: the language of documents labelled good, and the rest. Weights of a balanced mix, and the least rate of a document in the pipeline.
 TARGETS = {"en": 0.4, "de": 0.2, "fr": 0.2, "es": 0.2, "poor": 0.0}
-PIPELINE_TARGETS = {"en": 0.58, "de": 0.16, "fr": 0.16, "es": 0.10, "poor": 0.0}
+PIPELINE_LOW = 0.9
 
 
 def domain_labels(labels: DataFrame, docs: DataFrame) -> DataFrame:

@@ -311,6 +311,20 @@ def test_mixing_reaches_targets(spark, awkward, nothing):
         mixing.mixed(docs, labels, {"good": -1.0})
 
 
+def test_a_scarce_domain_does_not_thin_the_rest(spark, caplog):
+    word = {"en": "thing other on ", "de": "ung sch erlich ", "fr": "que eau ment "}
+    lang = lambda i: "de" if i % 50 == 1 else "fr" if i % 50 == 2 else "en"
+    rows = [(i, f"{prose(i, 30)} {word[lang(i)] * 20}", lang(i), "s", 1) for i in range(400)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    labels = spark.createDataFrame([(i, 1, 0) for i in range(400)], "doc_id bigint, quality int, toxic int")
+    domains = queries.domain_labels(labels, docs)
+    held = mixing.resampled(docs, domains, queries.TARGETS, low=queries.PIPELINE_LOW, high=1.0)
+    kept = {r.doc_id for r in held.collect()}
+    assert 400 * (queries.PIPELINE_LOW - 0.06) < len(kept) < 400 and "out of reach" in caplog.text
+    rate = {r.doc_id: r.rate for r in mixing.mixed(docs, domains, queries.TARGETS, low=queries.PIPELINE_LOW, high=1.0).collect()}
+    assert min(rate.values()) >= queries.PIPELINE_LOW and all(rate[i] > 0.99 for i in range(400) if lang(i) != "en")
+
+
 def vectors(spark, rows):
     return spark.createDataFrame(rows, "vec_id bigint, embedding array<float>, label int, cell int, v int")
 
