@@ -2,7 +2,9 @@
 
 All in DataFrame functions. A text is cut into words; words that look like keys,
 or follow an assignment to a name like token or password, are candidates with
-their neighbouring words. The forest's features are a candidate's length,
+their neighbouring words. So are the pieces of a word with quotes, commas,
+braces, ?, &, = or : inside, each with the piece before it as its name; a word
+of several fields whose piece is a secret is not one as a whole. The forest's features are a candidate's length,
 character classes and their transitions, coverage by common words, path shape
 and neighbouring words. The trees are fitted on the driver from at most
 ``max_train`` labelled findings (documented bound) and compiled to a SQL
@@ -33,7 +35,9 @@ BEGINNINGS = "akia|asia|ghp_|gho_|sk_live_|sk-|xox[bp]-|eyj|aiza|glpat-"
 COMMON = "the|and|for|that|with|this|from|have|not|are|you|your|here|name|user|file|path|test|data|page|home|index|image|static|local|share|class|main|value|example|sample|placeholder|change|password|token|secret|key|license|version|public|config|tion|ing|able|ment|ness|heit|lich|keit|sch|eau|que|ción|mente"
 
 MARK = "[SECRET]"
-LONGEST = 4096
+# Marks that part the fields of a word, and those of them that a single value hardly holds.
+PARTS = r"\"'`,;{}?&=:|<>()\[\]"
+FIELDS = r"[\"'`,;{}?&|<>()\[\]]"
 
 
 def candidate_value(word: Column) -> Column:
@@ -55,8 +59,14 @@ def looks_secret(word: Column, before1: Column) -> Column:
     return (F.length(word) >= 8) & (word.rlike(r"[0-9=:]") | before1.rlike(r"[=:]$")) & shaped
 
 
+def pieces(word: Column) -> Column:
+    """The fields of a word, with a sign of its own for each assignment between them."""
+    assigned = F.regexp_replace(word, r"[\"'`]*[=:](?!//)[\"'`]*", " = ")
+    return F.filter(F.split(F.regexp_replace(assigned, FIELDS, " "), " "), lambda w: w != "")
+
+
 def candidates(text: Column) -> Column:
-    """Array of ``value, before2, before1, after, word`` of the candidates of a text, in order."""
+    """Array of ``value, before2, before1, after, word`` of the candidates of a text: words in order, then pieces in order."""
 
     def at(words: Column, i: Column) -> Column:
         return F.coalesce(F.get(words, i), F.lit(""))
@@ -68,12 +78,16 @@ def candidates(text: Column) -> Column:
 
         return F.filter(F.transform(words, look), lambda c: c.isNotNull())
 
-    return let(F.filter(F.split(text, r"\s+"), lambda w: w != ""), find)
+    def inside(words: Column) -> Column:
+        several = F.filter(words, lambda w: (F.length(w) >= 8) & w.rlike(f"[^{PARTS}][{PARTS}]+[^{PARTS}]"))
+        return F.flatten(F.transform(several, lambda w: F.filter(let(pieces(w), find), lambda c: c["value"] != candidate_value(w))))
+
+    return let(F.filter(F.split(text, r"\s+"), lambda w: w != ""), lambda words: F.concat(find(words), inside(words)))
 
 
 def features(c: Column) -> list[Column]:
     """The forest's inputs for one candidate."""
-    value = F.substring(c["value"], 1, LONGEST)
+    value = c["value"]
     low = F.lower(value)
     n = F.greatest(F.length(value), F.lit(1)).cast("double")
 
@@ -199,7 +213,9 @@ def scored_candidates(text: Column, forest: trees.Forest) -> Column:
 def scan(docs: DataFrame, forest: trees.Forest, threshold: float = 0.5, text_col: str = "text") -> DataFrame:
     """``docs`` with ``secret_candidates`` and ``secrets`` (arrays of value and score)."""
     found = docs.withColumn("secret_candidates", scored_candidates(F.coalesce(F.col(text_col), F.lit("")), forest))
-    return found.withColumn("secrets", F.filter("secret_candidates", lambda c: c["score"] >= threshold))
+    found = found.withColumn("secrets", F.filter("secret_candidates", lambda c: c["score"] >= threshold))
+    within = lambda c: F.exists("secrets", lambda d: (F.length(d["value"]) < F.length(c["value"])) & c["value"].contains(d["value"]))
+    return found.withColumn("secrets", F.filter("secrets", lambda c: ~(c["value"].rlike(FIELDS) & within(c))))
 
 
 def redacted(text: Column, secrets: Column) -> Column:

@@ -281,6 +281,23 @@ def test_secrets(spark, awkward, nothing):
     assert secret_scan.scan_report(nothing).count() == 0
 
 
+def test_secrets_inside_longer_words(spark):
+    key, ghp = "9c8b45435718dcc700c184a7e303cdc64c6a8f7f", "ghp_x7Rk2mQ9ZtLw4VbN8sYc3HdJf6GpAe1UoTi5"
+    held = [(f"see https://host.example.com/p?page=2&token={key} now", key), (f"run,4711,{ghp},x", ghp), (f'a {{"a":1,"token":"{key}"}} b', key), (f"x='1',password='{key}';", key)]
+    clean = ["see https://www.thing.example.com/a/b?id=123456&page=12345678 now", f'{{"a":1,"commit":"{key}"}}', "at 2024-01-02T10:20:30Z, id,thing,other12,x"]
+    docs = frame(spark, [t for t, _ in held] + clean)
+    rows = {r.doc_id: r for r in secret_scan.scan_report(docs).collect()}
+    assert [rows[i].secrets for i in range(len(rows))] == [[k] for _, k in held] + [[]] * len(clean)
+    texts = {r.doc_id: r.text for r in secret_scan.without_secrets(docs).collect()}
+    assert [texts[i] for i in range(len(texts))] == [t.replace(k, secret_scan.MARK) for t, k in held] + clean
+
+
+def test_features_see_the_whole_value(spark):
+    c = F.struct(*[F.lit(x).alias(n) for n, x in (("value", "a" * 5000 + "7" * 5000), ("before2", ""), ("before1", ""), ("after", ""), ("word", ""))])
+    x = spark.range(1).select(F.array(*secret_scan.features(c)).alias("x")).first().x
+    assert x[0] == 10_000 and x[1] == 0.5
+
+
 def test_forest_expression_is_the_forest(spark):
     findings = secret_scan.labelled_findings(spark, 600)
     forest = secret_scan.fit(findings)
