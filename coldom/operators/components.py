@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from coldom.plans.durable import durable
+from coldom.plans.durable import discard, durable
 
 
 def components(edges: DataFrame, src: str = "src", dst: str = "dst", keys: Sequence[str] = ()) -> DataFrame:
@@ -32,7 +32,8 @@ def components(edges: DataFrame, src: str = "src", dst: str = "dst", keys: Seque
         maps.append(hop)
         to = hop.select(*k, F.col("u").alias("v"), F.col("p").alias("w"))
         moved = live.join(hop, k + ["u"]).join(to, k + ["v"]).select(*k, F.col("p").alias("u"), F.col("w").alias("v"))
-        live = durable(moved.where("u != v").distinct())
+        done, live = live, durable(moved.where("u != v").distinct())
+        discard(done)
     if not maps:
         return live.select(*k, F.col("u").alias("node"), F.col("v").alias("component"))
     out = maps[0].select(*k, F.col("u").alias("node"), F.col("p").alias("component"))
