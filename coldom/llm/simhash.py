@@ -27,7 +27,7 @@ from pyspark.sql import functions as F
 
 from coldom.llm.rows import id_text, map_arrow
 from coldom.operators.components import components
-from coldom.plans.durable import durable, stored
+from coldom.plans.durable import discard, durable, stored
 
 SEED = 42
 BITS = 64
@@ -169,12 +169,32 @@ def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3, id_col: st
 
 # --- near copies by a similarity of shingle sets -------------------------------------------------
 
+TABLES, MINIMA = 16, 4
+CHUNK = 1 << 15
+_FACTORS = np.random.default_rng(17).integers(0, 1 << 63, TABLES * MINIMA, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+_MIX = np.uint64(0x9E6C63D0676A9A99)
 
-def wide_fingerprint(text: str, words: int) -> tuple[int, int, int]:
-    """128 majority bits over the set of shingles (of their hashes and of a bijective mix of them), and the size of the set."""
-    h = np.unique(shingle_hashes(text, words))
-    m = (h ^ (h >> np.uint64(29))) * np.uint64(0x9E6C63D0676A9A99)
-    return majority(h), majority(m ^ (m >> np.uint64(32))), len(h)
+
+def minima_keys(h: np.ndarray) -> np.ndarray:
+    """A key for each table: ``MINIMA`` smallest shingles of the set, each under an order of its own.
+
+    Two sets share a key with a chance of their similarity to the power of
+    ``MINIMA``, however many texts there are. The empty set has keys of its own.
+    """
+    least = np.full(TABLES * MINIMA, ~np.uint64(0))
+    for at in range(0, len(h), 4096):
+        x = h[at : at + 4096, None] * _FACTORS
+        np.minimum(least, (x ^ (x >> np.uint64(32))).min(0), out=least)
+    key = np.arange(1, TABLES + 1, dtype=np.uint64) * _MIX
+    for m in least.reshape(MINIMA, TABLES):
+        key = (key ^ (key >> np.uint64(29)) ^ m) * _MIX
+    return key ^ (key >> np.uint64(32))
+
+
+def wide_fingerprint(h: np.ndarray) -> tuple[int, int]:
+    """128 majority bits over a set of shingle hashes: of the hashes and of a bijective mix of them."""
+    m = (h ^ (h >> np.uint64(29))) * _MIX
+    return majority(h), majority(m ^ (m >> np.uint64(32)))
 
 
 def angle_share(similarity: float) -> float:
@@ -182,18 +202,12 @@ def angle_share(similarity: float) -> float:
     return float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
 
 
-def table_plan(n: int, similarity: float, miss: float) -> tuple[int, int]:
-    """(bits of a key, number of tables): keys about as many as texts, and a pair at the limit missed with chance ``miss``."""
-    k = min(48, max(12, int(np.ceil(np.log2(max(2, n))))))
-    return k, int(np.ceil(np.log(1 / miss) / (1 - angle_share(similarity)) ** k))
-
-
 class Bucket:
-    """Members of one bucket, ids rising: two words of bits, sizes of the shingle sets, ids."""
+    """Members of one bucket: two words of bits, sizes of the shingle sets, nodes, and the classes they are in so far."""
 
-    def __init__(self, cells: np.ndarray, similarity: float, radius: int) -> None:
-        self.bits, self.size, self.ids = cells[:2].view(np.uint64), cells[2], cells[3]
-        self.similarity, self.radius = similarity, radius
+    def __init__(self, cells: np.ndarray, similarity: float, radius: int, turn: int = 0) -> None:
+        self.bits, self.size, self.nodes, self.label = cells[:2].view(np.uint64), cells[2], cells[3], cells[4]
+        self.similarity, self.radius, self.turn = similarity, radius, turn
 
     def near(self, head: int | np.ndarray, others: np.ndarray, radius: int) -> np.ndarray:
         """Bits within the radius, and sizes that allow the similarity."""
@@ -202,18 +216,18 @@ class Bucket:
         return (apart <= radius) & (low >= self.similarity * high)
 
     def links(self) -> Iterator[tuple[int, int]]:
-        """Two spanning forests, from the smallest and from the largest id on, that prefer close pairs.
+        """Two spanning forests, from either end of the turn's order, that prefer close pairs.
 
         Each wider radius only links what narrower ones left apart. A pair that
-        the texts refute may hide another; the second forest has other centres.
+        the texts refute may hide another; the second forest and later turns have other centres.
         """
-        up = np.arange(len(self.ids))
+        up = np.argsort(self.nodes.view(np.uint64) * _FACTORS[self.turn], kind="stable") if self.turn else np.arange(len(self.nodes))
         yield from self.forest(up)
         if len(up) > 2:
             yield from self.forest(up[::-1])
 
     def forest(self, order: np.ndarray) -> Iterator[tuple[int, int]]:
-        label = np.arange(len(order))
+        label = np.unique(self.label, return_inverse=True)[1]
         for part in range(1, 5):
             left = order
             while len(left):
@@ -224,14 +238,22 @@ class Bucket:
                     found = left[close]
                     other, first = np.unique(label[found], return_index=True)
                     for x in found[first[other != label[head]]].tolist():
-                        yield int(self.ids[head]), int(self.ids[x])
+                        yield int(self.nodes[head]), int(self.nodes[x])
                     if len(found):
                         label[np.isin(label, other)] = label[head]
                     reached, left = np.concatenate([reached, found]), left[~close]
 
+    def centres(self) -> np.ndarray:
+        """Members that have every other one within the radius of some of them."""
+        left, out = np.arange(len(self.nodes)), []
+        while len(left):
+            out.append(left[0])
+            left = left[1:][~self.near(left[0], left[1:], self.radius)]
+        return np.array(out)
+
 
-def bucket_links(cells: np.ndarray, similarity: float, radius: int, small: int = 32) -> Iterator[tuple[int, int]]:
-    """Links of all buckets of ``bucket, f1, f2, n, least`` rows, sorted by bucket and id; small buckets without a close pair are passed over at once."""
+def bucket_links(cells: np.ndarray, similarity: float, radius: int, turn: int = 0, small: int = 32) -> Iterator[tuple[int, int]]:
+    """Links of all buckets of ``bucket, f1, f2, n, node, label`` rows, sorted by bucket; small buckets without a close pair are passed over at once."""
     edges = np.concatenate([[0], np.flatnonzero(np.diff(cells[0])) + 1, [cells.shape[1]]])
     count = np.diff(edges)
     whole = Bucket(cells[1:], similarity, radius)
@@ -244,94 +266,203 @@ def bucket_links(cells: np.ndarray, similarity: float, radius: int, small: int =
             break
         wanted[number[at[whole.near(at, at + step, radius)]]] = True
     for g in np.flatnonzero(wanted).tolist():
-        yield from Bucket(cells[1:, edges[g] : edges[g + 1]], similarity, radius).links()
+        yield from Bucket(cells[1:, edges[g] : edges[g + 1]], similarity, radius, turn).links()
 
 
-def close_pairs(distinct: DataFrame, similarity: float, miss: float) -> DataFrame:
-    """``src, dst``: pairs of spanning forests of the buckets of all tables. ``distinct`` has f1, f2, n, least.
+def _bucket_pass(rows: DataFrame, similarity: float, radius: int, turn: int, last: bool) -> DataFrame:
+    """``src, dst`` of links and, of buckets that a task or a chunk cuts, ``bucket, f1, f2, n, node, label`` of centres.
 
-    A bucket links its closest members first, starting from the ends of the ids,
-    so a large group of copies gives much the same pairs in every table.
+    Rows are dealt by ranges of bucket and node, so a large bucket lies in
+    several tasks, and a task looks at chunks of at most ``CHUNK`` rows. With
+    ``last`` buckets come whole and only those above a chunk give centres.
     """
-    spark = distinct.sparkSession
-    k, tables = table_plan(distinct.count(), similarity, miss)
-    share = angle_share(similarity)
-    radius = int(np.ceil(2 * BITS * share + 3 * np.sqrt(2 * BITS * share * (1 - share))))
-    signed = lambda m: m - (1 << 64) if m >> 63 else m
-    keys = []
-    for t in range(tables):
-        chosen = np.random.default_rng([t, 5]).permutation(128)[:k].tolist()
-        low, high = (sum(1 << (i % 64) for i in chosen if i // 64 == half) for half in (0, 1))
-        keys.append(F.xxhash64(F.lit(t), F.col("f1").bitwiseAND(F.lit(signed(low))), F.col("f2").bitwiseAND(F.lit(signed(high)))))
-    rows = distinct.where("least is not null").select(F.explode(F.array(*keys)).alias("bucket"), "f1", "f2", "n", "least")
-    dealt = rows.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "bucket").sortWithinPartitions("bucket", "least")
+    names = ("bucket", "f1", "f2", "n", "node", "label")
+    n = max(1, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    dealt = (rows.repartition(n, "bucket") if last else rows.repartitionByRange(n, "bucket", "node")).sortWithinPartitions("bucket", "node")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = np.zeros((5, 0), np.int64)
-
-        def emit(cells: np.ndarray) -> Iterator[pa.RecordBatch]:
-            if found := list(bucket_links(cells, similarity, radius)):
-                src, dst = zip(*found)
-                yield pa.RecordBatch.from_pydict({"src": pa.array(src, pa.int64()), "dst": pa.array(dst, pa.int64())})
+        held, first = np.zeros((6, 0), np.int64), None  # first: the bucket that an earlier task may have begun
+        cut = None  # the bucket whose rows so far came in chunks
+
+        def emit(cells: np.ndarray, ends: bool) -> Iterator[pa.RecordBatch]:
+            nonlocal cut
+            src, dst = zip(*found) if (found := list(bucket_links(cells, similarity, radius, turn))) else ((), ())
+            open_buckets = {cut, first if not last else None, int(cells[0, -1]) if ends else None} - {None}
+            kept = []
+            for b in open_buckets:
+                own = cells[:, cells[0] == b]
+                if own.shape[1]:
+                    kept.append(own[:, Bucket(own[1:], similarity, radius).centres()])
+            cut = int(cells[0, -1]) if ends else None
+            centres = np.concatenate(kept, axis=1) if kept else np.zeros((6, 0), np.int64)
+            nothing = [None] * centres.shape[1]
+            columns = [pa.array([*side, *nothing], pa.int64()) for side in (src, dst)]
+            columns += [pa.array([None] * len(src) + c.tolist(), pa.int64()) for c in centres]
+            if len(columns[0]):
+                yield pa.RecordBatch.from_arrays(columns, ["src", "dst", *names])
 
         for b in batches:
             if not b.num_rows:
                 continue
-            new = np.stack([b.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in ("bucket", "f1", "f2", "n", "least")])
+            new = np.stack([b.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in names])
+            first = int(new[0, 0]) if first is None else first
             cells = np.concatenate([held, new], axis=1)
-            differs = np.flatnonzero(cells[0] != cells[0, -1])
-            open_at = int(differs[-1]) + 1 if len(differs) else 0
-            if open_at:
-                yield from emit(cells[:, :open_at])
-            held = cells[:, open_at:]
+            while True:
+                differs = np.flatnonzero(cells[0] != cells[0, -1])
+                open_at = int(differs[-1]) + 1 if len(differs) else 0
+                if open_at:
+                    yield from emit(cells[:, :open_at], False)
+                    cells = cells[:, open_at:]
+                if cells.shape[1] <= CHUNK:
+                    break
+                yield from emit(cells[:, :CHUNK], True)
+                cells = cells[:, CHUNK:]
+            held = cells
         if held.shape[1]:
-            yield from emit(held)
+            yield from emit(held, not last)
+
+    return dealt.mapInArrow(run, "src bigint, dst bigint, " + ", ".join(f"{c} bigint" for c in names))
 
-    pairs = dealt.mapInArrow(run, "src bigint, dst bigint")
-    return pairs.select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).distinct()
 
+def close_pairs(nodes: DataFrame, similarity: float, turn: int = 0, radius: int = 3) -> DataFrame:
+    """``src, dst``: pairs of spanning forests of the buckets of all tables. ``nodes`` has node, f1, f2, n, keys, label.
 
-def jaccard(a: str, b: str, words: int) -> float:
-    """Jaccard similarity of the sets of shingles."""
-    x, y = (np.unique(shingle_hashes(t, words)) for t in (a, b))
+    The covering masks give tables that no pair within ``radius`` bits of the
+    first fingerprint escapes, the keys of smallest shingles those of the pairs
+    farther apart. Links lie within the bits that the similarity lets differ, and
+    between different labels. A bucket links its closest members first, starting from the ends of the order,
+    so a large group of copies gives much the same pairs in every table.
+    Buckets that are cut go on with their chunks' centres.
+    """
+    share = angle_share(similarity)
+    within = int(np.ceil(2 * BITS * share + 3 * np.sqrt(2 * BITS * share * (1 - share))))
+    signed = lambda m: m - (1 << 64) if m >> 63 else m
+    covering = F.array(*[F.xxhash64(F.lit(t), F.col("f1").bitwiseAND(F.lit(signed(m)))) for t, m in enumerate(covering_masks(radius))])
+    columns = ("bucket", "f1", "f2", "n", "node", "label")
+    rows = nodes.select(F.explode(F.concat("keys", covering)).alias("bucket"), *columns[1:])
+    out, last = None, False
+    while True:
+        made = stored(_bucket_pass(rows, similarity, within, turn, last), "bucket-pass")
+        pairs = made.where("src is not null").select(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst"))
+        out = pairs if out is None else out.unionByName(pairs)
+        rows, last = made.where("bucket is not null").select(*columns), True
+        if rows.isEmpty():
+            return out.distinct()
+
+
+def set_similarity(x: np.ndarray, y: np.ndarray) -> float:
+    """Jaccard similarity of two sorted sets of shingle hashes."""
     both = len(np.intersect1d(x, y, assume_unique=True))
     return both / (len(x) + len(y) - both) if len(x) or len(y) else 1.0
 
 
-def near_copy_classes(docs: DataFrame, words: int = 5, similarity: float = 0.8, miss: float = 0.001, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, component_id``: classes of texts connected by a Jaccard similarity of at least ``similarity``.
+def shingle_set(text: str, words: int) -> np.ndarray:
+    return np.unique(shingle_hashes(text, words))
 
-    At this similarity two 64-bit fingerprints differ in about ten positions, too
-    many for masks that cover every choice of positions. Tables of sampled
-    positions over 128 bits take the masks' place: a pair at the limit is missed
-    with a chance of about ``miss``, a closer one far less often. Pairs found are
-    confirmed on the whole texts. Ids are integers; rows without an id stay alone
-    with a null class, texts with as many shingles and equal fingerprints are
-    one class.
-    """
+
+def confirmed(pairs: DataFrame, texts: DataFrame, words: int, similarity: float) -> DataFrame:
+    """The pairs whose texts' sets of shingles have the similarity."""
+    wanted = pairs.select(F.col("src").alias("node")).unionByName(pairs.select(F.col("dst").alias("node"))).distinct()
+    known = durable(texts.join(wanted, "node").groupBy("node").agg(F.min("text").alias("text")))
+    side = lambda c, t: known.select(F.col("node").alias(c), F.col("text").alias(t))
+    both = pairs.join(side("src", "a"), "src").join(side("dst", "b"), "dst").select("src", "dst", "a", "b")
 
     def make():
+        last: list = ["", np.zeros(0, np.uint64)]  # neighbouring rows often share a text
+
+        def shingles(text: str) -> np.ndarray:
+            if text != last[0]:
+                last[:] = text, shingle_set(text, words)
+            return last[1]
+
         def batch(b: pa.RecordBatch) -> dict:
-            bits = np.array([wide_fingerprint(t, words) for t in b.column("text").to_pylist()], np.uint64).reshape(-1, 3).view(np.int64)
-            return {"doc_id": b.column("doc_id"), "f1": bits[:, 0], "f2": bits[:, 1], "n": bits[:, 2]}
+            fine = pa.array([set_similarity(shingle_set(x, words), shingles(y)) >= similarity for x, y in zip(b.column("a").to_pylist(), b.column("b").to_pylist())], pa.bool_())
+            return {c: b.column(c).filter(fine) for c in ("src", "dst")}
 
         return batch
 
-    rows = id_text(docs, id_col, text_col)
-    marks = stored(map_arrow(rows, "doc_id bigint, f1 bigint, f2 bigint, n bigint", make), "wide-fingerprints")
-    distinct = durable(marks.groupBy("f1", "f2", "n").agg(F.min("doc_id").alias("least")))
-    pairs = durable(close_pairs(distinct, similarity, miss))
-    wanted = pairs.select(F.col("src").alias("doc_id")).unionByName(pairs.select(F.col("dst").alias("doc_id"))).distinct()
-    texts = durable(rows.join(wanted, "doc_id").groupBy("doc_id").agg(F.min("text").alias("text")))
-    both = pairs.join(texts.select(F.col("doc_id").alias("src"), F.col("text").alias("a")), "src").join(texts.select(F.col("doc_id").alias("dst"), F.col("text").alias("b")), "dst")
-
-    def confirm():
+    out = durable(map_arrow(both, "src bigint, dst bigint", make))
+    discard(known)
+    return out
+
+
+def near_copy_nodes(texts: DataFrame, words: int = 5, similarity: float = 0.8, turns: int = 4) -> DataFrame:
+    """``node, component``: for each different text, by its XXH64 ``node``, the smallest node of its class.
+
+    ``texts`` has ``node, text`` with any number of rows for a text. Two texts are linked if the
+    Jaccard similarity of their sets of ``words``-word shingles is at least ``similarity``; classes are what links connect.
+    A pair that the texts refute may have hidden another one in its forest, so the texts around such pairs
+    have further turns, in other orders, until a turn finds nothing new, ``turns`` at most.
+    """
+
+    def make():
         def batch(b: pa.RecordBatch) -> dict:
-            fine = pa.array([jaccard(x, y, words) >= similarity for x, y in zip(b.column("a").to_pylist(), b.column("b").to_pylist())], pa.bool_())
-            return {c: b.column(c).filter(fine) for c in ("src", "dst")}
+            sets = [shingle_set(t, words) for t in b.column("text").to_pylist()]
+            bits = np.array([wide_fingerprint(h) for h in sets], np.uint64).reshape(-1, 2).view(np.int64)
+            keys = np.concatenate([minima_keys(h) for h in sets]).view(np.int64)
+            lists = pa.ListArray.from_arrays(pa.array(np.arange(0, len(keys) + 1, TABLES, dtype=np.int32)), pa.array(keys))
+            return {"node": b.column("node"), "f1": bits[:, 0], "f2": bits[:, 1], "n": np.array([len(h) for h in sets], np.int64), "keys": lists}
 
         return batch
 
-    classes = components(map_arrow(both.select("src", "dst", "a", "b"), "src bigint, dst bigint", confirm))
-    by_least = distinct.join(classes.withColumnRenamed("node", "least"), "least", "left").select("f1", "f2", "n", F.coalesce("component", "least").alias("component_id"))
-    return marks.join(by_least, ["f1", "f2", "n"]).select("doc_id", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"))
+    marks = map_arrow(texts, "node bigint, f1 bigint, f2 bigint, n bigint, keys array<bigint>", make)
+    distinct = durable(marks.dropDuplicates(["node"]))
+    nodes, links, tried = distinct.withColumn("label", F.col("node")), None, None
+    for turn in range(turns):
+        pairs = close_pairs(nodes, similarity, turn)
+        pairs = durable(pairs if tried is None else pairs.join(tried, ["src", "dst"], "left_anti"))
+        new = confirmed(pairs, texts, words, similarity)
+        if turn and new.isEmpty():
+            break
+        links = new if links is None else links.unionByName(new)
+        tried = pairs if tried is None else tried.unionByName(pairs)
+        classes = durable(components(links))
+        refuted = pairs.join(new, ["src", "dst"], "left_anti")
+        if turn + 1 == turns or refuted.isEmpty():
+            break
+        around = durable(components(pairs.unionByName(links))).select("node", F.col("component").alias("around"))
+        again = refuted.select(F.col("src").alias("node")).join(around, "node").select("around").distinct()
+        doubtful = around.join(again, "around").select("node").join(classes, "node", "left")
+        nodes = distinct.join(doubtful, "node").withColumn("label", F.coalesce("component", "node")).drop("component")
+    return distinct.select("node").join(classes, "node", "left").select("node", F.coalesce("component", "node").alias("component"))
+
+
+def with_nodes(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """``doc_id, node, text``; null text is empty."""
+    rows = id_text(docs, id_col, text_col)
+    return rows.select("doc_id", F.xxhash64("text").alias("node"), "text")
+
+
+def near_copy_classes(docs: DataFrame, words: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``doc_id, component_id`` for each row of ``docs``: classes of texts connected by a Jaccard similarity of at least ``similarity``.
+
+    At this similarity two 64-bit fingerprints differ in about ten positions, too
+    many for masks that cover every choice of positions: masks cover a radius of
+    three, and ``TABLES`` tables by ``MINIMA`` smallest shingles, a number that does not grow with the
+    input, take in the rest. A pair right at 0.8 escapes the latter with a chance of 0.0002, one at 0.9 with 1e-7.
+    Pairs found are confirmed on the whole texts.
+
+    Equal texts are one node (a 64-bit hash of the text), so ids may be of any
+    type, repeated or null; the class is named by its smallest id, null if none
+    of its rows has one. Null and empty texts are one class.
+    """
+    rows = with_nodes(docs, id_col, text_col)
+    classes = near_copy_nodes(rows.select("node", "text"), words, similarity)
+    marks = rows.select("doc_id", "node").join(classes, "node")
+    least = marks.groupBy("component").agg(F.min("doc_id").alias("component_id"))
+    return marks.join(least, "component").select("doc_id", "component_id")
+
+
+def one_of_each(docs: DataFrame, words: int = 5, similarity: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows of ``docs`` without near copies: of each class that with the smallest id stays.
+
+    Rows without an id come last. Of rows that share id and text one stays; rows that share an id but not
+    the text are different documents. Other columns are kept as they are, whatever their names.
+    """
+    rows = with_nodes(docs, id_col, text_col)
+    classes = near_copy_nodes(rows.select("node", "text"), words, similarity)
+    order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "node")
+    first = rows.select("doc_id", "node").distinct().join(classes, "node").groupBy("component").agg(F.min(order).alias("first")).select("first.doc_id", "first.node")
+    whole = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))).alias("node"), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
+    same = whole["doc_id"].eqNullSafe(first["doc_id"]) & (whole["node"] == first["node"])
+    return whole.join(first, same, "left_semi").dropDuplicates(["node"]).select("row.*")
