@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from coldom.operators.similarity import shared
+
 
 def annotate_columns(domains: DataFrame, cells: DataFrame, min_share: float = 0.5) -> DataFrame:
     """``column_id, domain_id, hits, n_terms``: domains that hold over ``min_share`` of a column's terms."""
@@ -13,10 +15,14 @@ def annotate_columns(domains: DataFrame, cells: DataFrame, min_share: float = 0.
     return met.join(size, "column_id").where(F.col("hits") > min_share * F.col("n_terms"))
 
 
-def unionable(annotations: DataFrame) -> DataFrame:
-    """``a, b, domain_id`` of columns annotated with the same domain."""
-    left = annotations.select("domain_id", F.col("column_id").alias("a"))
-    return left.join(annotations.select("domain_id", F.col("column_id").alias("b")), "domain_id").where("a < b").select("a", "b", "domain_id")
+def unionable(annotations: DataFrame, owners: DataFrame | None = None) -> DataFrame:
+    """``a, b, n_domains`` of columns annotated with the same domain.
+
+    With ``owners(column_id, owner)`` columns of equal content stand as their owner, so pairs are
+    between representatives and the owners' table tells who else belongs to them.
+    """
+    own = annotations if owners is None else annotations.join(owners.where("column_id = owner").select("column_id"), "column_id", "left_semi")
+    return shared(own.withColumn("one", F.lit(1).cast("bigint")), "domain_id", "column_id", "one").withColumnRenamed("inter", "n_domains")
 
 
 def summary(annotations: DataFrame, domains: DataFrame, k: int = 5) -> DataFrame:

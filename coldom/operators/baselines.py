@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from coldom.operators.components import components
 from coldom.operators.expansion import SCALE, exact
+from coldom.operators.similarity import shared
 from coldom.plans.durable import durable
 
 LEVELS = tuple(round(1 - k / 10, 1) for k in range(11))
@@ -81,53 +82,66 @@ def sweep_tune(candidates: DataFrame, eq_columns: DataFrame, eq_terms: DataFrame
     return out.orderBy(F.desc("mean_f"), "n_clusters", "min_jaccard", "max_height")
 
 
-def seed_growth(term_pairs: DataFrame, seeds: DataFrame, alpha: float = 0.5, max_iter: int = 20) -> DataFrame:
+def class_pairs(scored: DataFrame, eqs: DataFrame) -> DataFrame:
+    """``x, y, sim`` in both directions, and 1 for a class and itself."""
+    one = scored.select(F.col("a").alias("x"), F.col("b").alias("y"), "sim")
+    return one.unionByName(one.select(F.col("y").alias("x"), F.col("x").alias("y"), "sim")).unionByName(eqs.select(F.col("eq_id").alias("x"), F.col("eq_id").alias("y"), F.lit(1.0).alias("sim")))
+
+
+def seed_growth(scored: DataFrame, eqs: DataFrame, eq_terms: DataFrame, seeds: DataFrame, alpha: float = 0.5, max_iter: int = 20) -> DataFrame:
     """``seed_id, term``: set expansion with a cut-off at the largest between-class variance.
 
-    ``term_pairs(term, other, sim)`` is symmetric, with 1 for a term and itself. The
-    score of a term mixes its mean similarity to the seed and to the current
-    set; the top part and the seed are the next set, until nothing changes.
+    The score of a term mixes its mean similarity to the seed and to the current
+    set; the top part and the seed are the next set, until nothing changes. Terms
+    of a class have the same score, so everything runs on classes with their
+    sizes and only the result is opened to terms.
     """
-    sets = durable(seeds.select("seed_id", "term"))
-    base = durable(_means(term_pairs, sets))
+    pairs = durable(class_pairs(scored, eqs))
+    size = eqs.select(F.col("eq_id").alias("y"), "n_terms")
+    own = durable(seeds.select("seed_id", "term").join(eq_terms.select(F.col("eq_id").alias("y"), "term"), "term").groupBy("seed_id", "y").agg(F.count("*").alias("n")))
+    sets, base = own, durable(_means(pairs, own))
     for _ in range(max_iter):
-        own = _means(term_pairs, sets).withColumnRenamed("mean", "to_set")
+        to_set = _means(pairs, sets).withColumnRenamed("mean", "to_set")
         score = F.round(alpha * F.coalesce("mean", F.lit(0.0)) + (1 - alpha) * F.coalesce("to_set", F.lit(0.0)), 9)
-        graded = base.join(own, ["seed_id", "term"], "full").select("seed_id", "term", score.alias("g"))
-        new = durable(_upper_class(graded).unionByName(seeds.select("seed_id", "term")).distinct())
-        gone = sets.join(new, ["seed_id", "term"], "left_anti")
-        come = new.join(sets, ["seed_id", "term"], "left_anti")
+        graded = base.join(to_set, ["seed_id", "y"], "full").select("seed_id", "y", score.alias("g")).join(size, "y")
+        upper = _upper_class(graded).withColumnRenamed("n_terms", "n")
+        new = durable(upper.unionByName(own).groupBy("seed_id", "y").agg(F.max("n").alias("n")))
+        same = sets.intersect(new).count() == new.count() == sets.count()
         sets = new
-        if gone.isEmpty() and come.isEmpty():
+        if same:
             break
-    return sets
+    whole = sets.join(size, "y").where("n = n_terms").select("seed_id", F.col("y").alias("eq_id")).join(eq_terms.select("eq_id", "term"), "eq_id").select("seed_id", "term")
+    known = seeds.select("seed_id", "term").join(eq_terms.select("term"), "term", "left_semi")
+    return whole.unionByName(known).distinct()
 
 
-def _means(term_pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    size = sets.groupBy("seed_id").agg(F.count("*").alias("n"))
-    total = sets.withColumnRenamed("term", "other").join(term_pairs, "other").groupBy("seed_id", "term").agg(F.sum("sim").alias("s"))
-    return total.join(size, "seed_id").select("seed_id", "term", (F.col("s") / F.col("n")).alias("mean"))
+def _means(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """``seed_id, y, mean``: mean similarity of a class to the terms of a set."""
+    size = sets.groupBy("seed_id").agg(F.sum("n").alias("size"))
+    total = sets.select("seed_id", F.col("y").alias("x"), "n").join(pairs, "x").groupBy("seed_id", "y").agg(F.sum(F.col("n") * F.col("sim")).alias("s"))
+    return total.join(size, "seed_id").select("seed_id", "y", (F.col("s") / F.col("size")).alias("mean"))
 
 
 def _upper_class(graded: DataFrame) -> DataFrame:
-    """Terms above the cut between scores that separates two classes best."""
+    """Classes above the cut between scores that separates two parts of the terms best."""
     down = Window.partitionBy("seed_id").orderBy(F.desc("g"))
-    per = graded.groupBy("seed_id", "g").agg(F.count("*").alias("c"))
+    per = graded.groupBy("seed_id", "g").agg(F.sum("n_terms").alias("c"))
     run = down.rowsBetween(Window.unboundedPreceding, 0)
     whole = Window.partitionBy("seed_id")
     acc = per.select("seed_id", "g", F.sum("c").over(run).alias("n1"), F.sum(F.col("g") * F.col("c")).over(run).alias("s1"), F.sum("c").over(whole).alias("n"), F.sum(F.col("g") * F.col("c")).over(whole).alias("s"))
     gap = F.col("s1") / F.col("n1") - (F.col("s") - F.col("s1")) / F.nullif(F.col("n") - F.col("n1"), F.lit(0))
     between = F.coalesce(F.round(F.col("n1") * (F.col("n") - F.col("n1")) * gap * gap, 6), F.lit(-1.0))
     cut = acc.groupBy("seed_id").agg(F.max(F.struct(between.alias("v"), F.col("g").alias("g")))["g"].alias("cut"))
-    return graded.join(cut, "seed_id").where("g >= cut").select("seed_id", "term")
+    return graded.join(cut, "seed_id").where("g >= cut").select("seed_id", "y", "n_terms")
 
 
-def overlapping_columns(cells: DataFrame, min_jaccard: float = 0.5) -> DataFrame:
-    """``a, b, inter, uni`` of columns with enough common values: the test that disjoint slices fail."""
-    size = cells.groupBy("column_id").agg(F.count("*").alias("n"))
-    left = cells.select(F.col("column_id").alias("a"), "term")
-    right = cells.select(F.col("column_id").alias("b"), "term")
-    met = left.join(right, "term").where("a < b").groupBy("a", "b").agg(F.count("*").alias("inter"))
+def overlapping_columns(eq_columns: DataFrame, min_jaccard: float = 0.5) -> DataFrame:
+    """``a, b, inter, uni`` of columns with enough common values: the test that disjoint slices fail.
+
+    Counts come from classes with their sizes; a class of very many columns is cut into buckets.
+    """
+    size = eq_columns.groupBy("column_id").agg(F.sum("n_terms").alias("n"))
+    met = shared(eq_columns, "eq_id", "column_id", "n_terms")
     both = met.join(size.select(F.col("column_id").alias("a"), F.col("n").alias("na")), "a").join(size.select(F.col("column_id").alias("b"), F.col("n").alias("nb")), "b")
     out = both.select("a", "b", "inter", (F.col("na") + F.col("nb") - F.col("inter")).alias("uni"))
     return out.where(SCALE * F.col("inter") >= exact(min_jaccard) * F.col("uni"))

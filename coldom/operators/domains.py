@@ -8,6 +8,10 @@ from pyspark.sql import functions as F
 from coldom.operators.components import components, components_by_group
 from coldom.operators.expansion import SCALE, exact
 from coldom.operators.pruning import RobustSignatures
+from coldom.operators.similarity import shared
+from coldom.plans.durable import durable
+
+GROUP_EDGES = 50_000  # edges of a column that one task may hold
 
 
 def edges(expanded: DataFrame, named: DataFrame) -> DataFrame:
@@ -17,15 +21,28 @@ def edges(expanded: DataFrame, named: DataFrame) -> DataFrame:
     return both.select("column_id", F.least("eq_id", "nbr_id").alias("src"), F.greatest("eq_id", "nbr_id").alias("dst")).distinct()
 
 
+def labelled(links: DataFrame, method: str, limit: int = GROUP_EDGES) -> DataFrame:
+    """``column_id, node, component``: a column of up to ``limit`` edges in one batch, larger ones by rounds over all of them at once."""
+    if method == "contraction":
+        return components(links, "src", "dst", keys=["column_id"])
+    if method != "grouped":
+        raise ValueError(f"unknown method {method!r}")
+    links = durable(links)
+    large = durable(links.groupBy("column_id").agg(F.count("*").alias("n")).where(F.col("n") > limit).select("column_id"))
+    if large.isEmpty():
+        return components_by_group(links, "src", "dst", ["column_id"])
+    small = components_by_group(links.join(large, "column_id", "left_anti"), "src", "dst", ["column_id"])
+    return small.unionByName(components(links.join(large, "column_id", "left_semi"), "src", "dst", keys=["column_id"]))
+
+
 def local_domains(expanded: DataFrame, signatures: RobustSignatures, method: str = "grouped") -> DataFrame:
     """``column_id, local_id, eq_id, n_terms, is_original`` of clusters with at least two terms and one original term.
 
-    ``grouped`` labels a column in one batch, ``contraction`` by rounds over all columns at once.
+    ``grouped`` labels a column in one batch unless it has too many edges for that, ``contraction`` goes by rounds over all columns at once.
     """
     named = signatures.of(expanded)
     links = edges(expanded, named)
-    label = components_by_group if method == "grouped" else components
-    labels = label(links, "src", "dst", keys=["column_id"]).select("column_id", F.col("node").alias("eq_id"), F.col("component").alias("local_id"))
+    labels = labelled(links, method).select("column_id", F.col("node").alias("eq_id"), F.col("component").alias("local_id"))
     alone = named.where("eq_id = nbr_id").select("column_id", "eq_id", F.col("eq_id").alias("own"))
     joined = expanded.join(labels, ["column_id", "eq_id"], "left").join(alone, ["column_id", "eq_id"], "left")
     placed = joined.withColumn("local_id", F.coalesce("local_id", "own")).where("local_id is not null")
@@ -46,9 +63,9 @@ def contents(local: DataFrame) -> tuple[DataFrame, DataFrame]:
 def similar(members: DataFrame, min_sim: float = 0.0) -> DataFrame:
     """``domain_id, other_id, inter, uni`` of domains that share terms; a domain meets itself too."""
     size = members.groupBy("domain_id").agg(F.sum("n_terms").alias("w"))
-    left = members.select("domain_id", "eq_id", "n_terms")
-    right = members.select(F.col("domain_id").alias("other_id"), "eq_id")
-    inter = left.join(right, "eq_id").groupBy("domain_id", "other_id").agg(F.sum("n_terms").alias("inter"))
+    met = shared(members, "eq_id", "domain_id", "n_terms")  # a class that many domains hold is cut into buckets
+    one = met.select(F.col("a").alias("domain_id"), F.col("b").alias("other_id"), "inter")
+    inter = one.unionByName(one.select(F.col("other_id").alias("domain_id"), F.col("domain_id").alias("other_id"), "inter")).unionByName(size.select("domain_id", F.col("domain_id").alias("other_id"), F.col("w").alias("inter")))
     both = inter.join(size, "domain_id").join(size.select(F.col("domain_id").alias("other_id"), F.col("w").alias("v")), "other_id")
     out = both.select("domain_id", "other_id", "inter", (F.col("w") + F.col("v") - F.col("inter")).alias("uni"))
     return out.where(SCALE * F.col("inter") > exact(min_sim) * F.col("uni"))

@@ -29,6 +29,16 @@ def n_clusters(domains: DataFrame) -> DataFrame:
     return domains.agg(F.count_distinct("domain_id").alias("n_clusters"))
 
 
+def mean_goal_f(found: DataFrame, seeds: DataFrame, gtds: DataFrame) -> DataFrame:
+    """``gtd, amount, mean_f``: F of what a seed became against its whole domain, over all trials; a seed that became nothing counts 0."""
+    who = seeds.select("seed_id", "gtd", "amount").distinct()
+    n = gtds.groupBy("gtd").agg(F.count("*").alias("n_gtd"))
+    marked = found.join(who, "seed_id").join(gtds.select("gtd", "term", F.lit(1).alias("hit")), ["gtd", "term"], "left")
+    counts = marked.groupBy("seed_id").agg(F.count("*").alias("size"), F.count("hit").alias("hits"))
+    each = who.join(counts, "seed_id", "left").join(n, "gtd").fillna(0, ["size", "hits"])
+    return each.groupBy("gtd", "amount").agg(F.round(F.avg(f1(F.col("hits"), F.col("size"), F.col("n_gtd"))), 6).alias("mean_f"))
+
+
 def mean_f(best: DataFrame, by: list[str], value: str = "best_f") -> DataFrame:
     """Means at every level of ``by`` from all to none."""
     return best.rollup(*by).agg(F.round(F.avg(value), 9).alias("mean_f"), F.count("*").alias("n"), F.grouping_id().cast("bigint").alias("level"))

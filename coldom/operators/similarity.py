@@ -16,6 +16,11 @@ def estimate(members: DataFrame) -> DataFrame:
     return per.agg(F.count("*").alias("n_columns"), F.sum("k").alias("n_cells"), F.sum((F.col("k") * (F.col("k") - 1) / 2).cast("bigint")).alias("n_pairs"), F.max("k").alias("largest"))
 
 
+def shared(rows: DataFrame, group: str, item: str, weight: str, heavy: int = HEAVY) -> DataFrame:
+    """``a, b, inter`` with a < b: for items that meet in groups, the weights of these groups (or of an item's rows in them) added up."""
+    return cooccurrence(rows.select(F.col(group).alias("column_id"), F.col(item).alias("eq_id"), F.col(weight).alias("weight")), heavy)
+
+
 def cooccurrence(members: DataFrame, heavy: int = HEAVY) -> DataFrame:
     """``a, b, inter`` with a < b for classes that share a column.
 

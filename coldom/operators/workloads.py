@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -10,14 +12,19 @@ def _order(*parts: Column | str) -> Column:
     return F.md5(F.concat_ws(":", *parts))
 
 
-def sample_seeds(gtds: DataFrame, fraction: float | None = None, n: int | None = None, trials: int = 5) -> DataFrame:
-    """``gtd, trial, seed_id, term``: the terms with the smallest digests, other ones in each trial, in one job."""
+def sample_seeds(gtds: DataFrame, percents: Sequence[int] = (), sizes: Sequence[int] = (), trials: int = 5) -> DataFrame:
+    """``gtd, amount, trial, seed_id, term``: the terms with the smallest digests, other ones in each trial.
+
+    An amount is a share in hundredths (``20%``) or a number of terms; all amounts and trials come from one ranking.
+    """
     tried = gtds.withColumn("trial", F.explode(F.sequence(F.lit(1), F.lit(trials))))
     size = Window.partitionBy("gtd", "trial")
     rank = F.row_number().over(size.orderBy(_order("term", F.col("trial").cast("string")), "term"))
-    wanted = F.lit(n) if n is not None else F.greatest(F.lit(1), F.floor(F.count("*").over(size) * fraction + 0.5))
-    out = tried.withColumn("rank", rank).withColumn("wanted", wanted).where("rank <= wanted")
-    return out.select("gtd", "trial", F.concat_ws("/", "gtd", F.col("trial").cast("string")).alias("seed_id"), "term")
+    ranked = tried.withColumn("rank", rank).withColumn("n", F.count("*").over(size))
+    wanted = [F.struct(F.lit(f"{p}%").alias("amount"), F.greatest(F.lit(1), F.floor((F.col("n") * p + 50) / 100)).cast("bigint").alias("wanted")) for p in percents]
+    wanted += [F.struct(F.lit(str(k)).alias("amount"), F.lit(k).cast("bigint").alias("wanted")) for k in sizes]
+    out = ranked.withColumn("a", F.explode(F.filter(F.array(*wanted), lambda a: F.col("rank") <= a["wanted"])))
+    return out.select("gtd", "a.amount", "trial", F.concat_ws("/", "gtd", "a.amount", F.col("trial").cast("string")).alias("seed_id"), "term")
 
 
 def target_columns(cells: DataFrame, gtd: DataFrame) -> DataFrame:
@@ -36,11 +43,23 @@ def sparsify(cells: DataFrame, gtd: DataFrame, x: float, trial: int = 1) -> Data
     return cells.join(gone, ["column_id", "term"], "left_anti")
 
 
-def noisy(cells: DataFrame, markers: tuple[str, ...] = ("N/A", "UNKNOWN")) -> DataFrame:
-    """Markers of missing values in a tenth of the columns, chosen by digest."""
-    some = cells.select("column_id").distinct().where(F.conv(F.substring(F.md5("column_id"), 1, 4), 16, 10).cast("int") % 10 == 0)
-    added = some.select("column_id", F.explode(F.array(*[F.lit(m) for m in markers])).alias("term"))
-    return cells.unionByName(added).distinct()
+def sparsified_variants(cells: DataFrame, gtds: DataFrame, percents: Sequence[int], trials: int) -> DataFrame:
+    """``variant, column_id, term``: the corpus once for each domain, share and trial, thinned as by :func:`sparsify`.
+
+    Columns and terms carry their variant's name, so variants share nothing and the engine takes all of them in one run.
+    """
+    n = gtds.groupBy("gtd").agg(F.count("*").alias("n_gtd"))
+    size = cells.groupBy("column_id").agg(F.count("*").alias("n_terms"))
+    inside = cells.join(gtds, "term")
+    hits = inside.groupBy("gtd", "column_id").agg(F.count("*").alias("hits")).join(size, "column_id").join(n, "gtd").where("2 * hits > n_gtd OR 2 * hits > n_terms")
+    grid = F.explode(F.array(*[F.struct(F.lit(p).alias("percent"), F.lit(t).alias("trial")) for p in percents for t in range(1, trials + 1)]))
+    per = inside.join(hits.select("gtd", "column_id", "hits"), ["gtd", "column_id"]).select("*", grid.alias("g")).select("gtd", "column_id", "term", "hits", "g.*")
+    order = Window.partitionBy("gtd", "column_id", "percent", "trial").orderBy(_order("column_id", "term", F.col("trial").cast("string")), "term")
+    gone = per.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= F.floor(F.col("hits") * F.col("percent") / 100))
+    name = F.concat_ws("/", "gtd", F.col("percent").cast("string"), F.col("trial").cast("string")).alias("variant")
+    variants = gtds.select("gtd").distinct().select("gtd", grid.alias("g")).select("gtd", "g.*").select(name)
+    left = cells.crossJoin(F.broadcast(variants)).join(gone.select(name, "column_id", "term"), ["variant", "column_id", "term"], "left_anti")  # as many rows as variants have by design
+    return left.select("variant", F.concat_ws("|", "variant", "column_id").alias("column_id"), F.concat_ws("|", "variant", "term").alias("term"))
 
 
 def misspelled(cells: DataFrame, gtd: DataFrame, column_id: str = "noise/misspelled") -> DataFrame:
@@ -50,22 +69,37 @@ def misspelled(cells: DataFrame, gtd: DataFrame, column_id: str = "noise/misspel
     return cells.unionByName(extra)
 
 
+def _digest(salt: str, column: str = "term") -> Column:
+    """A number below 2^24 that Spark and SQL make alike."""
+    return F.conv(F.substring(F.md5(F.concat_ws(":", column, F.lit(salt))), 1, 6), 16, 10).cast("int")
+
+
 def bridged(cells: DataFrame, gtd: DataFrame) -> DataFrame:
-    """The domain in two halves that never share a column, but for one term of the second half in one column of the first."""
-    ranked = gtd.select("term", F.row_number().over(Window.partitionBy(F.lit(1)).orderBy("term")).alias("r"), F.count("*").over(Window.partitionBy(F.lit(1))).alias("n"))
-    half = ranked.withColumn("side", F.when(F.col("r") * 5 <= F.col("n") * 3, F.lit("a")).otherwise(F.lit("b")))
-    spread = half.withColumn("k", F.explode(F.sequence(F.lit(0), F.lit(9)))).where("(r + k) % 5 <> 0")
+    """The domain in two parts of about three and two fifths that never share a column, but for one term of the second in one column of the first."""
+    parted = gtd.select("term", F.when(_digest("side") % 5 < 3, F.lit("a")).otherwise(F.lit("b")).alias("side"))
+    spread = parted.withColumn("k", F.explode(F.sequence(F.lit(0), F.lit(9)))).where((_digest("row") + F.col("k")) % 5 != 0)
     columns = spread.select(F.concat(F.lit("bridge."), "side", F.lit("/"), F.col("k").cast("string")).alias("column_id"), "term")
-    bridge = half.where("side = 'b'").agg(F.min("term").alias("term")).select(F.lit("bridge.a/0").alias("column_id"), "term")
+    bridge = parted.where("side = 'b'").agg(F.min("term").alias("term")).where("term is not null").select(F.lit("bridge.a/0").alias("column_id"), "term")
     rest = cells.join(gtd.select("term"), "term", "left_anti")
     return rest.unionByName(columns).unionByName(bridge).distinct()
 
 
+def heterogeneous(gtds: DataFrame, names: Sequence[str], columns: int = 120, tenths: int = 4) -> DataFrame:
+    """Columns that hold a few tenths of one domain, every other one with as much of a second domain: incomplete and mixed."""
+    k = F.explode(F.sequence(F.lit(0), F.lit(columns - 1)))
+    parts = None
+    for i, name in enumerate(names):
+        own = gtds.where(F.col("gtd") == name).select("term", k.alias("k"))
+        first, second = F.col("k") % len(names) == i, (F.col("k") % 2 == 1) & (F.floor(F.col("k") / len(names)) % len(names) == i)
+        part = own.where((first | second) & ((_digest("het") + F.col("k") * 7919) % 10 < tenths)).select(F.concat(F.lit("het/"), F.col("k").cast("string")).alias("column_id"), "term")
+        parts = part if parts is None else parts.unionByName(part)
+    return parts.distinct()
+
+
 def ambiguous(cells: DataFrame, names: str = "cust.name/", adjectives: str = "part.adj/") -> DataFrame:
     """Forty columns of customer names with a few adjectives among them, and ten of nations with hub terms."""
     pick = lambda prefix: cells.where(F.col("column_id").startswith(prefix)).select("term").distinct()
-    digest = lambda k: F.conv(F.substring(F.md5(F.concat_ws(":", "term", F.lit(k))), 1, 6), 16, 10).cast("int")
-    deal = lambda df, label, n, every: df.withColumn("k", F.explode(F.sequence(F.lit(0), F.lit(n - 1)))).where((digest("a") + F.col("k") * 7) % every == 0).select(F.concat(F.lit(label), F.col("k").cast("string")).alias("column_id"), "term")
+    deal = lambda df, label, n, every: df.withColumn("k", F.explode(F.sequence(F.lit(0), F.lit(n - 1)))).where((_digest("a") + F.col("k") * 7) % every == 0).select(F.concat(F.lit(label), F.col("k").cast("string")).alias("column_id"), "term")
     surnames = deal(pick(names), "ambig.surname/", 40, 25).unionByName(deal(pick(adjectives), "ambig.surname/", 40, 2))
     hubs = cells.sparkSession.createDataFrame([(f"HUB{i}",) for i in range(6)], "term string")
     spread = hubs.withColumn("k", F.explode(F.sequence(F.lit(0), F.lit(19)))).where("k % 2 = 0").select(F.concat(F.lit("ambig.hub/"), F.col("k").cast("string")).alias("column_id"), "term")

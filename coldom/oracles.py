@@ -144,9 +144,9 @@ def strong(strategy: str, share: int = 2500, sim_strong: int = 5000, sim_type: i
 DESCRIBED = "SELECT t.terms, t.n_terms, o.n_cols, s.sup_strong, s.sup_type FROM strong s JOIN owned o ON s.dom = o.dom JOIN (SELECT dom, string_agg(term, '|' ORDER BY term) AS terms, count(*) AS n_terms FROM domterms GROUP BY dom) t ON s.dom = t.dom"
 
 
-def scores(p: Plan, terms: str = "domterms", dom: str = "dom") -> Plan:
+def scores(p: Plan, terms: str = "domterms", dom: str = "dom", truth: str | None = None) -> Plan:
     """Stage ``sc``: gtd, dom, hits, n_domain, n_gtd, f1."""
-    p.add("gt", truth_sql())
+    p.add("gt", truth or truth_sql())
     p.add("ng", "SELECT gtd, count(*) AS n_gtd FROM gt GROUP BY gtd")
     p.add("nd", f"SELECT {dom} AS dom, count(*) AS n_domain FROM {terms} GROUP BY 1")
     p.add("met", f"SELECT g.gtd, t.{dom} AS dom, count(*) AS hits FROM gt g JOIN {terms} t ON g.term = t.term GROUP BY 1, 2")
@@ -156,9 +156,39 @@ def scores(p: Plan, terms: str = "domterms", dom: str = "dom") -> Plan:
 BEST = "SELECT g.gtd, g.n_gtd, coalesce(max(s.f1), 0.0) AS best_f FROM ng g LEFT JOIN sc s ON g.gtd = s.gtd GROUP BY 1, 2"
 
 
-def seeds_sql(fraction: float | None = None, n: int | None = None, trials: int = 3, names: str = "'nation', 'brand', 'source'") -> str:
-    wanted = str(n) if n is not None else f"greatest(1, floor(count(*) OVER (PARTITION BY gtd, trial) * {fraction} + 0.5))"
-    return f"SELECT gtd, trial::INTEGER AS trial, gtd || '/' || CAST(trial AS VARCHAR) AS seed_id, term FROM (SELECT *, row_number() OVER (PARTITION BY gtd, trial ORDER BY md5(term || ':' || CAST(trial AS VARCHAR)), term) AS rank, {wanted} AS wanted FROM gt CROSS JOIN range(1, {trials + 1}) r(trial) WHERE gtd IN ({names})) WHERE rank <= wanted"
+def seeds_sql(percents: tuple[int, ...] = (), sizes: tuple[int, ...] = (), trials: int = 3, source: str = "gt") -> str:
+    amounts = ", ".join([f"('{p}%', {p}, NULL::INTEGER)" for p in percents] + [f"('{k}', NULL::INTEGER, {k})" for k in sizes])
+    ranked = f"SELECT *, row_number() OVER (PARTITION BY gtd, trial ORDER BY md5(term || ':' || CAST(trial AS VARCHAR)), term) AS rank, count(*) OVER (PARTITION BY gtd, trial) AS n FROM {source} CROSS JOIN range(1, {trials + 1}) r(trial)"
+    return f"SELECT gtd, amount, trial::INTEGER AS trial, gtd || '/' || amount || '/' || CAST(trial AS VARCHAR) AS seed_id, term FROM ({ranked}) CROSS JOIN (VALUES {amounts}) a(amount, percent, k) WHERE rank <= coalesce(k, greatest(1, (n * percent + 50) // 100))"
+
+
+LARGE = "SELECT gtd, term FROM gt WHERE gtd IN (SELECT gtd FROM gt GROUP BY 1 HAVING count(*) > 20)"
+
+
+def goal_f(p: Plan, found: str, seeds: str = "sd", tag: str = "") -> Plan:
+    """Stage ``goal{tag}``: gtd, amount, mean_f of ``found(seed_id, term)`` against the whole domain, over all trials."""
+    p.add(f"who{tag}", f"SELECT DISTINCT seed_id, gtd, amount FROM {seeds}")
+    p.add(f"hit{tag}", f"SELECT w.seed_id, count(f.term) AS n, count(g.term) AS h FROM who{tag} w LEFT JOIN {found} f ON w.seed_id = f.seed_id LEFT JOIN gt g ON g.gtd = w.gtd AND g.term = f.term GROUP BY 1")
+    return p.add(f"goal{tag}", f"SELECT w.gtd, w.amount, round(avg(round(2.0 * h.h::DOUBLE / (h.n + n.n_gtd), 9)), 6) AS mean_f FROM who{tag} w JOIN hit{tag} h ON w.seed_id = h.seed_id JOIN (SELECT gtd, count(*) AS n_gtd FROM gt GROUP BY 1) n ON w.gtd = n.gtd GROUP BY 1, 2")
+
+
+def growth(p: Plan, seeds: str = "sd", rounds: int = 6) -> Plan:
+    """Stage ``grown(seed_id, term)``: the seed-growth baseline with its rounds unrolled; needs ``scored``, ``eqs``, ``eqt``."""
+    p.add("cp", "SELECT a AS x, b AS y, sim FROM scored UNION ALL SELECT b, a, sim FROM scored UNION ALL SELECT rep, rep, 1.0 FROM eqs")
+    p.add("set0", f"SELECT s.seed_id, e.rep AS y, count(*) AS n FROM {seeds} s JOIN eqt e ON s.term = e.term GROUP BY 1, 2")
+
+    def means(name: str) -> str:
+        return f"SELECT t.seed_id, t.y, t.s / z.size AS mean FROM (SELECT s.seed_id, c.y, sum(s.n * c.sim) AS s FROM {name} s JOIN cp c ON s.y = c.x GROUP BY 1, 2) t JOIN (SELECT seed_id, sum(n) AS size FROM {name} GROUP BY 1) z ON t.seed_id = z.seed_id"
+
+    p.add("mean0", means("set0"))
+    for r in range(1, rounds + 1):
+        p.add(f"mean{r}", means(f"set{r - 1}"))
+        p.add(f"grade{r}", f"SELECT g.*, e.n_terms FROM (SELECT coalesce(b.seed_id, o.seed_id) AS seed_id, coalesce(b.y, o.y) AS y, round(0.5::DOUBLE * coalesce(b.mean, 0) + 0.5::DOUBLE * coalesce(o.mean, 0), 9) AS g FROM mean0 b FULL JOIN mean{r} o ON b.seed_id = o.seed_id AND b.y = o.y) g JOIN eqs e ON g.y = e.rep")
+        p.add(f"acc{r}", f"SELECT seed_id, g, sum(c) OVER d AS n1, sum(g * c) OVER d AS s1, sum(c) OVER w AS n, sum(g * c) OVER w AS s FROM (SELECT seed_id, g, sum(n_terms)::DOUBLE AS c FROM grade{r} GROUP BY 1, 2) WINDOW d AS (PARTITION BY seed_id ORDER BY g DESC ROWS UNBOUNDED PRECEDING), w AS (PARTITION BY seed_id)")
+        p.add(f"var{r}", f"SELECT seed_id, g, coalesce(round(n1 * (n - n1) * pow(s1 / n1 - (s - s1) / nullif(n - n1, 0), 2), 6), -1) AS v FROM acc{r}")
+        p.add(f"cut{r}", f"SELECT seed_id, max(g) AS cut FROM (SELECT *, max(v) OVER (PARTITION BY seed_id) AS most FROM var{r}) WHERE v = most GROUP BY 1")
+        p.add(f"set{r}", f"SELECT seed_id, y, max(n) AS n FROM (SELECT g.seed_id, g.y, g.n_terms AS n FROM grade{r} g JOIN cut{r} c ON g.seed_id = c.seed_id AND g.g >= c.cut UNION ALL SELECT * FROM set0) GROUP BY 1, 2")
+    return p.add("grown", f"SELECT s.seed_id, t.term FROM set{rounds} s JOIN eqs e ON s.y = e.rep AND s.n = e.n_terms JOIN eqt t ON t.rep = e.rep UNION SELECT s.seed_id, s.term FROM {seeds} s JOIN eqt t ON s.term = t.term")
 
 
 def seeded(p: Plan, seeds: str, tag: str = "", by: str = "precision", inside: bool = True) -> Plan:
@@ -205,3 +235,88 @@ def sweep(levels: tuple[float, ...], plan: Plan | None = None) -> Plan:
         parts.append(f"SELECT {theta}::DOUBLE, l.height, l.lab, l.rep, e.n_terms FROM lab{k} l JOIN eqs e ON l.rep = e.rep WHERE l.changed")
     p.add("cand0", " UNION ALL ".join(parts))
     return p.add("cand", "SELECT c.theta, c.height, c.lab || '@' || CAST(c.theta AS VARCHAR) AS cid, c.rep, c.n_terms FROM cand0 c")
+
+
+def with_sizes(p: Plan) -> Plan:
+    """Stages of the candidates' sizes and of the column that each resembles most (``cbest``)."""
+    p.add("csize", "SELECT cid, sum(n_terms) AS w FROM cand GROUP BY 1")
+    p.add("cwidth", "SELECT column_id, sum(n_terms) AS v FROM eqc GROUP BY 1")
+    p.add("cmet", "SELECT c.cid, e.column_id, sum(c.n_terms) AS inter FROM cand c JOIN eqc e ON c.rep = e.rep GROUP BY 1, 2")
+    return p.add("cbest", "SELECT m.cid, max(m.inter::DOUBLE / (s.w + w.v - m.inter)) AS jaccard FROM cmet m JOIN csize s ON m.cid = s.cid JOIN cwidth w ON m.column_id = w.column_id GROUP BY 1")
+
+
+def with_sweep(p: Plan, levels: tuple[float, ...]) -> Plan:
+    """``p`` with the stages of the sweep baseline and the scores ``csc`` of its candidates; needs ``gt`` and ``ng``."""
+    have = dict(p.stages)
+    for name, sql in sweep(levels).stages:
+        if name not in have:
+            p.add(name, sql)
+    with_sizes(p).add("cterms", "SELECT c.cid, e.term FROM cand c JOIN eqt e ON c.rep = e.rep").add("cnd", "SELECT cid, count(*) AS n FROM cterms GROUP BY 1")
+    return p.add("csc", "SELECT g.gtd, t.cid, round(2.0 * count(*) / (min(d.n) + min(n.n_gtd)), 9) AS f1 FROM gt g JOIN cterms t ON g.term = t.term JOIN cnd d ON t.cid = d.cid JOIN ng n ON g.gtd = n.gtd GROUP BY 1, 2")
+
+
+RELEVANT = "SELECT gtd, term FROM ({truth}) WHERE gtd IN (SELECT t.gtd FROM ({truth}) t JOIN cells c ON t.term = c.term)"
+
+
+def methods(label: str, plan: Plan, levels: tuple[float, ...]) -> str:
+    """Best F and number of clusters of the engine, of all sweep candidates and of the tuned sweep, for the true domains that the corpus meets."""
+    p = with_sweep(scores(strong("column_local", plan=plan), truth=RELEVANT.format(truth=truth_sql())), levels)
+    p.add("grid", "SELECT t / 10.0::DOUBLE AS m, h::INTEGER AS h FROM range(1, 10) a(t), (VALUES (1), (3), (5), (7)) b(h)")
+    p.add("fit", "SELECT g.m, g.h, b.cid FROM grid g JOIN cbest b ON round(b.jaccard, 12) >= g.m JOIN (SELECT DISTINCT cid, height FROM cand) c ON c.cid = b.cid AND c.height <= g.h")
+    p.add("won", "SELECT m, h, sum(f) AS s FROM (SELECT f.m, f.h, s.gtd, max(s.f1) AS f FROM fit f JOIN csc s ON f.cid = s.cid GROUP BY 1, 2, 3) GROUP BY 1, 2")
+    p.add("pick", "SELECT g.m, g.h FROM grid g LEFT JOIN won w ON g.m = w.m AND g.h = w.h LEFT JOIN (SELECT m, h, count(*) AS n FROM fit GROUP BY 1, 2) z ON g.m = z.m AND g.h = z.h ORDER BY round(coalesce(w.s, 0) / (SELECT count(*) FROM ng), 9) DESC, coalesce(z.n, 0), g.m, g.h LIMIT 1")
+    p.add("chosen", "SELECT f.cid FROM fit f JOIN pick p ON f.m = p.m AND f.h = p.h")
+    some = "SELECT '{l}' AS corpus, '{m}' AS method, n.gtd, round(coalesce(max(s.f1), 0), 6) AS best_f, (SELECT count({d}) FROM {c}) AS n_clusters FROM ng n LEFT JOIN (SELECT * FROM csc {w}) s ON n.gtd = s.gtd GROUP BY n.gtd"
+    ours = f"SELECT '{label}' AS corpus, 'engine' AS method, gtd, round(best_f, 6) AS best_f, (SELECT count(*) FROM strong) AS n_clusters FROM ({BEST})"
+    return p.query(" UNION ALL ".join([ours, some.format(l=label, m="sweep", d="DISTINCT cid", c="cand", w=""), some.format(l=label, m="sweep_tuned", d="*", c="chosen", w="WHERE cid IN (SELECT cid FROM chosen)")]))
+
+
+def digest(salt: str, column: str = "term") -> str:
+    return f"('0x' || substr(md5({column} || ':{salt}'), 1, 6))::BIGINT"
+
+
+def misspelled_sql() -> str:
+    return f"SELECT * FROM ({cells_sql()}) UNION SELECT 'noise/misspelled', unnest([term, translate(term, 'AEIOU', 'EIOUA')]) FROM ({truth_sql()}) WHERE gtd = 'region'"
+
+
+def bridged_sql() -> str:
+    gt = f"(SELECT term, CASE WHEN {digest('side')} % 5 < 3 THEN 'a' ELSE 'b' END AS side FROM ({truth_sql()}) WHERE gtd = 'brand')"
+    rest = f"SELECT column_id, term FROM ({cells_sql()}) WHERE term NOT IN (SELECT term FROM {gt})"
+    spread = f"SELECT 'bridge.' || side || '/' || CAST(k AS VARCHAR), term FROM {gt} CROSS JOIN range(0, 10) r(k) WHERE ({digest('row')} + k) % 5 <> 0"
+    return f"{rest} UNION {spread} UNION SELECT 'bridge.a/0', min(term) FROM {gt} WHERE side = 'b' HAVING min(term) IS NOT NULL"
+
+
+def ambiguous_sql() -> str:
+    def deal(source: str, label: str, n: int, every: int) -> str:
+        return f"SELECT '{label}' || CAST(k AS VARCHAR), term FROM {source} CROSS JOIN range(0, {n}) r(k) WHERE ({digest('a')} + k * 7) % {every} = 0"
+
+    def pick(prefix: str) -> str:
+        return f"(SELECT DISTINCT term FROM base WHERE column_id LIKE '{prefix}%')"
+
+    hubs = "(SELECT 'HUB' || CAST(i AS VARCHAR) AS term FROM range(0, 6) h(i))"
+    spread = f"SELECT 'ambig.hub/' || CAST(k AS VARCHAR), term FROM {hubs} CROSS JOIN range(0, 20) r(k) WHERE k % 2 = 0"
+    parts = [deal(pick("cust.name/"), "ambig.surname/", 40, 25), deal(pick("part.adj/"), "ambig.surname/", 40, 2), spread, deal(pick("nation.by_region/"), "ambig.place/", 10, 3), deal(hubs, "ambig.place/", 10, 2)]
+    return f"WITH base AS MATERIALIZED ({cells_sql()}) SELECT * FROM base UNION " + " UNION ".join(parts)
+
+
+def heterogeneous_sql(names: tuple[str, ...], columns: int = 120, tenths: int = 4) -> str:
+    listed = ", ".join(f"('{n}', {i})" for i, n in enumerate(names))
+    d = len(names)
+    return f"SELECT DISTINCT 'het/' || CAST(k AS VARCHAR) AS column_id, term FROM ({truth_sql()}) JOIN (VALUES {listed}) v(name, i) ON gtd = name CROSS JOIN range(0, {columns}) r(k) WHERE (k % {d} = i OR (k % 2 = 1 AND (k // {d}) % {d} = i)) AND ({digest('het')} + k * 7919) % 10 < {tenths}"
+
+
+def variants_sql(percents: tuple[int, ...], trials: int) -> str:
+    """Cells of the star corpus once for each large domain, share and trial, thinned."""
+    grid = f"(SELECT p.percent, t.trial FROM (VALUES {', '.join(f'({p})' for p in percents)}) p(percent) CROSS JOIN range(1, {trials + 1}) t(trial))"
+    return f"""WITH base AS MATERIALIZED ({cells_sql()}), gt AS MATERIALIZED ({truth_sql()}), big AS MATERIALIZED ({LARGE}),
+hit AS MATERIALIZED (SELECT b.gtd, c.column_id, count(*) AS hits FROM base c JOIN big b ON c.term = b.term GROUP BY 1, 2),
+target AS MATERIALIZED (SELECT h.* FROM hit h JOIN (SELECT column_id, count(*) AS n_terms FROM base GROUP BY 1) s ON h.column_id = s.column_id JOIN (SELECT gtd, count(*) AS n_gtd FROM big GROUP BY 1) n ON h.gtd = n.gtd WHERE 2 * hits > n_gtd OR 2 * hits > n_terms),
+ranked AS MATERIALIZED (SELECT t.gtd, c.column_id, c.term, g.percent, g.trial, t.hits, row_number() OVER (PARTITION BY t.gtd, c.column_id, g.percent, g.trial ORDER BY md5(c.column_id || ':' || c.term || ':' || CAST(g.trial AS VARCHAR)), c.term) AS r FROM base c JOIN big b ON c.term = b.term JOIN target t ON t.gtd = b.gtd AND t.column_id = c.column_id CROSS JOIN {grid} g),
+gone AS MATERIALIZED (SELECT gtd, percent, trial, column_id, term FROM ranked WHERE r <= (hits * percent) // 100),
+names AS (SELECT DISTINCT b.gtd, g.percent, g.trial FROM big b CROSS JOIN {grid} g)
+SELECT n.gtd || '/' || n.percent || '/' || n.trial || '|' || c.column_id AS column_id, n.gtd || '/' || n.percent || '/' || n.trial || '|' || c.term AS term FROM base c CROSS JOIN names n WHERE NOT EXISTS (SELECT 1 FROM gone x WHERE x.gtd = n.gtd AND x.percent = n.percent AND x.trial = n.trial AND x.column_id = c.column_id AND x.term = c.term)"""
+
+
+def sampled_words_sql(percent: int) -> str:
+    """Cells of the word corpus whose class's representative lies in the sample."""
+    return f"WITH base AS MATERIALIZED ({words_sql()}), reps AS (SELECT term, min(term) OVER (PARTITION BY cols) AS rep FROM (SELECT term, list_sort(list(column_id)) AS cols FROM base GROUP BY term)) SELECT column_id, term FROM base WHERE term IN (SELECT term FROM reps WHERE ('0x' || substr(md5(rep), 1, 6))::BIGINT * 100 < {percent} * 16777216)"

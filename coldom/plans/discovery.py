@@ -26,6 +26,7 @@ class Params:
     similarity: str = "jaccard"
     min_sim: float = 0.5
     leading_noise: str = "keep_first"
+    on_exhausted: str = "expanded"
     classes: str = "fingerprint"
     components: str = "grouped"
 
@@ -100,12 +101,12 @@ class Discovery:
     @property
     def expanded(self) -> DataFrame:
         p = self.params
-        depends = ("classes", "similarity", "pruning", "min_sim", "leading_noise", "support", "decay", "rounds")
-        return self._stage("expanded", depends, lambda: expansion.expand(self.members, self.eqs, self.robust, p.support, p.decay, p.rounds))
+        depends = ("classes", "similarity", "pruning", "min_sim", "leading_noise", "support", "decay", "rounds", "on_exhausted")
+        return self._stage("expanded", depends, lambda: expansion.expand(self.members, self.eqs, self.robust, p.support, p.decay, p.rounds, p.on_exhausted))
 
     @property
     def local(self) -> DataFrame:
-        depends = ("classes", "similarity", "pruning", "min_sim", "leading_noise", "support", "decay", "rounds", "components")
+        depends = ("classes", "similarity", "pruning", "min_sim", "leading_noise", "support", "decay", "rounds", "on_exhausted", "components")
         return self._stage("local", depends, lambda: domains.local_domains(self.expanded, self.robust, self.params.components))
 
     def strong(self) -> tuple[DataFrame, DataFrame]:
@@ -118,7 +119,7 @@ class Discovery:
         kept = {"eqs", "eq_terms", "eq_columns", "column_owners", "members"}
         if new.similarity == self.params.similarity:
             kept |= {"scored", "signatures", "blocks"}
-        shape = ("similarity", "pruning", "min_sim", "leading_noise", "support", "decay", "rounds")
+        shape = ("similarity", "pruning", "min_sim", "leading_noise", "support", "decay", "rounds", "on_exhausted")
         if all(getattr(new, k) == getattr(self.params, k) for k in shape):
             kept |= {"expanded", "local"}
         if new.classes != self.params.classes:

@@ -19,7 +19,8 @@ QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
 
 SHORT = {"first": "first_block", "before": "before_noise", "local": "column_local"}
-SEED_DOMAINS = ["nation", "brand", "source"]
+SHARES, SIZES = tuple(range(10, 100, 10)), (5, 10, 15)
+MIXED = ("nation", "brand", "type", "source")
 
 
 def put(name: str, query: Query, oracle: str | None = None) -> None:
@@ -61,7 +62,37 @@ def stats_of(cells: DataFrame) -> DataFrame:
 
 put("corpus_stats", lambda s, d: stats_of(corpus.build(s, d)), O.classes().query("SELECT (SELECT count(DISTINCT column_id) FROM cells) AS n_columns, (SELECT count(DISTINCT term) FROM cells) AS n_terms, (SELECT count(*) FROM cells) AS n_cells, (SELECT count(*) FROM eqs) AS n_eqs"))
 put("words_stats", lambda s, d: stats_of(corpus.words(s, d)), O.classes(O.Plan(O.words_sql())).query("SELECT (SELECT count(DISTINCT column_id) FROM cells) AS n_columns, (SELECT count(DISTINCT term) FROM cells) AS n_terms, (SELECT count(*) FROM cells) AS n_cells, (SELECT count(*) FROM eqs) AS n_eqs"))
-put("web_stats", lambda s, d: stats_of(corpus.web(s, d)))
+_WEB = r"SELECT DISTINCT column_id, upper(replace(trim(term, ' '), 'ß', 'ss')) AS term FROM (SELECT 'web.nav/' || CAST(page_id AS VARCHAR) AS column_id, unnest(regexp_extract_all(html, '<li>\s*<a[^>]*>([^<]+)</a>', 1)) AS term FROM pages UNION ALL SELECT 'web.host/' || regexp_extract(host, '\.([a-z]+)$', 1), host FROM (SELECT regexp_extract(url, '^[A-Za-z][A-Za-z0-9+.-]*://([^/?#:]+)', 1) AS host FROM pages)) WHERE term IS NOT NULL AND term <> ''"
+put("web_stats", lambda s, d: stats_of(corpus.web(s, d)), O.classes(O.Plan(_WEB)).query("SELECT (SELECT count(DISTINCT column_id) FROM cells) AS n_columns, (SELECT count(DISTINCT term) FROM cells) AS n_terms, (SELECT count(*) FROM cells) AS n_cells, (SELECT count(*) FROM eqs) AS n_eqs"))
+
+
+def table_stats(spark: SparkSession, d: str) -> DataFrame:
+    """Tables, rows, columns and terms by slice: every table that the slice's columns come from is counted once."""
+    out = None
+    for name in (*corpus.SLICES, "star"):
+        specs = corpus.families(name)
+        used = sorted({t for s in specs for t in s.tables})
+        rows = None
+        for t in used:
+            n = corpus.table(spark, d, t).agg(F.count("*").alias("n"))
+            rows = n if rows is None else rows.unionByName(n)
+        once = durable(corpus.build(spark, d, specs))
+        part = metrics.corpus_stats(once, classes(once).eqs).crossJoin(rows.agg(F.count("*").alias("n_tables"), F.sum("n").alias("n_rows"))).select(F.lit(name).alias("slice"), "*")
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def _table_stats_sql() -> str:
+    parts = []
+    for name in (*corpus.SLICES, "star"):
+        used = sorted({t for s in corpus.families(name) for t in s.tables})
+        rows = " + ".join(f"(SELECT count(*) FROM {t})" for t in used)
+        inner = O.classes(O.Plan(O.cells_sql(corpus.families(name)))).query(f"SELECT '{name}' AS slice, (SELECT count(DISTINCT column_id) FROM cells) AS n_columns, (SELECT count(DISTINCT term) FROM cells) AS n_terms, (SELECT count(*) FROM cells) AS n_cells, (SELECT count(*) FROM eqs) AS n_eqs, {len(used)}::BIGINT AS n_tables, {rows} AS n_rows")
+        parts.append(f"SELECT * FROM ({inner})")
+    return " UNION ALL ".join(parts)
+
+
+put("table_stats", table_stats, _table_stats_sql())
 put("dialog_stats", lambda s, d: stats_of(corpus.dialog(s, d)), O.classes(O.Plan(f"SELECT DISTINCT 'dialog/' || role || '/' || CAST(turn AS VARCHAR) AS column_id, term FROM (SELECT role, turn, unnest(regexp_split_to_array(lower(text), '{corpus.WORD_BREAK}')) AS term FROM conversations) WHERE term <> ''")).query("SELECT (SELECT count(DISTINCT column_id) FROM cells) AS n_columns, (SELECT count(DISTINCT term) FROM cells) AS n_terms, (SELECT count(*) FROM cells) AS n_cells, (SELECT count(*) FROM eqs) AS n_eqs"))
 
 
@@ -91,7 +122,7 @@ put("cooccurrence_pairs", cooccurrence_pairs, O.scored().query("SELECT a, b, int
 
 
 def heavy_columns(spark: SparkSession, d: str) -> DataFrame:
-    """The same counts with columns cut into buckets of four classes."""
+    """The same counts with columns cut into buckets of four classes: the way for columns of very many classes."""
     run = star(spark, d)
     return pair_names(run, similarity.cooccurrence(run.members, heavy=4), "inter")
 
@@ -100,15 +131,24 @@ put("cooccurrence_bucketed", heavy_columns, O.scored().query("SELECT a, b, inter
 
 
 def similarity_variants(spark: SparkSession, d: str) -> DataFrame:
+    """All similarities of all pairs; containment in both directions, and the harmonic mean of the two as a user's own."""
     run = star(spark, d)
+    pairs = run.scored.select("a", "b", "inter")
+    n = run.eq_columns.select("column_id").distinct().count()
+    own = lambda i, na, nb, _: 2 / (na / i + nb / i)
     out = None
-    for kind in ("jaccard", "dice", "overlap", "cosine"):
-        part = pair_names(run, similarity.score(run.scored.select("a", "b", "inter"), run.eqs, kind), F.lit(kind).alias("kind"), F.round("sim", 6).alias("sim"))
+    for kind in ("jaccard", "dice", "overlap", "cosine", "npmi", "own"):
+        scored = similarity.score(pairs, run.eqs, own if kind == "own" else kind, n)
+        part = pair_names(run, scored, F.lit(kind).alias("kind"), F.round("sim", 6).alias("sim"))
         out = part if out is None else out.unionByName(part)
+    held = reps(run, similarity.score(pairs, run.eqs, "containment"), a="ra", b="rb")
+    for a, b, sim in (("ra", "rb", "sim"), ("rb", "ra", "sim_back")):
+        out = out.unionByName(held.select(F.col(a).alias("a"), F.col(b).alias("b"), F.lit("containment").alias("kind"), F.round(sim, 6).alias("sim")))
     return out
 
 
-put("similarity_variants", similarity_variants, O.scored().query("SELECT a, b, kind, round(sim, 6) AS sim FROM (SELECT a, b, 'jaccard' AS kind, inter::DOUBLE / uni AS sim FROM scored UNION ALL SELECT a, b, 'dice', 2.0 * inter / (na + nb) FROM scored UNION ALL SELECT a, b, 'overlap', inter::DOUBLE / least(na, nb) FROM scored UNION ALL SELECT a, b, 'cosine', inter / sqrt(na * nb) FROM scored)"))
+_NC = "(SELECT count(DISTINCT column_id) FROM cells)"
+put("similarity_variants", similarity_variants, O.scored().query(f"SELECT a, b, kind, round(sim, 6) AS sim FROM (SELECT a, b, 'jaccard' AS kind, inter::DOUBLE / uni AS sim FROM scored UNION ALL SELECT a, b, 'dice', 2.0 * inter / (na + nb) FROM scored UNION ALL SELECT a, b, 'own', 2.0 * inter / (na + nb) FROM scored UNION ALL SELECT a, b, 'overlap', inter::DOUBLE / least(na, nb) FROM scored UNION ALL SELECT a, b, 'cosine', inter / sqrt(na * nb) FROM scored UNION ALL SELECT a, b, 'containment', inter::DOUBLE / na FROM scored UNION ALL SELECT b, a, 'containment', inter::DOUBLE / nb FROM scored UNION ALL SELECT a, b, 'npmi', CASE WHEN inter = {_NC} THEN 1 ELSE (ln(inter::DOUBLE * {_NC} / (na * nb)) / -ln(inter::DOUBLE / {_NC}) + 1) / 2 END FROM scored)"))
 put("pair_cost_estimate", lambda s, d: similarity.estimate(classes(corpus.build(s, d)).eq_columns), O.classes().query("SELECT count(*) AS n_columns, sum(k)::BIGINT AS n_cells, sum(k * (k - 1) // 2)::BIGINT AS n_pairs, max(k) AS largest FROM (SELECT column_id, count(*) AS k FROM eqc GROUP BY 1)"))
 
 
@@ -243,7 +283,7 @@ def best_query(**params) -> Query:
 put("best_cluster", best_query(), O.scores(O.strong("column_local")).query(O.BEST))
 
 
-def ablation(settings: dict[str, dict], *, with_counts: bool = True) -> Query:
+def ablation(settings: dict[str, dict]) -> Query:
     """Best F of every true domain, and the number of clusters, for several settings on shared stages."""
 
     def f(spark: SparkSession, d: str) -> DataFrame:
@@ -251,7 +291,7 @@ def ablation(settings: dict[str, dict], *, with_counts: bool = True) -> Query:
         run.blocks  # noqa: B018  shared by all settings
         for label, params in settings.items():
             terms = run.with_params(**params).domain_terms()
-            part = metrics.best_cluster(terms, truth).select(F.lit(label).alias("setting"), "gtd", F.round("best_f", 6).alias("best_f"))
+            part = metrics.best_cluster(terms, truth).crossJoin(metrics.n_clusters(terms)).select(F.lit(label).alias("setting"), "gtd", F.round("best_f", 6).alias("best_f"), "n_clusters")
             out = part if out is None else out.unionByName(part)
         return out
 
@@ -264,7 +304,7 @@ def ablation_oracle(settings: dict[str, dict]) -> str:
     for label, p in settings.items():
         options = dict(p)
         share, dsim, est = options.pop("share", 2500), options.pop("sim_strong", 5000), options.pop("sim_type", 1000)
-        sql = O.scores(O.strong(options.pop("strategy", "column_local"), share, dsim, est, **options)).query(f"SELECT '{label}' AS setting, gtd, round(best_f, 6) AS best_f FROM ({O.BEST})")
+        sql = O.scores(O.strong(options.pop("strategy", "column_local"), share, dsim, est, **options)).query(f"SELECT '{label}' AS setting, gtd, round(best_f, 6) AS best_f, (SELECT count(*) FROM strong) AS n_clusters FROM ({O.BEST})")
         parts.append(f"SELECT * FROM ({sql})")
     return " UNION ALL ".join(parts)
 
@@ -316,7 +356,6 @@ def sweep_candidates(spark: SparkSession, d: str) -> DataFrame:
 
 
 _CAND = "SELECT theta, height, string_agg(rep, '|' ORDER BY rep) AS dom, sum(n_terms)::BIGINT AS n_terms FROM cand{} GROUP BY theta, height, cid"
-_SIZES = ("csize", "SELECT cid, sum(n_terms) AS w FROM cand GROUP BY 1"), ("cwidth", "SELECT column_id, sum(n_terms) AS v FROM eqc GROUP BY 1"), ("cmet", "SELECT c.cid, e.column_id, sum(c.n_terms) AS inter FROM cand c JOIN eqc e ON c.rep = e.rep GROUP BY 1, 2"), ("cbest", "SELECT m.cid, max(m.inter::DOUBLE / (s.w + w.v - m.inter)) AS jaccard FROM cmet m JOIN csize s ON m.cid = s.cid JOIN cwidth w ON m.column_id = w.column_id GROUP BY 1")
 put("sweep_candidates", sweep_candidates, O.sweep(baselines.LEVELS).query(_CAND.format("")))
 
 
@@ -326,13 +365,7 @@ def sweep_selected(spark: SparkSession, d: str) -> DataFrame:
     return reps(run, kept, eq_id="rep").groupBy("cand_id", "theta", "height").agg(F.concat_ws("|", F.sort_array(F.collect_list("rep"))).alias("dom"), F.sum("n_terms").alias("n_terms")).select("theta", "height", "dom", "n_terms")
 
 
-def _with_sizes(p: O.Plan) -> O.Plan:
-    for name, sql in _SIZES:
-        p.add(name, sql)
-    return p
-
-
-put("sweep_selected", sweep_selected, _with_sizes(O.sweep(baselines.LEVELS)).query(_CAND.format(" WHERE height <= 5 AND cid IN (SELECT cid FROM cbest WHERE round(jaccard, 12) >= 0.7)")))
+put("sweep_selected", sweep_selected, O.with_sizes(O.sweep(baselines.LEVELS)).query(_CAND.format(" WHERE height <= 5 AND cid IN (SELECT cid FROM cbest WHERE round(jaccard, 12) >= 0.7)")))
 
 
 def sweep_tuned(spark: SparkSession, d: str) -> DataFrame:
@@ -340,7 +373,7 @@ def sweep_tuned(spark: SparkSession, d: str) -> DataFrame:
     return baselines.sweep_tune(cand, run.eq_columns, run.eq_terms, corpus.truth(spark, d)).select("min_jaccard", "max_height", F.round("mean_f", 6).alias("mean_f"), "n_clusters")
 
 
-_TUNE = _with_sizes(O.sweep(baselines.LEVELS)).add("cterms", "SELECT c.cid, e.term FROM cand c JOIN eqt e ON c.rep = e.rep")
+_TUNE = O.with_sizes(O.sweep(baselines.LEVELS)).add("cterms", "SELECT c.cid, e.term FROM cand c JOIN eqt e ON c.rep = e.rep")
 put("sweep_tuned", sweep_tuned, O.scores(_TUNE, "cterms", "cid").query("SELECT g.t / 10.0::DOUBLE AS min_jaccard, g.h::INTEGER AS max_height, round(coalesce((SELECT sum(f) FROM (SELECT max(s.f1) AS f FROM sc s JOIN cbest b ON s.dom = b.cid JOIN (SELECT DISTINCT cid, height FROM cand) c ON c.cid = b.cid WHERE round(b.jaccard, 12) >= g.t / 10.0::DOUBLE AND c.height <= g.h GROUP BY s.gtd)), 0) / (SELECT count(*) FROM ng), 6) AS mean_f, (SELECT count(*) FROM cbest b JOIN (SELECT DISTINCT cid, height FROM cand) c ON c.cid = b.cid WHERE round(b.jaccard, 12) >= g.t / 10.0::DOUBLE AND c.height <= g.h) AS n_clusters FROM (SELECT t, h FROM range(1, 10) a(t), (VALUES (1), (3), (5), (7)) b(h)) g"))
 
 
@@ -358,96 +391,164 @@ def compare_methods(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
-_CMP = O.scores(O.strong("column_local")).add("ours", O.BEST)
-for _n, _q in O.sweep(baselines.LEVELS).stages:
-    if _n not in dict(_CMP.stages):
-        _CMP.add(_n, _q)
-for _n, _q in _SIZES:
-    _CMP.add(_n, _q)
-_CMP.add("cterms", "SELECT c.cid, e.term FROM cand c JOIN eqt e ON c.rep = e.rep").add("cnd", "SELECT cid, count(*) AS n FROM cterms GROUP BY 1").add("csc", "SELECT g.gtd, t.cid, round(2.0 * count(*) / (min(d.n) + min(n.n_gtd)), 9) AS f1 FROM gt g JOIN cterms t ON g.term = t.term JOIN cnd d ON t.cid = d.cid JOIN ng n ON g.gtd = n.gtd GROUP BY 1, 2")
+_CMP = O.with_sweep(O.scores(O.strong("column_local")).add("ours", O.BEST), baselines.LEVELS)
 _CMP.add("theirs", "SELECT th.m AS min_jaccard, g.gtd, coalesce(max(s.f1) FILTER (WHERE th.m = 0 OR round(b.jaccard, 12) >= th.m), 0) AS f FROM (VALUES (0.0::DOUBLE), (0.7::DOUBLE)) th(m) CROSS JOIN ng g LEFT JOIN csc s ON g.gtd = s.gtd LEFT JOIN cbest b ON s.cid = b.cid GROUP BY 1, 2")
 put("compare_with_sweep", compare_methods, _CMP.query("SELECT t.min_jaccard, count(*) FILTER (WHERE o.best_f > t.f) AS wins, count(*) FILTER (WHERE o.best_f = t.f) AS ties, count(*) FILTER (WHERE o.best_f < t.f) AS losses FROM theirs t JOIN ours o ON t.gtd = o.gtd GROUP BY 1"))
-put("overlap_union_pairs", lambda s, d: baselines.overlapping_columns(corpus.build(s, d, corpus.families("reference")), 0.5), O.Plan(O.cells_sql(corpus.families("reference"))).add("nn", "SELECT column_id, count(*) AS n FROM cells GROUP BY 1").add("mm", "SELECT x.column_id AS a, y.column_id AS b, count(*) AS inter FROM cells x JOIN cells y ON x.term = y.term AND x.column_id < y.column_id GROUP BY 1, 2").query("SELECT a, b, inter, x.n + y.n - inter AS uni FROM mm JOIN nn x ON a = x.column_id JOIN nn y ON b = y.column_id WHERE 2 * inter >= x.n + y.n - inter"))
-put("name_groups", lambda s, d: baselines.by_name(corpus.columns_meta(corpus.build(s, d))), O.Plan().query("SELECT lower(split_part(column_id, '/', 1)) AS attribute, count(DISTINCT column_id) AS n_columns FROM cells GROUP BY 1"))
 
 
-def term_pairs(run: Discovery) -> DataFrame:
-    """``term, other, sim`` from class pairs; terms of one class have similarity 1."""
-    both = run.scored.select(F.col("a").alias("x"), F.col("b").alias("y"), "sim").unionByName(run.scored.select(F.col("b").alias("x"), F.col("a").alias("y"), "sim"))
-    both = both.unionByName(run.eqs.select(F.col("eq_id").alias("x"), F.col("eq_id").alias("y"), F.lit(1.0).alias("sim")))
-    left = run.eq_terms.select(F.col("eq_id").alias("x"), "term")
-    return both.join(left, "x").join(run.eq_terms.select(F.col("eq_id").alias("y"), F.col("term").alias("other")), "y").select("term", "other", "sim")
+def method_rows(run: Discovery, label: str, truth: DataFrame) -> DataFrame:
+    """``corpus, method, gtd, best_f, n_clusters``: the engine, all sweep candidates, and the sweep at its best threshold and height, over the true domains that the corpus meets."""
+    met = durable(truth.join(truth.join(run.cells, "term", "left_semi").select("gtd").distinct(), "gtd", "left_semi"))
+    cand = durable(baselines.sweep_candidates(run.scored, run.eqs))
+    best = baselines.sweep_tune(cand, run.eq_columns, run.eq_terms, met).first()
+    opened = lambda kept: kept.join(run.eq_terms, "eq_id").select(F.col("cand_id").alias("domain_id"), "term")
+    found = {"engine": run.domain_terms(), "sweep": opened(cand), "sweep_tuned": opened(baselines.sweep_select(cand, run.eq_columns, best["min_jaccard"], best["max_height"]))}
+    out = None
+    for method, terms in found.items():
+        part = metrics.best_cluster(terms, met).crossJoin(metrics.n_clusters(terms)).select(F.lit(label).alias("corpus"), F.lit(method).alias("method"), "gtd", F.round("best_f", 6).alias("best_f"), "n_clusters")
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
-def seed_growth(spark: SparkSession, d: str) -> DataFrame:
-    seeds = workloads.sample_seeds(corpus.truth(spark, d).where(F.col("gtd").isin(SEED_DOMAINS)), n=5, trials=2)
-    return baselines.seed_growth(term_pairs(star(spark, d)), seeds)
+def methods_per_slice(spark: SparkSession, d: str) -> DataFrame:
+    """The three methods on every slice of the star corpus and on all of it."""
+    out, truth = None, corpus.truth(spark, d)
+    for name in (*corpus.SLICES, "star"):
+        part = method_rows(discover(corpus.build(spark, d, corpus.families(name))), name, truth)
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+def methods_on_hard_columns(spark: SparkSession, d: str) -> DataFrame:
+    """The three methods where columns are incomplete and mixed (``heterogeneous``), and where names are ambiguous and hubs join domains (``ambiguous``)."""
+    truth = durable(corpus.truth(spark, d))
+    mixed = method_rows(discover(workloads.heterogeneous(truth, MIXED)), "heterogeneous", truth)
+    return mixed.unionByName(method_rows(discover(workloads.ambiguous(corpus.build(spark, d))), "ambiguous", truth))
+
+
+def _joined(parts: list[str]) -> str:
+    return " UNION ALL ".join(f"SELECT * FROM ({p})" for p in parts)
+
 
+put("methods_per_slice", methods_per_slice, _joined([O.methods(n, O.Plan(O.cells_sql(corpus.families(n))), baselines.LEVELS) for n in (*corpus.SLICES, "star")]))
+put("methods_on_hard_columns", methods_on_hard_columns, _joined([O.methods("heterogeneous", O.Plan(O.heterogeneous_sql(MIXED)), baselines.LEVELS), O.methods("ambiguous", O.Plan(O.ambiguous_sql()), baselines.LEVELS)]))
+put("overlap_union_pairs", lambda s, d: baselines.overlapping_columns(classes(corpus.build(s, d)).eq_columns, 0.5), O.Plan().add("nn", "SELECT column_id, count(*) AS n FROM cells GROUP BY 1").add("mm", "SELECT x.column_id AS a, y.column_id AS b, count(*) AS inter FROM cells x JOIN cells y ON x.term = y.term AND x.column_id < y.column_id GROUP BY 1, 2").query("SELECT a, b, inter, x.n + y.n - inter AS uni FROM mm JOIN nn x ON a = x.column_id JOIN nn y ON b = y.column_id WHERE 2 * inter >= x.n + y.n - inter"))
+put("name_groups", lambda s, d: baselines.by_name(corpus.columns_meta(corpus.build(s, d))), O.Plan().query("SELECT lower(split_part(column_id, '/', 1)) AS attribute, count(DISTINCT column_id) AS n_columns FROM cells GROUP BY 1"))
 
-put("seed_growth", seed_growth)
 
 # --- seeds ---------------------------------------------------------------------------------------
 
 
-def seed_sets(spark: SparkSession, d: str, **size) -> DataFrame:
-    return workloads.sample_seeds(corpus.truth(spark, d).where(F.col("gtd").isin(SEED_DOMAINS)), trials=3, **size)
+def large_domains(spark: SparkSession, d: str) -> DataFrame:
+    """True domains of over 20 terms."""
+    truth = corpus.truth(spark, d)
+    return truth.join(truth.groupBy("gtd").agg(F.count("*").alias("n")).where("n > 20").select("gtd"), "gtd")
+
+
+def seed_sets(spark: SparkSession, d: str, percents=(), sizes=(), trials: int = 10) -> DataFrame:
+    return workloads.sample_seeds(large_domains(spark, d), percents, sizes, trials)
 
 
-def local_sets(spark: SparkSession, d: str) -> DataFrame:
-    return keyed_by_terms(star(spark, d).local_terms())
+def local_sets(run: Discovery) -> DataFrame:
+    return durable(keyed_by_terms(run.local_terms()))
 
 
 def seeded_enhance(spark: SparkSession, d: str) -> DataFrame:
-    return seeded.enhance(local_sets(spark, d), seed_sets(spark, d, fraction=0.2))
+    return seeded.enhance(local_sets(star(spark, d)), seed_sets(spark, d, (20,)))
 
 
-def _seed_plan(fraction: float | None = None, n: int | None = None) -> O.Plan:
-    p = O.local_terms()
-    p.add("sd", O.seeds_sql(fraction, n))
-    return p
+def _seed_plan(percents=(), sizes=(), trials: int = 10) -> O.Plan:
+    return O.local_terms().add("big", O.LARGE).add("sd", O.seeds_sql(percents, sizes, trials, "big"))
 
 
-_P = O.curve(O.seeded(_seed_plan(0.2), "sd"), "sd")
+_P = O.curve(O.seeded(_seed_plan((20,)), "sd"), "sd")
 put("seeded_enhance", seeded_enhance, _P.query(O.enhanced(_P)))
-put("sampled_seeds", lambda s, d: seed_sets(s, d, fraction=0.3), O.Plan("SELECT 1").add("gt", O.truth_sql()).query(O.seeds_sql(0.3)))
-put("seed_bootstrap", lambda s, d: seeded.bootstrap(local_sets(s, d), seed_sets(s, d, n=5)))
+put("sampled_seeds", lambda s, d: seed_sets(s, d, (30,), SIZES), O.Plan("SELECT 1").add("gt", O.truth_sql()).add("big", O.LARGE).query(O.seeds_sql((30,), SIZES, 10, "big")))
+put("seed_bootstrap", lambda s, d: seeded.bootstrap(local_sets(star(s, d)), seed_sets(s, d, sizes=(5,))))
 
 
-def _bootstrap_stages() -> O.Plan:
-    p = O.seeded(_seed_plan(n=5), "sd", "b", "f1", inside=False)
+def _bootstrap_stages(sizes=(5,)) -> O.Plan:
+    p = O.seeded(_seed_plan(sizes=sizes), "sd", "b", "f1", inside=False)
     p.add("cover", "SELECT s.seed_id, s.term, min(r.rank) AS rank FROM sd s JOIN ld l ON s.term = l.term JOIN rkb r ON r.seed_id = s.seed_id AND r.dom = l.dom GROUP BY 1, 2")
     return p.add("boot", "SELECT DISTINCT r.seed_id, l.term FROM rkb r JOIN ld l ON r.dom = l.dom WHERE r.rank = 1 OR (r.seed_id, r.rank) IN (SELECT seed_id, rank FROM cover)")
 
 
 ORACLES["seed_bootstrap"] = _bootstrap_stages().query("SELECT seed_id, term FROM boot")
-put("enhance_small_seeds", lambda s, d: seeded.enhance_small(local_sets(s, d), seed_sets(s, d, n=5)))
-_B = O.curve(O.seeded(_bootstrap_stages(), "boot", "2"), "boot", "2")
+put("enhance_small_seeds", lambda s, d: seeded.enhance_small(local_sets(star(s, d)), seed_sets(s, d, sizes=SIZES)))
+_B = O.curve(O.seeded(_bootstrap_stages(SIZES), "boot", "2"), "boot", "2")
 ORACLES["enhance_small_seeds"] = _B.query(O.enhanced(_B, "2"))
 
 
 def oracle_curve(spark: SparkSession, d: str) -> DataFrame:
-    truth = corpus.truth(spark, d).where(F.col("gtd").isin(SEED_DOMAINS)).select(F.col("gtd").alias("seed_id"), "term")
-    return seeded.curve(local_sets(spark, d), truth)
+    truth = corpus.truth(spark, d).select(F.col("gtd").alias("seed_id"), "term")
+    return seeded.curve(local_sets(star(spark, d)), truth)
 
 
-_C = O.curve(O.seeded(O.local_terms().add("sd", "SELECT gtd AS seed_id, term FROM gt WHERE gtd IN ('nation', 'brand', 'source')"), "sd"), "sd")
+_C = O.curve(O.seeded(O.local_terms().add("sd", "SELECT gtd AS seed_id, term FROM gt"), "sd"), "sd")
 put("oracle_curve", oracle_curve, _C.query("SELECT seed_id, rank, size, hits, n_seed, precision, recall, f1 FROM cu"))
+GROWTH_ROUNDS = 6
 
 
-def seed_share_curve(spark: SparkSession, d: str) -> DataFrame:
-    """Mean F against the whole domain for seeds of 10 to 90 hundredths."""
-    sets, truth, out = local_sets(spark, d), corpus.truth(spark, d), None
-    for share in (0.1, 0.3, 0.5, 0.9):
-        seeds = seed_sets(spark, d, fraction=share)
-        found = seeded.enhance(sets, seeds).join(seeds.select("seed_id", "gtd", "trial").distinct(), "seed_id")
-        goal = truth.groupBy("gtd").agg(F.count("*").alias("n_gtd"))
-        hit = found.join(truth.select("gtd", "term", F.lit(1).alias("hit")), ["gtd", "term"], "left").groupBy("gtd", "trial").agg(F.count("*").alias("n"), F.count("hit").alias("h"))
-        f = hit.join(goal, "gtd").groupBy("gtd").agg(F.round(F.avg(2 * F.col("h") / (F.col("n") + F.col("n_gtd"))), 6).alias("mean_f")).select(F.lit(share).alias("share"), "gtd", "mean_f")
-        out = f if out is None else out.unionByName(f)
-    return out
+def seed_growth(spark: SparkSession, d: str) -> DataFrame:
+    run = star(spark, d)
+    return baselines.seed_growth(run.scored, run.eqs, run.eq_terms, seed_sets(spark, d, sizes=SIZES), max_iter=GROWTH_ROUNDS)
+
 
+def _grown(p: O.Plan) -> O.Plan:
+    return O.growth(p, "sd", GROWTH_ROUNDS)
 
-put("seed_share_curve", seed_share_curve)
+
+put("seed_growth", seed_growth, _grown(O.scored().add("gt", O.truth_sql()).add("big", O.LARGE).add("sd", O.seeds_sql((), SIZES, 10, "big"))).query("SELECT seed_id, term FROM grown"))
+
+
+def seed_curve(spark: SparkSession, d: str, percents, sizes, trials: int, grown_trials: int, enhance) -> DataFrame:
+    """``method, gtd, amount, mean_f``: seeded union, seed growth (over its trials) and the best single cluster against the whole domain."""
+    run, truth = star(spark, d), durable(corpus.truth(spark, d))
+    sets, seeds = local_sets(run), durable(seed_sets(spark, d, percents, sizes, trials))
+    some = seeds.where(F.col("trial") <= grown_trials)
+    grown = baselines.seed_growth(run.scored, run.eqs, run.eq_terms, some, max_iter=GROWTH_ROUNDS)
+    out = None
+    for method, found, of in (("engine", enhance(sets, seeds), seeds), ("seed_growth", grown, some)):
+        part = metrics.mean_goal_f(found, of, truth).select(F.lit(method).alias("method"), "gtd", "amount", "mean_f")
+        out = part if out is None else out.unionByName(part)
+    best = metrics.best_cluster(run.domain_terms(), truth).join(seeds.select("gtd", "amount").distinct(), "gtd")
+    return out.unionByName(best.select(F.lit("best_cluster").alias("method"), "gtd", "amount", F.round("best_f", 6).alias("mean_f")))
+
+
+def _seed_curve_sql(plan: O.Plan, found: str, grown_trials: int) -> str:
+    p = O.goal_f(plan, found)
+    p.add("sdg", f"SELECT * FROM sd WHERE trial <= {grown_trials}")
+    O.goal_f(O.growth(p, "sdg", GROWTH_ROUNDS), "grown", "sdg", "2")
+    O.supports(p).add("strong", "SELECT dom FROM sup WHERE sup_type > 0 AND 10000 * sup_strong > 2500 * sup_type")
+    p.add("domterms", "SELECT p.dom, e.term FROM parts p JOIN eqt e ON p.rep = e.rep WHERE p.dom IN (SELECT dom FROM strong)")
+    p.add("bc", "SELECT g.gtd, max(round(2.0 * m.hits / (d.n + g.n), 9)) AS f FROM (SELECT gtd, count(*) AS n FROM gt GROUP BY 1) g LEFT JOIN (SELECT g.gtd, t.dom, count(*) AS hits FROM gt g JOIN domterms t ON g.term = t.term GROUP BY 1, 2) m ON g.gtd = m.gtd LEFT JOIN (SELECT dom, count(*) AS n FROM domterms GROUP BY 1) d ON m.dom = d.dom GROUP BY 1")
+    return p.query("SELECT 'engine' AS method, gtd, amount, mean_f FROM goal UNION ALL SELECT 'seed_growth', gtd, amount, mean_f FROM goal2 UNION ALL SELECT 'best_cluster', s.gtd, s.amount, round(coalesce(b.f, 0), 6) FROM (SELECT DISTINCT gtd, amount FROM sd) s JOIN bc b ON s.gtd = b.gtd")
+
+
+SHARE_TRIALS, GROWN_TRIALS = 100, 10
+put("seed_share_curve", lambda s, d: seed_curve(s, d, SHARES, (), SHARE_TRIALS, GROWN_TRIALS, seeded.enhance))
+_S = O.curve(O.seeded(_seed_plan(SHARES, (), SHARE_TRIALS), "sd"), "sd")
+ORACLES["seed_share_curve"] = _seed_curve_sql(_S.add("enh", O.enhanced(_S)), "enh", GROWN_TRIALS)
+put("seed_size_curve", lambda s, d: seed_curve(s, d, (), SIZES, 10, 10, seeded.enhance_small))
+_Z = O.curve(O.seeded(_bootstrap_stages(SIZES), "boot", "2"), "boot", "2")
+ORACLES["seed_size_curve"] = _seed_curve_sql(_Z.add("enh", O.enhanced(_Z, "2")), "enh", 10)
+
+
+def foreign_seeds(spark: SparkSession, d: str) -> DataFrame:
+    """Seeds from elsewhere: the strong domains of one slice, and a list of the user's own, enhanced over all columns."""
+    inside = keyed_by_terms(discover(corpus.build(spark, d, corpus.families("trade"))).domain_terms()).select(F.concat(F.lit("trade:"), "domain_id").alias("seed_id"), "term")
+    own = spark.createDataFrame([("own", "AFRICA"), ("own", "ASIA"), ("own", "NOT A TERM")], "seed_id string, term string")
+    return seeded.enhance(local_sets(star(spark, d)), inside.unionByName(own))
+
+
+def _foreign_sql() -> str:
+    trade = O.strong("column_local", plan=O.Plan(O.cells_sql(corpus.families("trade")))).query("SELECT 'trade:' || t.terms AS seed_id, d.term FROM domterms d JOIN (SELECT dom, string_agg(term, '|' ORDER BY term) AS terms FROM domterms GROUP BY dom) t ON d.dom = t.dom")
+    p = O.local_terms().add("sd", f"SELECT * FROM ({trade}) UNION ALL SELECT 'own', unnest(['AFRICA', 'ASIA', 'NOT A TERM'])")
+    O.curve(O.seeded(p, "sd"), "sd")
+    return p.query(O.enhanced(p))
+
+
+put("foreign_seeds", foreign_seeds, _foreign_sql())
 
 # --- further workloads ---------------------------------------------------------------------------
 
@@ -459,14 +560,25 @@ def nation(spark: SparkSession, d: str) -> DataFrame:
 put("sparsified_columns", lambda s, d: workloads.sparsify(corpus.build(s, d), nation(s, d), 0.3, 1), O.Plan().add("gt", O.truth_sql()).add("tg", "SELECT c.column_id, count(g.term) AS hits FROM cells c LEFT JOIN (SELECT term FROM gt WHERE gtd = 'nation') g ON c.term = g.term GROUP BY 1 HAVING 2 * count(g.term) > (SELECT count(*) FROM gt WHERE gtd = 'nation') OR 2 * count(g.term) > count(*)").add("rk", "SELECT c.column_id, c.term, t.hits, row_number() OVER (PARTITION BY c.column_id ORDER BY md5(c.column_id || ':' || c.term || ':1'), c.term) AS r FROM cells c JOIN gt g ON c.term = g.term AND g.gtd = 'nation' JOIN tg t ON c.column_id = t.column_id").query("SELECT column_id, term FROM cells WHERE (column_id, term) NOT IN (SELECT column_id, term FROM rk WHERE r <= floor(round(hits * 0.3, 6)))"))
 
 
+SPARSE, SPARSE_TRIALS = (0, 20, 30, 40), 5
+
+
 def sparsity_curve(spark: SparkSession, d: str) -> DataFrame:
-    """Best F of the nations when their columns lose a share x of them, without, with one and with all expansion rounds."""
-    truth, cells, out = nation(spark, d), corpus.build(spark, d), None
-    for x in (0.0, 0.2, 0.4):
-        run = discover(workloads.sparsify(cells, truth, x, 1))
-        for label, rounds in (("none", 0), ("single", 1), ("iterative", None)):
-            part = metrics.best_cluster(run.with_params(rounds=rounds).domain_terms(), truth).select(F.lit(x).alias("x"), F.lit(label).alias("expansion"), F.round("best_f", 6).alias("best_f"))
-            out = part if out is None else out.unionByName(part)
+    """``gtd, percent, expansion, mean_f``: mean best F of each large domain when its columns lose that share of it, without, with one and with all expansion rounds.
+
+    All domains, shares and trials are variants of one corpus that share no term, so the engine runs once for each kind of expansion.
+    """
+    truth = large_domains(spark, d).select("gtd", "term")
+    run = discover(workloads.sparsified_variants(durable(corpus.build(spark, d)), durable(truth), SPARSE, SPARSE_TRIALS).select("column_id", "term"))
+    variants = spark.createDataFrame([(p, t) for p in SPARSE for t in range(1, SPARSE_TRIALS + 1)], "percent int, trial int")
+    name = F.concat_ws("/", "gtd", F.col("percent").cast("string"), F.col("trial").cast("string"))
+    goal = durable(truth.crossJoin(F.broadcast(variants)).select(name.alias("gtd"), F.concat_ws("|", name, "term").alias("term")))
+    out = None
+    for label, rounds in (("none", 0), ("single", 1), ("iterative", None)):
+        best = metrics.best_cluster(run.with_params(rounds=rounds).domain_terms(), goal)
+        parts = F.split("gtd", "/")
+        mean = best.groupBy(parts[0].alias("gtd"), parts[1].cast("int").alias("percent")).agg(F.round(F.avg("best_f"), 6).alias("mean_f")).select("gtd", "percent", F.lit(label).alias("expansion"), "mean_f")
+        out = mean if out is None else out.unionByName(mean)
     return out
 
 
@@ -483,16 +595,22 @@ def bridge_case(spark: SparkSession, d: str) -> DataFrame:
     return ours.unionByName(metrics.scores(theirs, truth).agg(F.max("hits").alias("largest"), F.max("f1").alias("best_f")).select(F.lit("sweep").alias("method"), "largest", "best_f"))
 
 
-put("bridge_case", bridge_case)
+def _bridge_sql() -> str:
+    p = O.with_sweep(O.scores(O.strong("column_local", plan=O.Plan(O.bridged_sql())), truth=f"SELECT * FROM ({O.truth_sql()}) WHERE gtd = 'brand'"), baselines.LEVELS)
+    p.add("chit", "SELECT t.cid, count(*) AS hits FROM cterms t JOIN gt g ON t.term = g.term GROUP BY 1")
+    return p.query("SELECT 'engine' AS method, max(hits) AS largest, max(f1) AS best_f FROM sc UNION ALL SELECT 'sweep', (SELECT max(hits) FROM chit), (SELECT max(f1) FROM csc)")
+
+
+put("bridge_case", bridge_case, _bridge_sql())
 
 
 def ambiguity_case(spark: SparkSession, d: str) -> DataFrame:
-    """Terms that two strong domains hold, in the corpus with ambiguous names and hubs."""
+    """Best F of every true domain in the corpus with ambiguous names and hubs."""
     run = discover(workloads.ambiguous(corpus.build(spark, d)))
     return metrics.best_cluster(run.domain_terms(), corpus.truth(spark, d))
 
 
-put("ambiguity_case", ambiguity_case)
+put("ambiguity_case", ambiguity_case, O.scores(O.strong("column_local", plan=O.Plan(O.ambiguous_sql()))).query(O.BEST))
 
 
 def ambiguous_terms(spark: SparkSession, d: str) -> DataFrame:
@@ -510,32 +628,32 @@ def misspelled_case(spark: SparkSession, d: str) -> DataFrame:
     return run.domain_terms().join(wrong, "term", "right").groupBy("term").agg(F.count("domain_id").alias("n_strong"))
 
 
-put("misspelled_case", misspelled_case)
+put("misspelled_case", misspelled_case, O.strong("column_local", plan=O.Plan(O.misspelled_sql())).add("reg", f"SELECT term FROM ({O.truth_sql()}) WHERE gtd = 'region'").query("SELECT w.term, count(d.dom) AS n_strong FROM (SELECT DISTINCT translate(term, 'AEIOU', 'EIOUA') AS term FROM reg WHERE translate(term, 'AEIOU', 'EIOUA') NOT IN (SELECT term FROM reg)) w LEFT JOIN domterms d ON w.term = d.term GROUP BY 1"))
+
+
+SINGLE = corpus.Spec("supp.name", ("supplier",), "'all'", "s_name")
 
 
 def single_column_case(spark: SparkSession, d: str) -> DataFrame:
     """A domain seen in one column only is a local domain but never strong."""
-    extra = corpus.Spec("supp.name", ("supplier",), "'all'", "s_name")
-    run = discover(corpus.build(spark, d, (*corpus.STAR, extra)))
+    run = discover(corpus.build(spark, d, (*corpus.STAR, SINGLE)))
     in_column = run.cells.where("column_id = 'supp.name/all'").select("term")
     strong = run.domain_terms().join(in_column, "term").agg(F.count("*").alias("n_strong_terms"))
     return run.local_terms().join(in_column, "term").agg(F.count("*").alias("n_local_terms")).crossJoin(strong)
 
 
-put("single_column_case", single_column_case)
+put("single_column_case", single_column_case, O.strong("column_local", plan=O.Plan(O.cells_sql((*corpus.STAR, SINGLE)))).add("own", "SELECT term FROM cells WHERE column_id = 'supp.name/all'").query("SELECT (SELECT count(*) FROM parts p JOIN eqt e ON p.rep = e.rep JOIN own o ON o.term = e.term) AS n_local_terms, (SELECT count(*) FROM domterms d JOIN own o ON o.term = d.term) AS n_strong_terms"))
 
 
 def eq_vs_term(spark: SparkSession, d: str) -> DataFrame:
     """Strong domains on classes and on single terms, and whether they are the same."""
-    cells = corpus.build(spark, d)
-    small = cells.where(~F.col("column_id").startswith("cust.name/"))
-    a, b = described(discover(small)), described(discover(small, Params(classes="identity")))
+    cells = durable(corpus.build(spark, d))
+    a, b = described(discover(cells)), described(discover(cells, Params(classes="identity")))
     both = a.join(b.select("terms", F.lit(1).alias("found")), "terms", "full")
     return both.select("terms", F.col("n_terms").isNotNull().alias("by_class"), F.col("found").isNotNull().alias("by_term"))
 
 
-_SMALL = O.cells_sql(tuple(s for s in corpus.STAR if s.family != "cust.name"))
-put("eq_vs_term_equality", eq_vs_term, O.strong("column_local", plan=O.Plan(_SMALL)).query(f"SELECT terms, true AS by_class, true AS by_term FROM ({O.DESCRIBED})"))
+put("eq_vs_term_equality", eq_vs_term, O.strong("column_local").query(f"SELECT terms, true AS by_class, true AS by_term FROM ({O.DESCRIBED})"))
 
 
 def annotations(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
@@ -550,16 +668,19 @@ put("collection_summary", lambda s, d: annotate.summary(*annotations(s, d)).drop
 
 
 def unionable_by_domain(spark: SparkSession, d: str) -> DataFrame:
-    found, _ = annotations(spark, d)
-    return annotate.unionable(found.where(F.col("column_id").startswith("nation.by_region/"))).select("a", "b")
+    """Pairs of columns with a domain in common; columns of equal content are represented by the smallest of them, ``column_owners`` lists the rest."""
+    run = star(spark, d)
+    found = annotate.annotate_columns(keyed_by_terms(run.domain_terms()), run.cells)
+    return annotate.unionable(found, run.column_owners)
 
 
-put("unionable_by_domain", unionable_by_domain, O.strong("column_local").add("ann", _ANN).query("SELECT x.column_id AS a, y.column_id AS b FROM ann x JOIN ann y ON x.domain_id = y.domain_id AND x.column_id < y.column_id WHERE x.column_id LIKE 'nation.by_region/%' AND y.column_id LIKE 'nation.by_region/%'"))
+put("unionable_by_domain", unionable_by_domain, O.strong("column_local").add("ann", _ANN).add("content", "SELECT column_id, min(column_id) OVER (PARTITION BY terms) AS owner FROM (SELECT column_id, list_sort(list(term)) AS terms FROM cells GROUP BY 1)").add("own", "SELECT a.* FROM ann a JOIN content c ON a.column_id = c.column_id AND c.owner = c.column_id").query("SELECT x.column_id AS a, y.column_id AS b, count(*) AS n_domains FROM own x JOIN own y ON x.domain_id = y.domain_id AND x.column_id < y.column_id GROUP BY 1, 2"))
+put("column_owners", lambda s, d: star(s, d).column_owners, O.Plan().query("SELECT column_id, min(column_id) OVER (PARTITION BY terms) AS owner FROM (SELECT column_id, list_sort(list(term)) AS terms FROM cells GROUP BY 1)"))
 put("seed_review", lambda s, d: annotate.review(corpus.build(s, d), nation(s, d).where("term < 'NATION_15'"), 0.2), O.Plan().add("gt", O.truth_sql()).query("SELECT column_id, count(g.term) AS n_seed, count(*) AS n_terms, list_sort(list(c.term) FILTER (WHERE g.term IS NULL)) AS others FROM cells c LEFT JOIN (SELECT term FROM gt WHERE gtd = 'nation' AND term < 'NATION_15') g ON c.term = g.term GROUP BY 1 HAVING count(g.term) > 0.2 * count(*)"))
 
 
 def scale_words(spark: SparkSession, d: str) -> DataFrame:
-    """Nested samples of the word classes: classes, signature pairs and strong domains by share."""
+    """The quadratic cost of nested samples of the word classes, before it is paid: columns, cells and pair rows by share."""
     cells, out = corpus.words(spark, d), None
     base = classes(cells)
     for percent in (10, 50, 100):
@@ -572,6 +693,28 @@ def scale_words(spark: SparkSession, d: str) -> DataFrame:
 
 put("scale_words", scale_words, O.classes(O.Plan(O.words_sql())).query("SELECT s.percent, count(*) AS n_columns, sum(k)::BIGINT AS n_cells, sum(k * (k - 1) // 2)::BIGINT AS n_pairs, max(k) AS largest FROM (SELECT p.percent, e.column_id, count(*) AS k FROM eqc e CROSS JOIN (VALUES (10), (50), (100)) p(percent) WHERE ('0x' || substr(md5(e.rep), 1, 6))::BIGINT * 100 < p.percent * 16777216 GROUP BY 1, 2) s GROUP BY 1"))
 
+
+
+def word_sample(spark: SparkSession, d: str, percent: int) -> DataFrame:
+    """Cells of the classes of the word corpus in the nested sample."""
+    cells = durable(corpus.words(spark, d))
+    made = classes(cells)
+    some = workloads.nested_sample(made.eqs, percent).select("eq_id")
+    return cells.join(made.eq_terms.join(some, "eq_id").select("term"), "term").select("column_id", "term")
+
+
+SCALE_PERCENT = 5
+
+
+def scale_blocks(spark: SparkSession, d: str) -> DataFrame:
+    """Blocks of the sampled word classes: how many neighbours and terms each block has."""
+    run = discover(word_sample(spark, d, SCALE_PERCENT))
+    return reps(run, signatures.block_stats(run.signatures), eq_id="eq").select("eq", "block_no", "w", "n")
+
+
+put("scale_blocks", scale_blocks, O.signatures(O.Plan(O.sampled_words_sql(SCALE_PERCENT))).query("SELECT eq, block_no, sum(nbr_terms)::BIGINT AS w, count(*) AS n FROM blk GROUP BY 1, 2"))
+put("scale_strong", lambda s, d: described(discover(word_sample(s, d, SCALE_PERCENT), Params(pruning="first_block"))), O.strong("first_block", plan=O.Plan(O.sampled_words_sql(SCALE_PERCENT))).query(O.DESCRIBED))
+
 # --- functions, table functions, streams ---------------------------------------------------------
 
 
@@ -585,7 +728,7 @@ def sql_blocks(spark: SparkSession, d: str) -> DataFrame:
     return arrays.select("eq", F.call_function("block_numbers", "v").alias("blocks"), F.call_function("steepest_drop", "v").alias("stop"))
 
 
-put("sql_functions_blocks", sql_blocks)
+put("sql_functions_blocks", sql_blocks, O.signatures().add("ordered", "SELECT eq, sim, block_no, round(sim - coalesce(lead(sim) OVER w, 0), 9) AS fall, row_number() OVER w AS pos FROM lev WINDOW w AS (PARTITION BY eq ORDER BY sim DESC)").query("SELECT eq, list(block_no ORDER BY pos) AS blocks, (SELECT min(pos) FROM ordered x WHERE x.eq = o.eq AND x.fall = (SELECT max(fall) FROM ordered y WHERE y.eq = o.eq))::INTEGER AS stop FROM ordered o GROUP BY eq"))
 
 
 def udtf_blocks(spark: SparkSession, d: str) -> DataFrame:
@@ -603,21 +746,20 @@ put("udtf_blocks", udtf_blocks, O.signatures().query("SELECT eq, block_no, nbr F
 
 
 def stream_columns(spark: SparkSession, d: str) -> DataFrame:
-    """Cells of the event stream, each once, drained into a table."""
-    import os
+    """Cells of the event stream, each once, drained into files; the watermark waits for the whole span, so the order of the files does not matter."""
     import uuid
 
     from coldom.plans.durable import shared_dir
     from coldom.streaming import incremental
 
     root = f"{shared_dir(spark)}/stream-{uuid.uuid4().hex}"
-    corpus.table(spark, d, "events").write.parquet(f"{root}/in")
-    cells = incremental.first_cells(incremental.cells_of_events(incremental.event_stream(spark, f"{root}/in")))
-    name = f"cells_{os.path.basename(root).replace('-', '_')}"
-    return incremental.drain(cells, name, checkpoint=f"{root}/state").select("column_id", "term")
+    events = corpus.table(spark, d, "events")
+    events.write.parquet(f"{root}/in")
+    cells = incremental.cells_of_events(incremental.event_stream(spark, f"{root}/in"))
+    return incremental.drain(incremental.first_cells(cells, incremental.lateness(events)), f"{root}/out").select("column_id", "term")
 
 
-put("stream_columns", stream_columns)
+put("stream_columns", stream_columns, "SELECT DISTINCT 'events.type/' || strftime(ts, '%Y-%m-%d') AS column_id, upper(event_type) AS term FROM events WHERE event_type IS NOT NULL UNION SELECT DISTINCT 'events.props/' || strftime(ts, '%Y-%m-%d'), unnest(json_keys(props)) FROM events WHERE json_valid(props)")
 
 QUERIES |= relational.QUERIES
 ORACLES |= relational.ORACLES

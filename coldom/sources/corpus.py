@@ -43,10 +43,10 @@ STAR: tuple[Spec, ...] = (
     Spec("cust.name", ("customer",), "c_nationkey", "c_name"),
     Spec("part.brand", ("part",), "p_size", "p_brand"),
     Spec("part.type", ("part",), "p_brand", "p_type"),
-    Spec("part.adj", ("part",), "p_brand", _WORD.format(1), "p_partkey % 5 = 0"),
-    Spec("part.noun", ("part",), "p_brand", _WORD.format(2), "p_partkey % 5 = 0"),
-    Spec("part.words", ("part",), "p_size", _WORD.format(1), "p_partkey % 7 = 0"),
-    Spec("part.words", ("part",), "p_size", _WORD.format(2), "p_partkey % 7 = 0"),
+    Spec("part.adj", ("part",), "p_brand", _WORD.format(1)),
+    Spec("part.noun", ("part",), "p_brand", _WORD.format(2)),
+    Spec("part.words", ("part",), "p_size", _WORD.format(1)),
+    Spec("part.words", ("part",), "p_size", _WORD.format(2)),
     Spec("orders.status", ("orders",), "year(o_orderdate)", "o_orderstatus"),
     Spec("orders.prio", ("orders",), "year(o_orderdate)", "o_orderpriority"),
     Spec("li.flag", ("lineitem",), "year(l_shipdate)", "l_returnflag"),
@@ -68,6 +68,7 @@ TRUTH: tuple[tuple[str, str, str], ...] = (
     ("region", "region", "r_name"),
     ("nation", "nation", "n_name"),
     ("segment", "customer", "c_mktsegment"),
+    ("customer", "customer", "c_name"),
     ("brand", "part", "p_brand"),
     ("type", "part", "p_type"),
     ("adjective", "part", _WORD.format(1)),

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import logging
 from collections.abc import Iterator
 from typing import Any
 
@@ -10,6 +11,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
+log = logging.getLogger(__name__)
+
 EVENT_SCHEMA = "event_id bigint, ts timestamp, user_id bigint, event_type string, value double, props string"
 
 
@@ -27,8 +30,14 @@ def cells_of_events(events: DataFrame) -> DataFrame:
     return events.select("ts", F.explode(pairs).alias("p")).select("ts", "p.column_id", F.explode("p.terms").alias("term")).select("column_id", "term", "ts")
 
 
+def lateness(events: DataFrame) -> str:
+    """A watermark delay that no row of a static source can miss: the span of its times. File streams come in no order of time."""
+    low, high = events.agg(F.min("ts"), F.max("ts")).first()
+    return f"{0 if low is None else int((high - low).total_seconds()) + 1} seconds"
+
+
 def first_cells(cells: DataFrame, late: str = "1 day") -> DataFrame:
-    """Each cell once within the watermark; later rows are dropped."""
+    """Each cell once within the watermark. Rows behind it are dropped; :func:`drain` counts them, :func:`lateness` gives a delay without any."""
     return cells.withWatermark("ts", late).dropDuplicatesWithinWatermark(["column_id", "term"])
 
 
@@ -78,26 +87,54 @@ def follow_ups(events: DataFrame, first: str, then: str, within: str = "1 hour",
 
 
 class Rediscovery:
-    """``foreachBatch`` sink: new cells are merged into a table, and the engine runs again over it."""
+    """``foreachBatch`` sink: new cells are merged into a table, and the engine runs again over it.
+
+    A batch writes its own partition and compares itself with earlier ones only, so a
+    replayed batch writes the same rows once more. The engine is rerun on all cells: supports of
+    untouched columns depend on touched ones. ``touched`` tells which columns a batch changed.
+    """
 
     def __init__(self, path: str, run):
-        self.path, self.run, self.results = path, run, []
+        self.path, self.run, self.results, self.touched = path, run, {}, {}
+
+    def batches(self, spark: SparkSession) -> list[int]:
+        """Batches written so far, by this driver or one before it."""
+        done = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{self.path}/batch=*/_SUCCESS")
+        found = done.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).globStatus(done) or ()
+        return sorted(int(f.getPath().getParent().getName().removeprefix("batch=")) for f in found)
 
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
         spark = batch.sparkSession
         new = batch.select("column_id", "term").distinct()
-        if batch_id:
-            old = spark.read.parquet(f"{self.path}/*")
-            new = new.join(old, ["column_id", "term"], "left_anti")
-        new.write.mode("overwrite").parquet(f"{self.path}/batch-{batch_id:06d}")
-        self.results.append(self.run(spark.read.parquet(f"{self.path}/*").distinct()))
-
-
-def drain(stream: DataFrame, name: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
-    """Run a stream over what is there now and give its rows as a table in memory."""
-    writer = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True)
-    if checkpoint:
-        writer = writer.option("checkpointLocation", checkpoint)
-    query = writer.start()
+        earlier = [f"{self.path}/batch={k}" for k in self.batches(spark) if k < batch_id]
+        if earlier:
+            new = new.join(spark.read.parquet(*earlier), ["column_id", "term"], "left_anti")
+        new.write.mode("overwrite").parquet(f"{self.path}/batch={batch_id}")
+        self.touched[batch_id] = spark.read.parquet(f"{self.path}/batch={batch_id}").select("column_id").distinct()
+        self.results[batch_id] = self.run(spark.read.parquet(*earlier, f"{self.path}/batch={batch_id}"))
+
+
+def drain(stream: DataFrame, path: str, mode: str = "append", checkpoint: str | None = None) -> DataFrame:
+    """Run a stream over what is there now; its rows are written below ``path`` and read from there.
+
+    ``append`` goes to a file sink, the other modes keep the rows of each batch and give those of the last (``complete``) or all
+    (``update``). Rows that came behind the watermark are logged.
+    """
+    state = checkpoint or f"{path}/_state"
+    spark, kind = stream.sparkSession, stream.schema
+    writer = stream.writeStream.outputMode(mode).option("checkpointLocation", state).trigger(availableNow=True)
+    if mode == "append":
+        query = writer.format("parquet").option("path", f"{path}/rows").start()
+    else:
+        query = writer.foreachBatch(lambda df, k: df.write.mode("overwrite").parquet(f"{path}/rows/batch={k:09d}")).start()
     query.awaitTermination()
-    return stream.sparkSession.table(name)
+    late = sum(int(op.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for op in p["stateOperators"])
+    if late:
+        log.warning("%d rows came behind the watermark and were dropped", late)
+    if mode == "append":
+        return spark.read.schema(kind).parquet(f"{path}/rows")
+    rows = spark.read.parquet(f"{path}/rows")
+    if mode == "complete":
+        last = rows.agg(F.max("batch")).first()[0]
+        rows = rows.where(F.col("batch") == last)
+    return rows.select(*kind.names)

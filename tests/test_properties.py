@@ -11,8 +11,9 @@ from pyspark.sql import functions as F
 
 from coldom.functions.sql_functions import literal_blocks
 from coldom.functions import sql_functions
-from coldom.operators import baselines, equivalence, seeded, signatures, similarity, workloads
+from coldom.operators import baselines, domains, equivalence, seeded, signatures, similarity, workloads
 from coldom.operators.components import components, components_by_group
+from coldom.plans.discovery import Params, described, discover
 from coldom.sources import corpus, readers, sinks
 
 
@@ -116,11 +117,46 @@ def test_seeded_union_against_loop(spark):
 
 
 def test_seed_growth_finds_a_clique(spark):
-    terms = [f"a{i}" for i in range(6)] + [f"b{i}" for i in range(6)]
-    pairs = [(x, y, 1.0 if x == y else 0.8 if x[0] == y[0] else 0.05) for x in terms for y in terms]
-    df = spark.createDataFrame(pairs, "term string, other string, sim double")
-    seeds = spark.createDataFrame([("s", "a0"), ("s", "a1")], "seed_id string, term string")
-    assert {r.term for r in baselines.seed_growth(df, seeds).collect()} == {t for t in terms if t[0] == "a"}
+    names = [f"a{i}" for i in range(6)] + [f"b{i}" for i in range(6)]
+    pairs = [(i, j, 0.8 if names[i][0] == names[j][0] else 0.05) for i in range(12) for j in range(i + 1, 12)]
+    scored = spark.createDataFrame(pairs, "a bigint, b bigint, sim double")
+    eqs = spark.createDataFrame([(i, 2 if i == 3 else 1) for i in range(12)], "eq_id bigint, n_terms bigint")
+    terms = spark.createDataFrame([*((i, names[i]) for i in range(12)), (3, "a3 too")], "eq_id bigint, term string")
+    seeds = spark.createDataFrame([("s", "a0"), ("s", "a1"), ("s", "unknown"), ("t", "b2")], "seed_id string, term string")
+    got = {}
+    for r in baselines.seed_growth(scored, eqs, terms, seeds).collect():
+        got.setdefault(r.seed_id, set()).add(r.term)
+    assert got["s"] == {n for n in names if n[0] == "a"} | {"a3 too"} and got["t"] == {n for n in names if n[0] == "b"}
+
+
+def test_large_columns_go_to_contraction(spark):
+    r = random.Random(4)
+    edges = spark.createDataFrame([(f"c{k}", r.randrange(30), r.randrange(30)) for k in range(4) for _ in range(8 + 40 * (k == 0))], "column_id string, src bigint, dst bigint").where("src <> dst")
+    as_rows = lambda df: sorted(map(tuple, df.select("column_id", "node", "component").collect()))
+    assert as_rows(domains.labelled(edges, "grouped", limit=10)) == as_rows(domains.labelled(edges, "grouped")) == as_rows(domains.labelled(edges, "contraction"))
+
+
+def test_exhausted_columns_may_go_back(spark):
+    run = discover(corpus.toy(spark), Params(decay=0.2, on_exhausted="original"))
+    grown = run.with_params(on_exhausted="expanded")
+    one, other = ({(r.column_id, r.eq_id) for r in x.expanded.collect()} for x in (run, grown))
+    assert {(r.column_id, r.eq_id) for r in run.members.collect()} <= one <= other
+
+
+def test_resume_from_a_stage_store(spark, tmp_path):
+    cells = corpus.toy(spark)
+    first = discover(cells, store=sinks.StageStore(spark, f"{tmp_path}/s"))
+    strong = sorted(r.terms for r in described(first).collect())
+    again = sinks.StageStore(spark, f"{tmp_path}/s")
+    assert sorted(r.terms for r in described(discover(cells, store=again)).collect()) == strong and again.computed == []
+
+
+def test_variants_are_the_sparsified_corpora(spark):
+    r = random.Random(6)
+    cells = spark.createDataFrame(sorted({(f"c{r.randrange(6)}", f"g{r.randrange(8)}") for _ in range(40)}) + [("c0", "z")], "column_id string, term string")
+    gtd = spark.createDataFrame([("d", f"g{i}") for i in range(8)], "gtd string, term string")
+    got = sorted(map(tuple, workloads.sparsified_variants(cells, gtd, (0, 30), 2).where("variant = 'd/30/2'").select("column_id", "term").collect()))
+    assert got == sorted((f"d/30/2|{c}", f"d/30/2|{t}") for c, t in workloads.sparsify(cells, gtd, 0.3, 2).collect())
 
 
 def test_sparsify_counts(spark):
@@ -159,7 +195,7 @@ def as_set(df: pd.DataFrame):
     return sorted(map(tuple, df[sorted(df.columns)].astype(str).to_numpy().tolist()))
 
 
-@pytest.mark.parametrize("name", ["equivalence_classes", "cooccurrence_pairs", "signature_blocks", "robust_column_local", "strong_domains_local", "best_cluster"])
+@pytest.mark.parametrize("name", ["equivalence_classes", "cooccurrence_pairs", "signature_blocks", "robust_column_local", "strong_domains_local", "best_cluster", "seed_growth", "bridge_case", "stream_columns", "web_stats"])
 def test_oracles_on_the_smallest_tables(spark, sf, name):
     import os
 
