@@ -37,6 +37,23 @@ _NUMBER = "0-9²³¹¼½¾"
 _SPACE = "\t-\r \x85\xa0"
 PIECES_LATIN = f"'s|'t|'re|'ve|'m|'ll|'d|[{_LETTER}]+|[{_NUMBER}]|[^{_SPACE}{_LETTER}{_NUMBER}]+"
 _beyond_latin = re.compile("[^\x00-ɏ]").search
+# Letters and numbers that Unicode assigned after version 16, whose classes the library uses (first, last),
+# and capitals that the library lowers and Python does not yet (first, last, distance).
+LATER = (
+    (0x558, 0x558), (0x58B, 0x58C), (0x88F, 0x88F), (0xC5C, 0xC5C), (0xCDC, 0xCDC), (0x208F, 0x208F), (0x209D, 0x209F), (0xA7CE, 0xA7CF), (0xA7D2, 0xA7D2), (0xA7D4, 0xA7D4), (0xA7DD, 0xA7DD), (0xA7E2, 0xA7E2),
+    (0xA7F1, 0xA7F1), (0xAB6C, 0xAB6D), (0x107BB, 0x107BF), (0x10940, 0x10959), (0x10EC5, 0x10EC7), (0x10ED9, 0x10EEE), (0x11B0A, 0x11B0A), (0x11DB0, 0x11DDB), (0x11DE0, 0x11DE9), (0x11DF1, 0x11DF1), (0x1246F, 0x1246F),
+    (0x12475, 0x1247F), (0x12550, 0x12686), (0x16EA0, 0x16EB8), (0x16EBB, 0x16ED3), (0x16FF2, 0x16FF6), (0x187F8, 0x187FF), (0x18CD6, 0x18CDA), (0x18D09, 0x18D20), (0x18D80, 0x18DF2), (0x18E00, 0x19191),
+    (0x191A0, 0x191D2), (0x1B123, 0x1B128), (0x1B168, 0x1B168), (0x1D6A6, 0x1D6A6), (0x1DF1F, 0x1DF24), (0x1DF2B, 0x1DF81), (0x1DF90, 0x1DF96), (0x1DFCD, 0x1DFFF), (0x1E6C0, 0x1E6DE), (0x1E6E0, 0x1E6E2),
+    (0x1E6E4, 0x1E6E5), (0x1E6E7, 0x1E6ED), (0x1E6F0, 0x1E6F4), (0x1E6FE, 0x1E6FF), (0x2B73A, 0x2B73F), (0x2B81E, 0x2B81E), (0x2CEA2, 0x2CEAD), (0x323B0, 0x33479), (0x3D000, 0x3FC3F),
+)
+CAPITALS = (
+    (0x1C89, 0x1C89, 1), (0xA7CB, 0xA7CB, 0x264 - 0xA7CB), (0xA7CC, 0xA7CC, 1), (0xA7CE, 0xA7CE, 1), (0xA7D2, 0xA7D2, 1), (0xA7D4, 0xA7D4, 1), (0xA7DA, 0xA7DA, 1), (0xA7DC, 0xA7DC, 0x19B - 0xA7DC),
+    (0x10D50, 0x10D65, 0x20), (0x16EA0, 0x16EB8, 0x1B),
+)
+_LATER_SET = "".join(f"{chr(a)}-{chr(b)}" for a, b in LATER)
+_LOWER = {c: c + d for a, b, d in CAPITALS for c in range(a, b + 1)}
+_newer = re.compile(f"[{_LATER_SET}{''.join(map(chr, _LOWER))}]").search
+PIECES_NEWER = rf"'s|'t|'re|'ve|'m|'ll|'d|[\p{{L}}--[{_LATER_SET}]]+|[\p{{N}}--[{_LATER_SET}]]|(?:[^\s\p{{L}}\p{{N}}]|[{_LATER_SET}])+"
 
 
 def byte_alphabet() -> list[str]:
@@ -67,6 +84,7 @@ class WordBpe:
         self.final = [self.vocab[c + self.end] for c in self.alphabet]
         self._split_special = re.compile("(" + "|".join(map(re.escape, self.special)) + ")").split
         self._pieces = regex.compile(PIECES).findall
+        self._pieces_newer = regex.compile(PIECES_NEWER, regex.V1).findall
         self._pieces_latin = re.compile(PIECES_LATIN).findall
         self._memo: dict[str, tuple[int, str, str]] = {}
 
@@ -75,8 +93,11 @@ class WordBpe:
         if text.isascii():
             return self._pieces_latin(text.lower())
         text = unicodedata.normalize("NFC", text)
+        newer = _newer(text)
+        if newer:
+            text = text.translate(_LOWER)
         text = text.replace("Σ", "σ").lower()  # case mapping looks at single characters: no final sigma
-        return (self._pieces if _beyond_latin(text) else self._pieces_latin)(text)
+        return (self._pieces_newer if newer else self._pieces if _beyond_latin(text) else self._pieces_latin)(text)
 
     def segments(self, text: str) -> list[tuple[bool, str]]:
         """(is special, string) parts of a text."""

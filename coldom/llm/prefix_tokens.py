@@ -8,7 +8,11 @@ the last token where it starts. Two tokens are compatible if their joint bytes
 encode as just these two. A prefix of a text is whole words plus a prefix of
 one word, closed by the word-end mark, so a text's table is the running sum
 over its words and the closed counts inside them. Truncation and budget
-questions are answered from the table without encoding again.
+questions are answered from the table without encoding again; ``stored_prefixes``
+keeps it as columns, and ``budget_answers`` reads them with array functions.
+
+A special string counts as one token once it is complete. A part of one is plain
+text, whose marks run together with marks right before it.
 
 A null text counts as empty (0 tokens). Ties and repeated rows count alike; a
 text of any length takes time linear in its number of words. A word of over
@@ -22,16 +26,17 @@ from itertools import accumulate
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from coldom.llm.bpe import LONG, MEMO, WordBpe
 from coldom.llm.rows import id_text, map_arrow
 
 
 class PrefixTable:
-    """Counts of one text: its first ``k`` words have ``totals[k]`` tokens."""
+    """Counts of one text: its first ``k`` words have ``totals[k]`` tokens. ``leads`` are the marks that a special string follows."""
 
-    def __init__(self, counter: PrefixCounter, words: list[str], counts: list[int]):
-        self.counter, self.words = counter, words
+    def __init__(self, counter: PrefixCounter, words: list[str], counts: list[int], leads: dict[int, str] | None = None):
+        self.counter, self.words, self.leads = counter, words, leads or {}
         self.totals = list(accumulate(counts, initial=0))
 
     @property
@@ -40,7 +45,11 @@ class PrefixTable:
 
     def count(self, n_words: int, n_bytes: int = 0) -> int:
         """Tokens of the first ``n_words`` words and ``n_bytes`` bytes of the next."""
-        return self.totals[n_words] + (self.counter.prefixes(self.words[n_words])[n_bytes - 1] if n_bytes else 0)
+        return self.totals[n_words] + (self.inner(n_words)[n_bytes - 1] if n_bytes else 0)
+
+    def inner(self, k: int) -> list[int]:
+        """Tokens that the prefixes of word ``k`` add to the words before it."""
+        return self.counter.prefixes(self.words[k], self.leads.get(k, ""))
 
     def fit(self, budget: int) -> tuple[int, int]:
         """The most whole words that stay within ``budget`` tokens, and how many tokens they take."""
@@ -77,6 +86,7 @@ class PrefixCounter:
         self.most = max(map(len, self.parts.values()))
         self._pair: dict[tuple[int, int], bool] = {}
         self._memo: dict[str, int] = {}
+        self._inside: dict[tuple[str, str], list[int]] = {}
 
     def compatible(self, a: int, b: int) -> bool:
         """Whether the bytes of both encode as the two of them; a is -1 at the start of a word."""
@@ -108,13 +118,25 @@ class PrefixCounter:
                 return counts[j] + 1
         raise ValueError("the vocabulary lacks a byte")
 
-    def prefixes(self, word: str) -> list[int]:
-        """Token counts of the prefixes of 1, 2, ... bytes, each closed by the word-end mark."""
-        if word in self.bpe.special:
-            return [1] * len(word.encode())
-        raw = word.encode()
-        table = self._inner(raw)
-        return [self._close(raw, *table, i) for i in range(1, len(raw) + 1)]
+    def prefixes(self, word: str, lead: str = "") -> list[int]:
+        """Token counts of the prefixes of 1, 2, ... bytes, each closed by the word-end mark; ``lead`` is what a special string follows."""
+        if (known := self._inside.get((word, lead))) is None:
+            if word in self.bpe.special:
+                before = self.plain(lead)
+                known = [*(self.plain(lead + word[:i]) - before for i in range(1, len(word))), 1]  # special strings are ASCII
+            else:
+                raw = word.encode()
+                table = self._inner(raw)
+                known = [self._close(raw, *table, i) for i in range(1, len(raw) + 1)]
+            if len(word) <= LONG:
+                if len(self._inside) >= MEMO // 4:
+                    self._inside.clear()
+                self._inside[word, lead] = known
+        return known
+
+    def plain(self, text: str) -> int:
+        """Token count of a text without special strings."""
+        return sum(map(self.word, self.bpe.pieces(text)))
 
     def word(self, word: str) -> int:
         """Token count of a whole word."""
@@ -130,12 +152,21 @@ class PrefixCounter:
     def table(self, text: str) -> PrefixTable:
         words: list[str] = []
         counts: list[int] = []
-        get, word = self._memo.get, self.word
+        leads: dict[int, str] = {}
+        get, word, before = self._memo.get, self.word, ""
         for special, part in self.bpe.segments(text):
-            new = [part] if special else self.bpe.pieces(part)
+            if special:
+                if before and len(self.bpe.pieces(f"{before[-1]}<")) == 1:
+                    leads[len(words)] = words[-1]
+                words.append(part)
+                counts.append(1)
+                before = ""
+                continue
+            new = self.bpe.pieces(part)
             words += new
-            counts += [1] if special else [get(w) or word(w) for w in new]
-        return PrefixTable(self, words, counts)
+            counts += [get(w) or word(w) for w in new]
+            before = part
+        return PrefixTable(self, words, counts, leads)
 
 
 def token_counts(docs: DataFrame, tokenizer_path: str, limit: int = 2048, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -158,3 +189,35 @@ def token_counts(docs: DataFrame, tokenizer_path: str, limit: int = 2048, id_col
     rows = id_text(docs, id_col, text_col)
     kind = rows.schema["doc_id"].dataType.simpleString()
     return map_arrow(rows, f"doc_id {kind}, n_bytes bigint, n_tokens bigint, over_limit boolean, fit_words bigint, fit_tokens bigint", make)
+
+
+def stored_prefixes(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """``doc_id, n_bytes, totals ARRAY<INT>, inner ARRAY<ARRAY<INT>>``: the whole table of each text.
+
+    ``totals[k]`` is the count of the first k words, ``inner[k]`` what the prefixes of word k add to it, byte by byte.
+    """
+
+    def make():
+        counter = PrefixCounter(WordBpe(tokenizer_path))
+
+        def batch(b: pa.RecordBatch) -> dict:
+            texts = b.column("text").to_pylist()
+            tables = [counter.table(t) for t in texts]
+            inner = [[t.inner(k) for k in range(len(t.words))] for t in tables]
+            return {
+                "doc_id": b.column("doc_id"), "n_bytes": pa.array([len(t.encode()) for t in texts], pa.int64()),
+                "totals": pa.array([t.totals for t in tables], pa.list_(pa.int32())), "inner": pa.array(inner, pa.list_(pa.list_(pa.int32()))),
+            }
+
+        return batch
+
+    rows = id_text(docs, id_col, text_col)
+    return map_arrow(rows, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, n_bytes bigint, totals array<int>, inner array<array<int>>", make)
+
+
+def budget_answers(table: DataFrame, budget: int) -> DataFrame:
+    """``doc_id, fit_words, fit_tokens, fit_bytes, all_fits`` from :func:`stored_prefixes`: whole words within the budget, and bytes of the next word that still fit."""
+    words = F.size(F.filter("totals", lambda n: n <= budget)) - 1
+    at = table.withColumns({"fit_words": words, "fit_tokens": F.get("totals", words)})
+    left = F.filter(F.coalesce(F.get("inner", F.col("fit_words")), F.array().cast("array<int>")), lambda n: F.col("fit_tokens") + n <= budget)
+    return at.select("doc_id", "fit_words", "fit_tokens", F.size(left).alias("fit_bytes"), (F.col("fit_words") == F.size("totals") - 1).alias("all_fits"))

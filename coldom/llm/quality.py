@@ -1,10 +1,9 @@
 """Quality classifier: histogram gradient-boosted trees over document statistics.
 
-One pass over the texts gives a row of statistics per document, kept as a table
-in the shared folder. The trees are fitted on the driver from at most
-``max_train`` labelled rows (a documented bound: those with the smallest hash of
-the id), flattened into arrays, and every document is scored by a vectorised
-walk through all trees at once.
+The trees are fitted on the driver from at most ``max_train`` labelled rows (a
+documented bound: those with the smallest hash of the id) and flattened into
+arrays. One pass over the texts computes a row of statistics per document and
+scores a batch of them by a vectorised walk through all trees at once.
 
 Null and empty texts have all-zero statistics and are scored like the rest.
 Labels that are null are left out; a document with several labels counts once
@@ -23,8 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from coldom.llm import trees
-from coldom.llm.rows import fold, id_text, map_arrow, matrix
-from coldom.plans.durable import stored
+from coldom.llm.rows import filter_arrow, fold, id_text, map_arrow, matrix
 
 _MARKS = b"!?.,;:|*#$%&_-=<>/\"'()[]{}@"
 
@@ -74,42 +72,53 @@ def statistics(text: str) -> np.ndarray:
     return out
 
 
-def document_statistics(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, x ARRAY<DOUBLE>`` for each row of ``docs``."""
+def labelled_sample(docs: DataFrame, labels: DataFrame, max_train: int) -> pa.Table:
+    """``y, x`` of at most ``max_train`` labelled documents (those with the smallest hash of their id); ``labels`` has doc_id, y.
+
+    Labels are chosen by their ids alone, so only the chosen texts are moved.
+    """
+    own = labels.where("y is not null").join(docs.select("doc_id"), "doc_id", "left_semi")
+    some = own.orderBy(F.xxhash64("doc_id"), "doc_id", "y").limit(max_train)
+    rows = docs.join(F.broadcast(some), "doc_id").select("doc_id", "text", "y")  # at most max_train rows are broadcast
 
     def make():
         def batch(b: pa.RecordBatch) -> dict:
-            x = [statistics(t) for t in b.column("text").to_pylist()]
-            return {"doc_id": b.column("doc_id"), "x": pa.array(x, pa.list_(pa.float64()))}
+            return {"doc_id": b.column("doc_id"), "y": b.column("y"), "x": pa.array([statistics(t) for t in b.column("text").to_pylist()], pa.list_(pa.float64()))}
 
         return batch
 
-    rows = id_text(docs, id_col, text_col)
-    return map_arrow(rows, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, x array<double>", make)
+    kinds = {c: rows.schema[c].dataType.simpleString() for c in ("doc_id", "y")}
+    known = map_arrow(rows, f"doc_id {kinds['doc_id']}, y {kinds['y']}, x array<double>", make)
+    return known.orderBy(F.xxhash64("doc_id"), "doc_id", "y", "x").limit(max_train).select("y", "x").toArrow()
+
+
+def fit(docs: DataFrame, labels: DataFrame, allowed, max_train: int) -> trees.Forest:
+    """Trees for ``quality`` from ``docs`` (doc_id, text) and the labels where ``allowed`` holds."""
+    rows = labelled_sample(docs, labels.where(allowed).select("doc_id", F.col("quality").cast("double").alias("y")), max_train)
+    return trees.boost(matrix(rows.column("x")), rows.column("y").to_numpy())
 
 
-def labelled_sample(features: DataFrame, labels: DataFrame, label: str, allowed, max_train: int) -> tuple[np.ndarray, np.ndarray]:
-    """At most ``max_train`` labelled rows with the smallest hash of their id."""
-    own = labels.select(F.col("doc_id"), F.col(label).cast("double").alias("y")).where(F.col("y").isNotNull() & allowed)
-    rows = own.join(features, "doc_id").orderBy(F.xxhash64("doc_id"), "doc_id", "y").limit(max_train).select("x", "y").toArrow()
-    return matrix(rows.column("x")), rows.column("y").to_numpy()
+def text_scores(model: trees.Forest, texts: list[str | None]) -> np.ndarray:
+    x = np.array([statistics(t or "") for t in texts], float)
+    return model.probability(x.reshape(len(texts), -1 if texts else 0))
 
 
-def score_features(features: DataFrame, model: trees.Forest) -> DataFrame:
-    """``doc_id, score``."""
+def quality_scores(docs: DataFrame, labels: DataFrame, folds: int = 5, held: int = 0, threshold: float = 0.3, max_train: int = 20_000) -> DataFrame:
+    """``doc_id, held_out, score, predicted``; labels come only from rows outside the held-out fold."""
+    rows = id_text(docs)
+    model = fit(rows, labels, fold("doc_id", folds) != held, max_train)
 
     def make():
         def batch(b: pa.RecordBatch) -> dict:
-            return {"doc_id": b.column("doc_id"), "score": model.probability(matrix(b.column("x")))}
+            return {"doc_id": b.column("doc_id"), "score": text_scores(model, b.column("text").to_pylist())}
 
         return batch
 
-    return map_arrow(features, f"doc_id {features.schema['doc_id'].dataType.simpleString()}, score double", make)
+    scored = map_arrow(rows, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, score double", make)
+    return scored.select("doc_id", (fold("doc_id", folds) == held).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
 
 
-def quality_scores(docs: DataFrame, labels: DataFrame, folds: int = 5, held: int = 0, threshold: float = 0.3, max_train: int = 20_000) -> DataFrame:
-    """``doc_id, held_out, score, predicted``; labels come only from rows outside the held-out fold."""
-    features = stored(document_statistics(docs), "statistics")
-    model = trees.boost(*labelled_sample(features, labels, "quality", fold("doc_id", folds) != held, max_train))
-    scored = score_features(features, model)
-    return scored.select("doc_id", (fold("doc_id", folds) == held).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+def accepted(docs: DataFrame, labels: DataFrame, folds: int = 5, held: int = 0, threshold: float = 0.3, max_train: int = 20_000, text_col: str = "text") -> DataFrame:
+    """The rows of ``docs`` whose score reaches the threshold, each judged by itself; columns stay as they are, whatever their names."""
+    model = fit(id_text(docs, text_col=text_col), labels, fold("doc_id", folds) != held, max_train)
+    return filter_arrow(docs, lambda: lambda b: text_scores(model, b.column(text_col).to_pylist()) >= threshold)

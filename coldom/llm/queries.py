@@ -34,7 +34,8 @@ PIPELINE_LOW = 0.9
 def domain_labels(labels: DataFrame, docs: DataFrame) -> DataFrame:
     """``doc_id, domain`` of the labelled documents."""
     domain = F.when(F.col("quality") == 1, F.col("lang")).when(F.col("quality") == 0, F.lit("poor"))
-    return labels.join(docs.select("doc_id", "lang"), "doc_id").select("doc_id", domain.alias("domain")).where(F.col("domain").isNotNull())
+    own = labels.select("doc_id", "quality").where("quality is not null")
+    return own.join(docs.select("doc_id", "lang"), "doc_id").select("doc_id", domain.alias("domain")).where(F.col("domain").isNotNull())
 
 
 def op2_soft_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -27,6 +27,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coldom.llm import trees
+from coldom.llm.rows import fresh
 
 # Names that secrets are assigned to, words that speak against a secret, and known beginnings.
 SECRET_NAMES = "token|secret|passw|pwd|apikey|api_key|api-key|access_key|private_key|credential|auth|bearer|signature"
@@ -210,12 +211,22 @@ def scored_candidates(text: Column, forest: trees.Forest) -> Column:
     return F.transform(candidates(text), lambda c: F.struct(c["value"].alias("value"), score(c).alias("score")))
 
 
-def scan(docs: DataFrame, forest: trees.Forest, threshold: float = 0.5, text_col: str = "text") -> DataFrame:
-    """``docs`` with ``secret_candidates`` and ``secrets`` (arrays of value and score)."""
-    found = docs.withColumn("secret_candidates", scored_candidates(F.coalesce(F.col(text_col), F.lit("")), forest))
-    found = found.withColumn("secrets", F.filter("secret_candidates", lambda c: c["score"] >= threshold))
-    within = lambda c: F.exists("secrets", lambda d: (F.length(d["value"]) < F.length(c["value"])) & c["value"].contains(d["value"]))
-    return found.withColumn("secrets", F.filter("secrets", lambda c: ~(c["value"].rlike(FIELDS) & within(c))))
+def chosen(scored: Column, threshold: float) -> Column:
+    """The candidates that are secrets, without words of several fields around one that is."""
+
+    def outer(some: Column) -> Column:
+        within = lambda c: F.exists(some, lambda d: (F.length(d["value"]) < F.length(c["value"])) & c["value"].contains(d["value"]))
+        return F.filter(some, lambda c: ~(c["value"].rlike(FIELDS) & within(c)))
+
+    return let(F.filter(scored, lambda c: c["score"] >= threshold), outer)
+
+
+def scan(docs: DataFrame, forest: trees.Forest, threshold: float = 0.5, text_col: str = "text", candidates_to: str = "secret_candidates", secrets_to: str = "secrets") -> DataFrame:
+    """``docs`` with two more columns, arrays of value and score; the names must be new."""
+    if {candidates_to, secrets_to} & set(docs.columns):
+        raise ValueError(f"{candidates_to} or {secrets_to} is a column already")
+    found = docs.withColumn(candidates_to, scored_candidates(F.coalesce(F.col(text_col), F.lit("")), forest))
+    return found.withColumn(secrets_to, chosen(F.col(candidates_to), threshold))
 
 
 def redacted(text: Column, secrets: Column) -> Column:
@@ -243,7 +254,9 @@ def scan_report(docs: DataFrame, findings: DataFrame | None = None) -> DataFrame
 def without_secrets(docs: DataFrame, findings: DataFrame | None = None) -> DataFrame:
     """The columns of ``docs`` with secrets replaced in ``text`` (null stays null) and ``n_chars`` counted anew."""
     forest = fit(labelled_findings(docs.sparkSession) if findings is None else findings)
-    found = scan(docs, forest).withColumn("text", F.when(F.size("secrets") > 0, redacted(F.col("text"), F.col("secrets"))).otherwise(F.col("text")))
+    seen, some = fresh(docs, "secret_candidates"), fresh(docs, "secrets")
+    found = scan(docs, forest, candidates_to=seen, secrets_to=some)
+    found = found.withColumn("text", F.when(F.size(some) > 0, redacted(F.col("text"), F.col(some))).otherwise(F.col("text")))
     if "n_chars" in docs.columns:
-        found = found.withColumn("n_chars", F.when(F.size("secrets") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
-    return found.select(*docs.columns)
+        found = found.withColumn("n_chars", F.when(F.size(some) > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
+    return found.select(*[F.col(f"`{c}`") for c in docs.columns])

@@ -169,7 +169,7 @@ def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3, id_col: st
 
 # --- near copies by a similarity of shingle sets -------------------------------------------------
 
-TABLES, MINIMA = 16, 4
+TABLES, MINIMA, NEAREST = 16, 4, 4
 CHUNK = 1 << 15
 _FACTORS = np.random.default_rng(17).integers(0, 1 << 63, TABLES * MINIMA, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _MIX = np.uint64(0x9E6C63D0676A9A99)
@@ -219,8 +219,11 @@ class Bucket:
         """Two spanning forests, from either end of the turn's order, that prefer close pairs.
 
         Each wider radius only links what narrower ones left apart. A pair that
-        the texts refute may hide another; the second forest and later turns have other centres.
+        the texts refute may hide another; the second forest and later turns have other centres, and
+        later turns link every member to the nearest ones of other classes as well.
         """
+        if self.turn:
+            yield from self.strangers(NEAREST * self.turn)
         up = np.argsort(self.nodes.view(np.uint64) * _FACTORS[self.turn], kind="stable") if self.turn else np.arange(len(self.nodes))
         yield from self.forest(up)
         if len(up) > 2:
@@ -243,6 +246,16 @@ class Bucket:
                         label[np.isin(label, other)] = label[head]
                     reached, left = np.concatenate([reached, found]), left[~close]
 
+    def strangers(self, k: int) -> Iterator[tuple[int, int]]:
+        """Each member with the ``k`` nearest members of other classes within the radius."""
+        for i in range(len(self.nodes)):
+            others = np.flatnonzero(self.label != self.label[i])
+            others = others[self.near(i, others, self.radius)]
+            if len(others) > k:
+                apart = np.bitwise_count(self.bits[0, others] ^ self.bits[0, i]).astype(np.int64) + np.bitwise_count(self.bits[1, others] ^ self.bits[1, i])
+                others = others[np.argpartition(apart, k - 1)[:k]]
+            yield from ((int(self.nodes[i]), int(self.nodes[j])) for j in others.tolist())
+
     def centres(self) -> np.ndarray:
         """Members that have every other one within the radius of some of them."""
         left, out = np.arange(len(self.nodes)), []
@@ -386,13 +399,14 @@ def confirmed(pairs: DataFrame, texts: DataFrame, words: int, similarity: float)
     return out
 
 
-def near_copy_nodes(texts: DataFrame, words: int = 5, similarity: float = 0.8, turns: int = 4) -> DataFrame:
+def near_copy_nodes(texts: DataFrame, words: int = 5, similarity: float = 0.8, turns: int = 2) -> DataFrame:
     """``node, component``: for each different text, by its XXH64 ``node``, the smallest node of its class.
 
     ``texts`` has ``node, text`` with any number of rows for a text. Two texts are linked if the
     Jaccard similarity of their sets of ``words``-word shingles is at least ``similarity``; classes are what links connect.
-    A pair that the texts refute may have hidden another one in its forest, so the texts around such pairs
-    have further turns, in other orders, until a turn finds nothing new, ``turns`` at most.
+    A pair that the texts refute may have hidden another one in its forest. On the way between two hidden
+    texts each one's own class ends at a refuted pair, so the classes with such ends have further turns, in
+    other orders and between classes only, until a turn finds nothing new, ``turns`` at most.
     """
 
     def make():
@@ -420,10 +434,11 @@ def near_copy_nodes(texts: DataFrame, words: int = 5, similarity: float = 0.8, t
         refuted = pairs.join(new, ["src", "dst"], "left_anti")
         if turn + 1 == turns or refuted.isEmpty():
             break
-        around = durable(components(pairs.unionByName(links))).select("node", F.col("component").alias("around"))
-        again = refuted.select(F.col("src").alias("node")).join(around, "node").select("around").distinct()
-        doubtful = around.join(again, "around").select("node").join(classes, "node", "left")
-        nodes = distinct.join(doubtful, "node").withColumn("label", F.coalesce("component", "node")).drop("component")
+        ends = refuted.select(F.col("src").alias("node")).unionByName(refuted.select(F.col("dst").alias("node"))).distinct()
+        ends = ends.join(classes, "node", "left").select("node", F.coalesce("component", "node").alias("label"))
+        again = classes.select("node", F.col("component").alias("label")).join(ends.select("label").distinct(), "label", "left_semi")
+        doubtful = again.unionByName(ends).distinct().select("node", "label")
+        nodes = distinct.join(doubtful, "node")
     return distinct.select("node").join(classes, "node", "left").select("node", F.coalesce("component", "node").alias("component"))
 
 

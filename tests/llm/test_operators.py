@@ -79,6 +79,32 @@ def test_prefix_counts(spark, awkward):
     assert got == sorted((len((t or "").encode()), count(t or ""), count(t or "") > 2048) for t in AWKWARD)
 
 
+def test_every_code_point_encodes_as_in_the_library():
+    lib, own = tokenizers.Tokenizer.from_file(PATH), bpe.WordBpe(PATH)
+    points = [chr(c) for c in range(1, 0x110000) if not 0xD800 <= c < 0xE000]
+    texts = [" ".join(f"x{c}{c}x{c}" for c in points[i : i + 1024]) for i in range(0, len(points), 1024)]
+    for text, want in zip(texts, lib.encode_batch(texts, add_special_tokens=False)):
+        assert own.encode(text) == want.ids, hex(ord(text[1]))
+
+
+def test_prefixes_of_special_strings(spark):
+    lib, counter = tokenizers.Tokenizer.from_file(PATH), prefix_tokens.PrefixCounter(bpe.WordBpe(PATH))
+    count = lambda s: len(lib.encode(s, add_special_tokens=False).ids)
+    texts = [lead + special for lead in ("", "abc ", "abc", "abc!", "é.", "x <|", "a<|endoftext|>", "\x1f") for special in counter.bpe.special]
+    for text in texts:
+        table = counter.table(text)
+        k, special = len(table.words) - 1, table.words[-1]
+        assert [table.count(k, i) for i in range(1, len(special) + 1)] == [count(text[: len(text) - len(special) + i]) for i in range(1, len(special) + 1)], text
+    stored = prefix_tokens.stored_prefixes(frame(spark, [*texts, None, "the thing thonwhering"]), PATH)
+    answers = {r.doc_id: r for r in prefix_tokens.budget_answers(stored, 3).collect()}
+    for r in stored.collect():
+        table = counter.table(texts[r.doc_id] if r.doc_id < len(texts) else "" if r.doc_id == len(texts) else "the thing thonwhering")
+        assert (r.totals, r.inner) == (table.totals, [table.inner(k) for k in range(len(table.words))])
+        a = answers[r.doc_id]
+        assert (a.fit_words, a.fit_tokens) == table.fit(3) and a.all_fits == (table.n_tokens <= 3)
+        assert not a.fit_bytes or table.count(a.fit_words, a.fit_bytes) <= 3
+
+
 # --- duplicates ----------------------------------------------------------------------------------
 
 
@@ -197,6 +223,64 @@ def test_near_copies_by_similarity(spark, nothing):
     assert simhash.near_copy_classes(nothing).count() == 0
 
 
+def brute_classes(texts, words=5, similarity=0.8):
+    """Class of each text by all pairs that share a shingle."""
+    sets = [set(simhash.shingle_set(t or "", words).tolist()) for t in texts]
+    holders = {}
+    for i, s in enumerate(sets):
+        for h in s:
+            holders.setdefault(h, []).append(i)
+    label = list(range(len(texts)))
+
+    def root(i):
+        while label[i] != i:
+            i = label[i]
+        return i
+
+    first = {}
+    for i, t in enumerate(texts):
+        label[root(i)] = root(first.setdefault(t or "", i))
+    for i, s in enumerate(sets):
+        for j in {j for h in s for j in holders[h] if j < i}:
+            if root(i) != root(j) and len(s & sets[j]) >= similarity * len(s | sets[j]):
+                label[root(i)] = root(j)
+    return [root(i) for i in range(len(texts))]
+
+
+def test_near_copies_against_brute_force(spark):
+    """At least 99 of 100 links between different texts are found, and none is made up."""
+    docs = queries.table(spark, "/root/testdata/sf0.01", "documents")
+    base = prose(77, 300).split()
+    variants = [" ".join(w if random.Random(k * 1000 + i).random() > 0.01 * (k % 4) else "other" for i, w in enumerate(base)) for k in range(120)]
+    rows = [(r.doc_id, r.text) for r in docs.select("doc_id", "text").collect()] + [(100_000 + k, t) for k, t in enumerate(variants)]
+    got = {r.doc_id: r.component_id for r in simhash.near_copy_classes(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    want = brute_classes([t for _, t in rows])
+    whole = {}
+    for (i, _), c in zip(rows, want):
+        whole.setdefault(got[i], set()).add(c)
+    assert all(len(c) == 1 for c in whole.values())
+    links = len({t or "" for _, t in rows}) - len(set(want))
+    assert len(set(got.values())) - len(set(want)) <= 0.01 * links
+
+
+def test_chunks_of_large_buckets(spark, monkeypatch):
+    base = prose(78, 200).split()
+    texts = [" ".join([*base[: k % 200], f"n{k}", *base[k % 200 :]]) for k in range(150)] + [prose(300 + k, 60) for k in range(30)]
+    whole = {r.doc_id: r.component_id for r in simhash.near_copy_classes(frame(spark, texts)).collect()}
+    monkeypatch.setattr(simhash, "CHUNK", 16)
+    assert {r.doc_id: r.component_id for r in simhash.near_copy_classes(frame(spark, texts)).collect()} == whole == {i: 0 if i < 150 else i for i in range(180)}
+
+
+def test_one_of_each_keeps_rows_apart(spark):
+    near = prose(5, 400)
+    rows = [(7, near, "a"), (3, near + " more", "b"), (None, near, "c"), (9, prose(6, 80), "d"), (9, prose(8, 80), "e"), (9, prose(8, 80), "e"), (None, None, "f"), (4, "", "g"), (None, prose(9, 50), "h")]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, node string")
+    kept = simhash.one_of_each(docs)
+    assert kept.columns == docs.columns and sorted(r.node for r in kept.collect()) == ["b", "d", "e", "g", "h"]
+    named = spark.createDataFrame([("x", near), ("y", near + " more")], "doc_id string, text string")
+    assert [r.component_id for r in simhash.near_copy_classes(named).collect()] == ["x", "x"]
+
+
 # --- classifiers ---------------------------------------------------------------------------------
 
 
@@ -228,6 +312,34 @@ def test_quality(spark, awkward, nothing):
     none = quality.quality_scores(awkward, labels.where("false")).collect()
     assert len(none) == len(AWKWARD) and {r.score for r in none} == {0.5}
     assert quality.quality_scores(nothing, labels).count() == 0
+    same = [(1, junk(900), 5), (1, prose(900, 80), 6), (None, prose(901, 80), 7), (2, None, 8)]  # ids repeat, are null, columns clash
+    docs = frame(spark, texts).select("doc_id", "text", F.lit(0).alias("score")).unionByName(spark.createDataFrame(same, "doc_id bigint, text string, score int"))
+    kept = quality.accepted(docs, labels)
+    assert kept.columns == docs.columns and {6, 7} <= {r.score for r in kept.collect()} and 5 not in {r.score for r in kept.collect()}
+    assert quality.accepted(nothing, labels).count() == 0
+
+
+def test_quality_against_brute_force(spark):
+    """The same trees grown and walked node by node in plain Python give the same scores; labels of the held-out fold are not used."""
+    texts = [junk(i) if i % 4 == 0 else prose(i, 80) for i in range(120)]
+    labels = spark.createDataFrame([(i, int(i % 4 != 0)) for i in range(120)], "doc_id bigint, quality int")
+    wrong = labels.withColumn("quality", F.when(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0, 1 - F.col("quality")).otherwise(F.col("quality")))
+    got = {r.doc_id: r.score for r in quality.quality_scores(frame(spark, texts), wrong).collect()}
+    rows = [i for i in spark_order(spark, range(120)) if fold_of(i, 5) != 0]
+    x = np.array([quality.statistics(texts[i]) for i in rows])
+    model = trees.boost(x, np.array([float(i % 4 != 0) for i in rows]))
+    for i in range(120):
+        s, total = quality.statistics(texts[i]), model.base
+        for t in range(len(model.leaf)):
+            node = 0
+            while node < model.feature.shape[1]:
+                node = 2 * node + 1 + int(s[model.feature[t, node]] > model.threshold[t, node])
+            total += model.leaf[t, node - model.feature.shape[1]]
+        assert abs(got[i] - 1 / (1 + np.exp(-total))) < 1e-9
+
+
+def spark_order(spark, ids):
+    return [r.id for r in spark.createDataFrame([(i,) for i in ids], "id bigint").orderBy(F.xxhash64("id"), "id").collect()]
 
 
 def test_restoring_and_toxicity(spark, awkward, nothing):
@@ -281,6 +393,15 @@ def test_secrets(spark, awkward, nothing):
     assert secret_scan.scan_report(nothing).count() == 0
 
 
+def test_redaction_leaves_columns_with_the_same_names(spark):
+    key = "9c8b45435718dcc700c184a7e303cdc64c6a8f7f"
+    docs = spark.createDataFrame([(1, f'token = "{key}"', "keepme", 5)], "doc_id bigint, text string, secrets string, secret_candidates int")
+    row = secret_scan.without_secrets(docs).first()
+    assert (row.secrets, row.secret_candidates) == ("keepme", 5) and key not in row.text
+    with pytest.raises(ValueError):
+        secret_scan.scan(docs, secret_scan.fit(secret_scan.labelled_findings(spark, 300)))
+
+
 def test_secrets_inside_longer_words(spark):
     key, ghp = "9c8b45435718dcc700c184a7e303cdc64c6a8f7f", "ghp_x7Rk2mQ9ZtLw4VbN8sYc3HdJf6GpAe1UoTi5"
     held = [(f"see https://host.example.com/p?page=2&token={key} now", key), (f"run,4711,{ghp},x", ghp), (f'a {{"a":1,"token":"{key}"}} b', key), (f"x='1',password='{key}';", key)]
@@ -324,10 +445,35 @@ def test_mixing_reaches_targets(spark, awkward, nothing):
     assert kept.columns == docs.columns and {r.doc_id % 3 for r in kept.collect()} >= {1, 2}
     assert mixing.mixed(awkward, labels.where("false"), {"a": 1.0, "b": 1.0}).count() == len(AWKWARD)
     assert mixing.mixed(nothing, labels, {"good": 1.0}).count() == 0
+    clash = docs.select("doc_id", "text", F.lit(9).alias("copy"), F.lit("x").alias("copies"), F.lit(1.5).alias("drawn"))
+    twice = mixing.resampled(clash, labels, {"good": 0.8, "junk": 0.2}, low=2.0, high=2.0)
+    assert twice.columns == clash.columns and twice.count() == 2 * len(texts) and {(r.copy, r.copies, r.drawn) for r in twice.collect()} == {(9, "x", 1.5)}
+    same_id = docs.withColumn("doc_id", F.lit(0).cast("bigint"))
+    only = mixing.resampled(same_id, labels.where("doc_id = 0").unionByName(spark.createDataFrame([(0, "good")], labels.schema)), {"good": 1.0, "junk": 0.0})
+    assert only.columns == docs.columns
+    assert mixing.resampled(nothing, labels, {"good": 1.0}).count() == 0
     with pytest.raises(ValueError):
         mixing.mixed(docs, labels, {"good": -1.0})
 
 
+def test_rates_against_a_plain_descent(spark):
+    """Cells and passes lead where projected gradient descent over single documents leads: the targets are met."""
+    r = np.random.default_rng(3)
+    p = r.dirichlet([0.6, 0.6, 0.6], 400)
+    n = r.integers(1, 200, 400)
+    table = spark.createDataFrame([(i, int(a), b.tolist()) for i, (a, b) in enumerate(zip(n, p))], "doc_id bigint, n_tokens bigint, p array<double>").repartition(5)
+    tokens, means = mixing.cells(table, 3)
+    assert tokens.sum() == n.sum() and np.allclose(tokens @ means, n @ p) and len(tokens) < 400
+    weights = np.array([0.6, 0.3, 0.1])
+    steps, target, expected = mixing.fit_rates(table, weights, 0.0, 4.0, None)
+    rate = mixing.rates(p, steps, 0.0, 4.0)[0]
+    assert np.allclose((n * rate) @ p, expected) and np.abs(expected - target).max() < 2e-3 * target.sum()
+    plain, scale = np.ones(400), np.maximum(target, 0.05 * target.sum())
+    for _ in range(4000):
+        plain = np.clip(plain - 1e-4 * n.mean() * p @ (((n * plain) @ p - target) / scale**2 * target.sum()), 0, 4)
+    assert np.abs((n * plain) @ p - target).max() < 0.02 * target.sum()
+
+
 def test_a_scarce_domain_does_not_thin_the_rest(spark, caplog):
     word = {"en": "thing other on ", "de": "ung sch erlich ", "fr": "que eau ment "}
     lang = lambda i: "de" if i % 50 == 1 else "fr" if i % 50 == 2 else "en"
@@ -411,6 +557,19 @@ def test_every_operator_is_registered():
     assert sorted(int(re.match(r"op(\d+)_", n)[1]) for n in queries.QUERIES) == list(range(1, 11))
 
 
+def test_pipeline_stages_on_awkward_rows(spark, sf, awkward, nothing):
+    import corpus_pipeline as p
+
+    extra = lambda df: df.select("doc_id", "text", "lang", "source", "n_chars", F.lit("keep").alias("secrets"), F.lit(3).alias("copies"), F.lit(4).alias("score"))
+    docs = extra(awkward.unionByName(awkward.where("doc_id < 3")))
+    for name, stage in p.STAGES[:-1]:
+        kept, none = stage(spark, docs, sf), stage(spark, extra(nothing), sf)
+        assert kept.columns == docs.columns and {(r.secrets, r.copies, r.score) for r in kept.collect()} <= {("keep", 3, 4)}, name
+        assert none.count() == 0, name
+    assert p.STAGES[1][1](spark, docs, sf).count() == len({t or "" for t in AWKWARD if (t or "").strip()}) - 1 + 1  # "a" and "A a" differ; blank texts are one
+    assert p.STAGES[-1][1](spark, docs, sf).count() == docs.count()
+
+
 def test_pipeline(spark, sf):
     import corpus_pipeline as p
 
