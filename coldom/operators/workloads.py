@@ -96,6 +96,18 @@ def heterogeneous(gtds: DataFrame, names: Sequence[str], columns: int = 120, ten
     return parts.distinct()
 
 
+def overlapping(gtds: DataFrame, pairs: Sequence[tuple[str, str]], columns: int = 40, tenths: int = 8) -> tuple[DataFrame, DataFrame]:
+    """(cells, true domains) where domains share terms: each is the union of two known ones, and its columns hold most of both."""
+    cells = truth = None
+    for first, second in pairs:
+        name = f"{first}+{second}"
+        own = gtds.where(F.col("gtd").isin(first, second)).select(F.lit(name).alias("gtd"), "term").distinct()
+        part = own.withColumn("k", F.explode(F.sequence(F.lit(0), F.lit(columns - 1)))).where((_digest("over") + F.col("k") * 7919) % 10 < tenths)
+        part = part.select(F.concat(F.lit(f"over.{name}/"), F.col("k").cast("string")).alias("column_id"), "term")
+        cells, truth = (part, own) if cells is None else (cells.unionByName(part), truth.unionByName(own))
+    return cells, truth
+
+
 def ambiguous(cells: DataFrame, names: str = "cust.name/", adjectives: str = "part.adj/") -> DataFrame:
     """Forty columns of customer names with a few adjectives among them, and ten of nations with hub terms."""
     pick = lambda prefix: cells.where(F.col("column_id").startswith(prefix)).select("term").distinct()

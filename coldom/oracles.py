@@ -258,9 +258,9 @@ def with_sweep(p: Plan, levels: tuple[float, ...]) -> Plan:
 RELEVANT = "SELECT gtd, term FROM ({truth}) WHERE gtd IN (SELECT t.gtd FROM ({truth}) t JOIN cells c ON t.term = c.term)"
 
 
-def methods(label: str, plan: Plan, levels: tuple[float, ...]) -> str:
+def methods(label: str, plan: Plan, levels: tuple[float, ...], truth: str | None = None) -> str:
     """Best F and number of clusters of the engine, of all sweep candidates and of the tuned sweep, for the true domains that the corpus meets."""
-    p = with_sweep(scores(strong("column_local", plan=plan), truth=RELEVANT.format(truth=truth_sql())), levels)
+    p = with_sweep(scores(strong("column_local", plan=plan), truth=RELEVANT.format(truth=truth or truth_sql())), levels)
     p.add("grid", "SELECT t / 10.0::DOUBLE AS m, h::INTEGER AS h FROM range(1, 10) a(t), (VALUES (1), (3), (5), (7)) b(h)")
     p.add("fit", "SELECT g.m, g.h, b.cid FROM grid g JOIN cbest b ON round(b.jaccard, 12) >= g.m JOIN (SELECT DISTINCT cid, height FROM cand) c ON c.cid = b.cid AND c.height <= g.h")
     p.add("won", "SELECT m, h, sum(f) AS s FROM (SELECT f.m, f.h, s.gtd, max(s.f1) AS f FROM fit f JOIN csc s ON f.cid = s.cid GROUP BY 1, 2, 3) GROUP BY 1, 2")
@@ -305,6 +305,12 @@ def heterogeneous_sql(names: tuple[str, ...], columns: int = 120, tenths: int =
     return f"SELECT DISTINCT 'het/' || CAST(k AS VARCHAR) AS column_id, term FROM ({truth_sql()}) JOIN (VALUES {listed}) v(name, i) ON gtd = name CROSS JOIN range(0, {columns}) r(k) WHERE (k % {d} = i OR (k % 2 = 1 AND (k // {d}) % {d} = i)) AND ({digest('het')} + k * 7919) % 10 < {tenths}"
 
 
+def overlapping_sql(pairs: tuple[tuple[str, str], ...], columns: int = 40, tenths: int = 8) -> tuple[str, str]:
+    """(cells, true domains)"""
+    truth = " UNION ".join(f"SELECT '{a}+{b}' AS gtd, term FROM ({truth_sql()}) WHERE gtd IN ('{a}', '{b}')" for a, b in pairs)
+    return f"SELECT 'over.' || gtd || '/' || CAST(k AS VARCHAR) AS column_id, term FROM ({truth}) CROSS JOIN range(0, {columns}) r(k) WHERE ({digest('over')} + k * 7919) % 10 < {tenths}", truth
+
+
 def variants_sql(percents: tuple[int, ...], trials: int) -> str:
     """Cells of the star corpus once for each large domain, share and trial, thinned."""
     grid = f"(SELECT p.percent, t.trial FROM (VALUES {', '.join(f'({p})' for p in percents)}) p(percent) CROSS JOIN range(1, {trials + 1}) t(trial))"

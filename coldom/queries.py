@@ -20,6 +20,7 @@ ORACLES: dict[str, str] = {}
 
 SHORT = {"first": "first_block", "before": "before_noise", "local": "column_local"}
 SHARES, SIZES = tuple(range(10, 100, 10)), (5, 10, 15)
+OVERLAPS = (("nation", "source"), ("brand", "source"))
 MIXED = ("nation", "brand", "type", "source")
 
 
@@ -420,10 +421,12 @@ def methods_per_slice(spark: SparkSession, d: str) -> DataFrame:
 
 
 def methods_on_hard_columns(spark: SparkSession, d: str) -> DataFrame:
-    """The three methods where columns are incomplete and mixed (``heterogeneous``), and where names are ambiguous and hubs join domains (``ambiguous``)."""
+    """The three methods where columns are incomplete and mixed (``heterogeneous``), where names are ambiguous and hubs join domains (``ambiguous``), and where domains share many terms (``overlapping``)."""
     truth = durable(corpus.truth(spark, d))
     mixed = method_rows(discover(workloads.heterogeneous(truth, MIXED)), "heterogeneous", truth)
-    return mixed.unionByName(method_rows(discover(workloads.ambiguous(corpus.build(spark, d))), "ambiguous", truth))
+    cells, own = workloads.overlapping(truth, OVERLAPS)
+    both = mixed.unionByName(method_rows(discover(workloads.ambiguous(corpus.build(spark, d))), "ambiguous", truth))
+    return both.unionByName(method_rows(discover(cells), "overlapping", own))
 
 
 def _joined(parts: list[str]) -> str:
@@ -431,7 +434,8 @@ def _joined(parts: list[str]) -> str:
 
 
 put("methods_per_slice", methods_per_slice, _joined([O.methods(n, O.Plan(O.cells_sql(corpus.families(n))), baselines.LEVELS) for n in (*corpus.SLICES, "star")]))
-put("methods_on_hard_columns", methods_on_hard_columns, _joined([O.methods("heterogeneous", O.Plan(O.heterogeneous_sql(MIXED)), baselines.LEVELS), O.methods("ambiguous", O.Plan(O.ambiguous_sql()), baselines.LEVELS)]))
+_OVER, _OVER_TRUTH = O.overlapping_sql(OVERLAPS)
+put("methods_on_hard_columns", methods_on_hard_columns, _joined([O.methods("heterogeneous", O.Plan(O.heterogeneous_sql(MIXED)), baselines.LEVELS), O.methods("ambiguous", O.Plan(O.ambiguous_sql()), baselines.LEVELS), O.methods("overlapping", O.Plan(_OVER), baselines.LEVELS, _OVER_TRUTH)]))
 put("overlap_union_pairs", lambda s, d: baselines.overlapping_columns(classes(corpus.build(s, d)).eq_columns, 0.5), O.Plan().add("nn", "SELECT column_id, count(*) AS n FROM cells GROUP BY 1").add("mm", "SELECT x.column_id AS a, y.column_id AS b, count(*) AS inter FROM cells x JOIN cells y ON x.term = y.term AND x.column_id < y.column_id GROUP BY 1, 2").query("SELECT a, b, inter, x.n + y.n - inter AS uni FROM mm JOIN nn x ON a = x.column_id JOIN nn y ON b = y.column_id WHERE 2 * inter >= x.n + y.n - inter"))
 put("name_groups", lambda s, d: baselines.by_name(corpus.columns_meta(corpus.build(s, d))), O.Plan().query("SELECT lower(split_part(column_id, '/', 1)) AS attribute, count(DISTINCT column_id) AS n_columns FROM cells GROUP BY 1"))
 
