@@ -48,7 +48,8 @@ def op3_prefix_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_suffix_family_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return suffix_dedup.remove_repeats(table(spark, sf_dir, "documents"))
+    found = suffix_dedup.remove_repeats(table(spark, sf_dir, "documents"), with_text=True)
+    return found.select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", (F.col("n_removed") > 0).alias("repeats"), "kept_text")
 
 
 def op5_noisy_channel_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -20,6 +20,9 @@ group, and consecutive windows with one minimizer travel as one span.
    entries give windows that certainly repeat and bounds for those that may.
    Windows in between, if any, are counted one by one by 128-bit digests.
 
+``StoredFamily`` keeps the levels as tables, so that a new batch of documents is
+scanned against what came before it.
+
 Null and empty texts, and texts shorter than ``length``, lose nothing. Copies of
 a long text are removed whole, everywhere, repeated rows included. Very long
 texts are worked off in overlapping pieces. Other columns are not looked at.
@@ -28,13 +31,14 @@ texts are worked off in overlapping pieces. Other columns are not looked at.
 from __future__ import annotations
 
 import hashlib
+import uuid
 from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from coldom.llm.rows import map_arrow
@@ -376,24 +380,109 @@ def cut(raw: bytes, cuts: list[tuple[int, int]]) -> tuple[bytes, int, int]:
     return b"".join(kept), removed, n_spans
 
 
-def remove_repeats(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text_col: str = "text", with_bytes: bool = False) -> DataFrame:
-    """``doc_id, n_bytes, n_removed, n_spans, kept_sha256`` and, if asked for, the remaining bytes ``kept``."""
+def without_cuts(rows: DataFrame, cuts: DataFrame, with_bytes: bool = False, with_text: bool = False) -> DataFrame:
+    """What is left of ``rows`` (:func:`keyed`) without ``cuts``; ``kept`` are the bytes, ``kept_text`` the same as text, with a mark for a character that was cut through."""
+    joined = rows.join(cuts, "key", "left").select("doc_id", "text", "cuts")
+    names = ["n_bytes", "n_removed", "n_spans", "kept_sha256", *["kept"] * with_bytes, *["kept_text"] * with_text]
+    kinds = {"n_bytes": pa.int64(), "n_removed": pa.int64(), "n_spans": pa.int64(), "kept_sha256": pa.string(), "kept": pa.binary(), "kept_text": pa.string()}
+
+    def make():
+        def batch(b: pa.RecordBatch) -> dict:
+            out: dict[str, list] = {n: [] for n in names}
+            for text, found in zip(b.column("text").to_pylist(), b.column("cuts").to_pylist()):
+                raw = text.encode()
+                kept, removed, n = cut(raw, [(c["start"], c["stop"]) for c in found or ()])
+                values = {"n_bytes": len(raw), "n_removed": removed, "n_spans": n, "kept_sha256": hashlib.sha256(kept).hexdigest(), "kept": kept, "kept_text": kept.decode(errors="replace") if with_text else ""}
+                for k in names:
+                    out[k].append(values[k])
+            return {"doc_id": b.column("doc_id")} | {k: pa.array(c, kinds[k]) for k, c in out.items()}
+
+        return batch
+
+    kind = rows.schema["doc_id"].dataType.simpleString()
+    sql = {"kept": "binary", "kept_sha256": "string", "kept_text": "string"}
+    return map_arrow(joined, f"doc_id {kind}, " + ", ".join(f"{k} {sql.get(k, 'bigint')}" for k in names), make)
+
+
+def remove_repeats(docs: DataFrame, length: int = 400, id_col: str = "doc_id", text_col: str = "text", with_bytes: bool = False, with_text: bool = False) -> DataFrame:
+    """``doc_id, n_bytes, n_removed, n_spans, kept_sha256`` and, if asked for, what remains as bytes ``kept`` or as ``kept_text``."""
     rows = keyed(docs, id_col, text_col)
-    joined = rows.join(repeated_spans(rows, length), "key", "left").select("doc_id", "text", "cuts")
+    return without_cuts(rows, repeated_spans(rows, length), with_bytes, with_text)
+
+
+# --- an index that batches are added to ----------------------------------------------------------
+
+
+def span_entries(rows: DataFrame, length: int) -> DataFrame:
+    """``mini, key, start, run, off, raw``: every span with its bytes."""
 
     def make():
         def batch(b: pa.RecordBatch) -> dict:
             out: list[tuple] = []
-            for text, cuts in zip(b.column("text").to_pylist(), b.column("cuts").to_pylist()):
+            for key, text in zip(b.column("key").to_pylist(), b.column("text").to_pylist()):
                 raw = text.encode()
-                kept, removed, n = cut(raw, [(c["start"], c["stop"]) for c in cuts or ()])
-                out.append((len(raw), removed, n, hashlib.sha256(kept).hexdigest(), kept if with_bytes else None))
-            columns = list(zip(*out))
-            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.binary())
-            names = ("n_bytes", "n_removed", "n_spans", "kept_sha256", "kept")
-            return {"doc_id": b.column("doc_id")} | {k: pa.array(c, t) for k, c, t in zip(names, columns, kinds) if with_bytes or k != "kept"}
+                out += [(mini, key, s, r, off, raw[s : s + r + length - 1]) for mini, s, r, off in spans(raw, length)]
+            kinds = {"mini": pa.int64(), "key": pa.string(), "start": pa.int32(), "run": pa.int32(), "off": pa.int32(), "raw": pa.binary()}
+            return {k: pa.array(c, t) for (k, t), c in zip(kinds.items(), list(zip(*out)) or [()] * 6)}
 
         return batch
 
-    kind = rows.schema["doc_id"].dataType.simpleString()
-    return map_arrow(joined, f"doc_id {kind}, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string" + ", kept binary" * with_bytes, make)
+    long = rows.where(F.octet_length("text") >= length).select("key", "text")
+    return map_arrow(long, "mini bigint, key string, start int, run int, off int, raw binary", make)
+
+
+class StoredFamily:
+    """The logarithmic family as tables below ``root``, for corpora that grow batch by batch.
+
+    A level holds the spans of its batches in the order of minimizer and bytes, a
+    suffix array taken at the minimizers. ``add`` sorts a batch's spans, scans
+    them against themselves and against the entries of each level with the same minimizers, and
+    merges levels of equal rank, so a span is rewritten a logarithmic number of times. The list of
+    levels is written last: a batch that fails leaves the family as it was.
+    """
+
+    def __init__(self, spark: SparkSession, root: str, length: int = 400):
+        self.spark, self.root, self.length = spark, root.rstrip("/"), length
+
+    def levels(self) -> list[tuple[int, str]]:
+        """(rank, table) of the levels, ranks falling."""
+        versions = self._versions()
+        if not versions:
+            return []
+        rows = self.spark.read.schema("rank int, path string").json(f"{self.root}/levels-{versions[-1]}").collect()
+        return sorted(((r.rank, r.path) for r in rows), reverse=True)
+
+    def _versions(self) -> list[int]:
+        done = self.spark.sparkContext._jvm.org.apache.hadoop.fs.Path(f"{self.root}/levels-*/_SUCCESS")
+        found = done.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).globStatus(done) or ()
+        return sorted(int(f.getPath().getParent().getName().removeprefix("levels-")) for f in found)
+
+    def _write(self, entries: DataFrame) -> str:
+        path = f"{self.root}/level-{uuid.uuid4().hex}"
+        parts = max(1, int(self.spark.conf.get("spark.sql.shuffle.partitions")))
+        entries.repartitionByRange(parts, "mini", "raw").sortWithinPartitions("mini", "raw").write.parquet(path)
+        return path
+
+    def _repeats(self, entries: DataFrame) -> DataFrame:
+        """Repeated windows among entries whose minimizer occurs more than once."""
+        groups = entries.groupBy("mini").agg(F.count("*").alias("contents")).where("contents > 1")
+        met = stored(entries.join(groups, "mini"), "family-entries")
+        small = _index(met.where(F.col("contents") <= HOT), self.length)
+        return small.unionByName(_large_groups(met.where(F.col("contents") > HOT), self.length))
+
+    def add(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+        """``key, start, stop``: what the batch makes repeat, in its own documents and in those before; keys as of :func:`keyed`."""
+        read = self.spark.read.parquet
+        levels, version = self.levels(), (self._versions() or [-1])[-1] + 1
+        rank, path = 0, self._write(span_entries(keyed(docs, id_col, text_col), self.length))
+        new = read(path)
+        found, minis = self._repeats(new), new.select("mini").distinct()
+        for _, old in levels:
+            found = found.unionByName(self._repeats(new.unionByName(read(old).join(minis, "mini", "left_semi"))))
+        found = stored(found.distinct(), "family-cuts")
+        while levels and levels[-1][0] == rank:
+            _, old = levels.pop()
+            path = self._write(read(path).unionByName(read(old)))
+            rank += 1
+        self.spark.createDataFrame([*levels, (rank, path)], "rank int, path string").coalesce(1).write.json(f"{self.root}/levels-{version}")
+        return found

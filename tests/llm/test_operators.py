@@ -146,6 +146,44 @@ def test_suffix_dedup_on_awkward_rows(spark, awkward, nothing):
     assert [r.n_removed == r.n_bytes for r in suffix_dedup.remove_repeats(same).collect()] == [True, True]
 
 
+def test_stored_family_in_batches(spark, tmp_path, monkeypatch):
+    r = random.Random(6)
+    passage = prose(11, 40)
+    texts = [prose(200 + i, 25) + (passage if r.random() < 0.5 else "") + prose(300 + i, 20) for i in range(16)]
+    texts += [texts[2], None, "", "ab" * 200, texts[5][:120]]
+    docs = frame(spark, texts)
+    for hot in (256, 3):
+        monkeypatch.setattr(suffix_dedup, "HOT", hot)
+        family, found = suffix_dedup.StoredFamily(spark, f"file://{tmp_path}/family-{hot}", 80), None
+        for k, ranks in enumerate([[0], [1], [1, 0], [2]]):
+            cuts = family.add(docs.where(F.col("doc_id") % 4 == k))
+            found = cuts if found is None else found.unionByName(cuts)
+            assert [rank for rank, _ in family.levels()] == ranks
+        both = found.groupBy("key").agg(F.collect_set(F.struct("start", "stop")).alias("cuts"))
+        rows = suffix_dedup.without_cuts(suffix_dedup.keyed(docs, "doc_id", "text"), both).orderBy("doc_id").collect()
+        assert [(x.n_bytes, x.n_removed, x.n_spans, x.kept_sha256) for x in rows] == brute_removed(texts, 80)
+
+
+def test_every_planted_passage_of_four_hundred_bytes_goes(spark):
+    """Passages of over 50 words that documents share: the bytes of every one that has 400 go, shorter ones stay by contract."""
+    docs = queries.table(spark, "/root/testdata/sf0.01", "documents").select("doc_id", "text").collect()
+    words = {r.doc_id: (r.text or "").split(" ") for r in docs}
+    runs = {}
+    for i, w in words.items():
+        for k in range(len(w) - 50):
+            runs.setdefault(hash(tuple(w[k : k + 51])), set()).add(i)
+    shared = {i for s in runs.values() if len(s) > 1 for i in s}
+    count, raws = {}, {r.doc_id: (r.text or "").encode() for r in docs}
+    for raw in raws.values():
+        for k in range(len(raw) - 399):
+            h = hash(raw[k : k + 400])
+            count[h] = count.get(h, 0) + 1
+    long = {i for i, raw in raws.items() if any(count[hash(raw[k : k + 400])] > 1 for k in range(len(raw) - 399))}
+    found = {r.doc_id: r for r in queries.op4_suffix_family_dedup(spark, "/root/testdata/sf0.01").collect()}
+    assert {i for i, r in found.items() if r.repeats} == long and len(shared & long) > 0.8 * len(shared)
+    assert all((r.n_removed == 0) == (r.kept_text == (raws[i].decode())) for i, r in found.items())
+
+
 def test_pieces_of_long_texts_overlap(monkeypatch):
     raw = prose(7, 4000).encode()
     whole = [w for _, s, n, _ in suffix_dedup.spans(raw, 100) for w in range(s, s + n)]
