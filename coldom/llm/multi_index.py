@@ -7,6 +7,11 @@ with the two centroids, over a heap, until the cells passed hold at least
 ``share`` of all vectors (and ``least`` of them); entries of these cells are
 reranked by the true inner product.
 
+The centroids of a half grow with the square root of the number of vectors (up to ``MOST``), so cells stay
+small. The share is measured unless it is given: ``probes`` vectors are searched exactly in one pass over all, and the walk must
+have met ``recall`` of their true neighbours. Vectors without structure need a
+large share whatever the index; the measured one is logged.
+
 Cells are packed into parts of about ``part_rows`` vectors and large cells are
 split over several, so one value shared by many rows fills no single task. A
 query is sent once to each part where it has cells, in blocks of bounded size.
@@ -20,6 +25,7 @@ gives an empty result, fewer than ``k`` candidates are all returned.
 from __future__ import annotations
 
 import heapq
+import logging
 from bisect import bisect_right
 
 import numpy as np
@@ -29,7 +35,10 @@ from pyspark.sql import functions as F
 
 from coldom.plans.durable import stored
 
+log = logging.getLogger(__name__)
+
 QUERY_BLOCK = 1 << 15
+MOST = 512  # centroids of a half: cells are their square, and a table of cells is sent to every task
 
 
 def valid(rows: DataFrame, id_col: str, vec_col: str) -> DataFrame:
@@ -109,7 +118,38 @@ def parts_of(sizes: np.ndarray, part_rows: int) -> tuple[np.ndarray, np.ndarray,
     return first, spread, part + 1
 
 
-def search(rows: DataFrame, is_query, k: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", centroids: int = 24, share: float = 0.65, least: int = 2000, part_rows: int = 4096, max_fit: int = 20_000) -> DataFrame:
+def measured_share(filed: DataFrame, halves: tuple[np.ndarray, np.ndarray], sizes: np.ndarray, k: int, probes: int, recall: float) -> float:
+    """The share of all entries that walks must pass to meet ``recall`` of the true ``k`` nearest of some vectors (those with the smallest hash of their id)."""
+    some = filed.orderBy(F.xxhash64("vec_id"), "vec_id").limit(probes).select("vec_id", "v").collect()
+    asked, half, n = np.array([r.v for r in some], float), halves[0].shape[1], int(sizes.sum())
+    own = [r.vec_id for r in some]
+
+    def near(batches):
+        held: list[list[tuple[float, int]]] = [[] for _ in own]
+        for b in batches:
+            if not b.num_rows:
+                continue
+            v = b.column("v").flatten().to_numpy().reshape(b.num_rows, -1)
+            score, cell, ids = asked @ v.T, b.column("cell").to_numpy(), b.column("vec_id").to_pylist()
+            for q, i in enumerate(own):
+                at = np.argsort(-score[q], kind="stable")[: k + 1].tolist()
+                held[q] = sorted(held[q] + [(float(score[q, j]), int(cell[j])) for j in at if ids[j] != i], reverse=True)[:k]
+        flat = [(q, s, c) for q, found in enumerate(held) for s, c in found]
+        if flat:
+            query, score, cell = zip(*flat)
+            yield pa.RecordBatch.from_pydict({"q": pa.array(query, pa.int32()), "s": pa.array(score, pa.float64()), "cell": pa.array(cell, pa.int32())})
+
+    rank = F.row_number().over(Window.partitionBy("q").orderBy(F.desc("s"), "cell"))
+    best_cells = filed.select("vec_id", "v", "cell").mapInArrow(near, "q int, s double, cell int").withColumn("r", rank).where(F.col("r") <= k).select("q", "cell").collect()  # probes x k rows
+    needed: list[float] = []
+    for q, vector in enumerate(asked):
+        order = walk(halves[0] @ vector[:half], halves[1] @ vector[half:], sizes, n)
+        passed = dict(zip(order, np.cumsum(sizes[order]).tolist()))
+        needed += [passed[c] / n for i, c in best_cells if i == q]
+    return float(np.quantile(needed, recall, method="higher")) if needed else 1.0
+
+
+def search(rows: DataFrame, is_query, k: int = 20, id_col: str = "vec_id", vec_col: str = "embedding", centroids: int | None = None, share: float | None = None, least: int = 2000, part_rows: int = 4096, max_fit: int = 20_000, probes: int = 128, recall: float = 0.96) -> DataFrame:
     """``query_id, rank, vec_id, score``: for each row where ``is_query`` holds its ``k`` nearest found."""
     spark = rows.sparkSession
     vectors = valid(rows, id_col, vec_col)
@@ -118,6 +158,8 @@ def search(rows: DataFrame, is_query, k: int = 20, id_col: str = "vec_id", vec_c
     if not len(sample):
         return spark.createDataFrame([], f"query_id {kind}, rank int, vec_id {kind}, score double")
     half = sample.shape[1] // 2
+    if centroids is None:
+        centroids = int(np.clip(np.sqrt(vectors.count()) / 4, 8, MOST))
     halves = k_means(sample[:, :half], centroids), k_means(sample[:, half:], centroids)
     per = len(halves[1])
 
@@ -132,7 +174,10 @@ def search(rows: DataFrame, is_query, k: int = 20, id_col: str = "vec_id", vec_c
     for cell, n in filed.groupBy("cell").count().collect():
         sizes[cell] = n
     first, spread, n_parts = parts_of(sizes, part_rows)
-    wanted = max(least, int(share * sizes.sum()))
+    if share is None:
+        share = 1.0 if sizes.sum() <= least else measured_share(filed, halves, sizes, k, probes, recall)
+        log.info("cells that hold %.3f of all vectors are reranked", share)
+    wanted = max(least, int(np.ceil(share * sizes.sum())))
     query_rows = filed.where(is_query)
     blocks = max(1, -(-query_rows.count() // QUERY_BLOCK))
 
@@ -150,9 +195,15 @@ def search(rows: DataFrame, is_query, k: int = 20, id_col: str = "vec_id", vec_c
                         out[key].append(x)
             yield pa.RecordBatch.from_arrays([pa.array(out["query_id"], b.schema.field("vec_id").type), pa.array(out["v"], pa.list_(pa.float64())), pa.array(out["part"], pa.int32()), pa.array(out["cells"], pa.list_(pa.int32()))], list(out))
 
-    at = F.array(*[F.lit(int(x)) for x in first]), F.array(*[F.lit(int(x)) for x in spread])
-    place = F.element_at(at[0], F.col("cell") + 1) + F.pmod(F.xxhash64("vec_id"), F.element_at(at[1], F.col("cell") + 1).cast("bigint"))
-    entries = filed.select("vec_id", "v", "cell", place.cast("int").alias("part"), F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"))
+    def place(batches):
+        """The part of each entry."""
+        for b in batches:
+            cell, h = b.column("cell").to_numpy(), b.column("h").to_numpy()
+            part = (first[cell] + np.mod(h, spread[cell])).astype(np.int32) if b.num_rows else np.zeros(0, np.int32)
+            yield pa.RecordBatch.from_arrays([b.column("vec_id"), b.column("v"), b.column("cell"), pa.array(part)], ["vec_id", "v", "cell", "part"])
+
+    placed = filed.select("vec_id", "v", "cell", F.xxhash64("vec_id").alias("h")).mapInArrow(place, f"vec_id {kind}, v array<double>, cell int, part int")
+    entries = placed.select("*", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"))
     asked = query_rows.select("vec_id", "v").mapInArrow(deal, f"query_id {kind}, v array<double>, part int, cells array<int>")
     asked = asked.withColumn("block", F.pmod(F.xxhash64("query_id"), F.lit(blocks)).cast("int"))
 

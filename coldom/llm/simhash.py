@@ -170,6 +170,7 @@ def near_duplicates(docs: DataFrame, words: int = 3, radius: int = 3, id_col: st
 # --- near copies by a similarity of shingle sets -------------------------------------------------
 
 TABLES, MINIMA, NEAREST = 16, 4, 4
+RESIDUES = 1 << 20
 CHUNK = 1 << 15
 _FACTORS = np.random.default_rng(17).integers(0, 1 << 63, TABLES * MINIMA, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _MIX = np.uint64(0x9E6C63D0676A9A99)
@@ -374,9 +375,11 @@ def shingle_set(text: str, words: int) -> np.ndarray:
 
 
 def confirmed(pairs: DataFrame, texts: DataFrame, words: int, similarity: float) -> DataFrame:
-    """The pairs whose texts' sets of shingles have the similarity."""
+    """The pairs whose texts' sets of shingles have the similarity. Only texts with a wanted node's residue are moved."""
     wanted = pairs.select(F.col("src").alias("node")).unionByName(pairs.select(F.col("dst").alias("node"))).distinct()
-    known = durable(texts.join(wanted, "node").groupBy("node").agg(F.min("text").alias("text")))
+    residue = F.pmod(F.col("node"), F.lit(RESIDUES))
+    some = texts.join(F.broadcast(wanted.select(residue.alias("residue")).distinct()), residue == F.col("residue"), "left_semi")  # at most RESIDUES rows are broadcast
+    known = durable(some.join(wanted, "node").groupBy("node").agg(F.min("text").alias("text")))
     side = lambda c, t: known.select(F.col("node").alias(c), F.col("text").alias(t))
     both = pairs.join(side("src", "a"), "src").join(side("dst", "b"), "dst").select("src", "dst", "a", "b")
 
@@ -476,8 +479,9 @@ def one_of_each(docs: DataFrame, words: int = 5, similarity: float = 0.8, id_col
     """
     rows = with_nodes(docs, id_col, text_col)
     classes = near_copy_nodes(rows.select("node", "text"), words, similarity)
-    order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "node")
-    first = rows.select("doc_id", "node").distinct().join(classes, "node").groupBy("component").agg(F.min(order).alias("first")).select("first.doc_id", "first.node")
-    whole = docs.select(F.col(id_col).alias("doc_id"), F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))).alias("node"), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
-    same = whole["doc_id"].eqNullSafe(first["doc_id"]) & (whole["node"] == first["node"])
-    return whole.join(first, same, "left_semi").dropDuplicates(["node"]).select("row.*")
+    order = lambda *more: F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", *more)
+    least = rows.groupBy("node").agg(F.min(order()).alias("least")).select("node", "least.doc_id")
+    first = least.join(classes, "node").groupBy("component").agg(F.min(order("node")).alias("first")).select("first.node")
+    whole = docs.select(F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))).alias("node"), F.col(id_col).alias("doc_id"), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
+    kept = whole.join(first, "node", "left_semi")  # the one time that whole rows are moved
+    return kept.groupBy("node").agg(F.min_by("row", order()).alias("row")).select("row.*")

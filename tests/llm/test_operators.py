@@ -604,7 +604,7 @@ def test_pipeline_stages_on_awkward_rows(spark, sf, awkward, nothing):
         kept, none = stage(spark, docs, sf), stage(spark, extra(nothing), sf)
         assert kept.columns == docs.columns and {(r.secrets, r.copies, r.score) for r in kept.collect()} <= {("keep", 3, 4)}, name
         assert none.count() == 0, name
-    assert p.STAGES[1][1](spark, docs, sf).count() == len({t or "" for t in AWKWARD if (t or "").strip()}) - 1 + 1  # "a" and "A a" differ; blank texts are one
+    assert p.STAGES[1][1](spark, docs, sf).count() == len({t for t in AWKWARD if t and t.strip(" \n\t")}) + 1  # blank texts are one
     assert p.STAGES[-1][1](spark, docs, sf).count() == docs.count()
 
 
