@@ -165,3 +165,61 @@ def rel_arrays(spark: SparkSession, d: str) -> DataFrame:
 def rel_sessions(spark: SparkSession, d: str) -> DataFrame:
     w = F.session_window("ts", "12 hours")
     return table(spark, d, "events").groupBy("user_id", w).agg(F.count("*").alias("n")).groupBy("user_id").agg(F.count("*").alias("n_sessions"))
+
+
+@_query("SELECT l_returnflag, l_linestatus, count(*) AS n, grouping(l_returnflag, l_linestatus)::BIGINT AS g FROM lineitem GROUP BY GROUPING SETS ((l_returnflag, l_linestatus), (l_linestatus), ())")
+def rel_grouping_sets(spark: SparkSession, d: str) -> DataFrame:
+    rows = table(spark, d, "lineitem").select("l_returnflag", "l_linestatus")
+    return rows.groupingSets([["l_returnflag", "l_linestatus"], ["l_linestatus"], []], "l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), F.grouping_id().cast("bigint").alias("g"))
+
+
+@_query("SELECT c_custkey, round(percent_rank() OVER w, 9) AS share, round(cume_dist() OVER w, 9) AS below, nth_value(c_custkey, 2) OVER f AS second, last_value(c_custkey) OVER f AS last, lead(c_custkey) OVER w AS next FROM customer WINDOW w AS (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey), f AS (PARTITION BY c_nationkey ORDER BY c_acctbal, c_custkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")
+def rel_positions(spark: SparkSession, d: str) -> DataFrame:
+    w = Window.partitionBy("c_nationkey").orderBy("c_acctbal", "c_custkey")
+    whole = w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return table(spark, d, "customer").select(
+        "c_custkey", F.round(F.percent_rank().over(w), 9).alias("share"), F.round(F.cume_dist().over(w), 9).alias("below"),
+        F.nth_value("c_custkey", 2).over(whole).alias("second"), F.last("c_custkey").over(whole).alias("last"), F.lead("c_custkey").over(w).alias("next"),
+    )
+
+
+@_query("(SELECT c_mktsegment AS x FROM customer EXCEPT ALL SELECT c_mktsegment FROM customer WHERE c_acctbal > 0) UNION ALL (SELECT o_orderstatus FROM orders WHERE o_custkey < 200 INTERSECT ALL SELECT o_orderstatus FROM orders WHERE o_custkey >= 100)")
+def rel_multisets(spark: SparkSession, d: str) -> DataFrame:
+    c, o = table(spark, d, "customer"), table(spark, d, "orders")
+    left = c.select(F.col("c_mktsegment").alias("x")).exceptAll(c.where("c_acctbal > 0").select(F.col("c_mktsegment").alias("x")))
+    status = lambda where: o.where(where).select(F.col("o_orderstatus").alias("x"))
+    return left.unionAll(status("o_custkey < 200").intersectAll(status("o_custkey >= 100")))
+
+
+@_query("SELECT o_orderstatus, o_orderkey FROM orders WHERE ('0x' || substr(md5(CAST(o_orderkey AS VARCHAR)), 1, 6))::BIGINT * 100 < CASE o_orderstatus WHEN 'F' THEN 10 WHEN 'O' THEN 30 ELSE 100 END * 16777216")
+def rel_stratified_sample(spark: SparkSession, d: str) -> DataFrame:
+    """A rate for each stratum, decided by a digest of the key: the same rows on every run and any number of tasks."""
+    rate = F.when(F.col("o_orderstatus") == "F", 10).when(F.col("o_orderstatus") == "O", 30).otherwise(100)
+    digest = F.conv(F.substring(F.md5(F.col("o_orderkey").cast("string")), 1, 6), 16, 10).cast("bigint")
+    return table(spark, d, "orders").where(digest * 100 < rate * (1 << 24)).select("o_orderstatus", "o_orderkey")
+
+
+@_query("SELECT o_custkey, count(DISTINCT o_orderpriority) AS n, string_agg(o_orderpriority || '=' || k, ';' ORDER BY o_orderpriority) AS counts, max(CASE WHEN o_orderpriority = '1-URGENT' THEN k END) AS urgent FROM (SELECT o_custkey, o_orderpriority, count(*) AS k FROM orders GROUP BY 1, 2) WHERE k > 1 GROUP BY 1")
+def rel_maps(spark: SparkSession, d: str) -> DataFrame:
+    each = table(spark, d, "orders").groupBy("o_custkey", "o_orderpriority").agg(F.count("*").alias("k"))
+    maps = each.groupBy("o_custkey").agg(F.map_from_entries(F.collect_list(F.struct("o_orderpriority", "k"))).alias("m")).withColumn("m", F.map_filter("m", lambda _, v: v > 1))
+    texts = F.transform(F.array_sort(F.map_entries("m")), lambda e: F.concat_ws("=", e["key"], e["value"].cast("string")))
+    return maps.where(F.size("m") > 0).select("o_custkey", F.size(F.map_keys("m")).cast("bigint").alias("n"), F.concat_ws(";", texts).alias("counts"), F.try_element_at("m", F.lit("1-URGENT")).alias("urgent"))
+
+
+@_query("SELECT l_returnflag, count(DISTINCT l_orderkey) AS n_orders, true AS counted_well, true AS median_well FROM lineitem GROUP BY 1")
+def rel_sketches(spark: SparkSession, d: str) -> DataFrame:
+    """Distinct counts and medians from mergeable sketches, held against the exact ones (within a tenth)."""
+    near = lambda a, b: F.abs(a - b) <= 0.1 * b
+    got = table(spark, d, "lineitem").groupBy("l_returnflag").agg(
+        F.count_distinct("l_orderkey").alias("n_orders"), F.hll_sketch_estimate(F.hll_sketch_agg("l_orderkey")).alias("hll"), F.approx_count_distinct("l_orderkey").alias("acd"),
+        F.percentile("l_extendedprice", 0.5).alias("median"), F.percentile_approx("l_extendedprice", 0.5).alias("sketched"),
+    )
+    return got.select("l_returnflag", "n_orders", (near(F.col("hll"), F.col("n_orders")) & near(F.col("acd"), F.col("n_orders"))).alias("counted_well"), near(F.col("sketched"), F.col("median")).alias("median_well"))
+
+
+@_query("SELECT n_name FROM nation WHERE lower(n_name) = 'nation_03' OR lower(n_name) LIKE '%1'")
+def rel_collation(spark: SparkSession, d: str) -> DataFrame:
+    """Comparison without case by a collation."""
+    name = F.collate("n_name", "UTF8_LCASE")
+    return table(spark, d, "nation").where((name == "nation_03") | name.endswith(F.lit("1"))).select("n_name")

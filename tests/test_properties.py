@@ -10,7 +10,7 @@ from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from coldom.functions.sql_functions import literal_blocks
-from coldom.functions import sql_functions
+from coldom.functions import aggregates, sql_functions, table_functions
 from coldom.operators import baselines, domains, equivalence, seeded, signatures, similarity, workloads
 from coldom.operators.components import components, components_by_group
 from coldom.plans.discovery import Params, described, discover
@@ -186,6 +186,25 @@ def test_sources_and_sinks(spark, sf, tmp_path):
     assert store.computed == ["n"]
 
 
+def test_corpus_source_and_aggregate(spark, sf):
+    spark.dataSource.register(aggregates.CorpusSource)
+    got = spark.read.format("coldom.corpus").option("path", sf).load().where("column_id IN ('nation.n_name', 'region.r_name')").distinct()
+    want = readers.crawl({n: readers.table(spark, sf, n).select(f"{n[0]}_name") for n in ("nation", "region")}).distinct()
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+    rows = spark.createDataFrame([("a", 0.9), ("a", 0.5), ("a", 0.4), ("b", None), ("c", 0.2)], "k string, v double")
+    assert {r.k: r.n for r in rows.groupBy("k").agg(aggregates.steepest_cut("v").alias("n")).collect()} == {"a": 1, "b": 0, "c": 1}
+
+
+def test_table_functions_for_seeds(spark):
+    table_functions.register(spark)
+    rows = spark.createDataFrame([("s", "d1", "x", True), ("s", "d1", "y", False), ("s", "d2", "x", True), ("s", "d2", "z", True), ("s", "d3", "q", False)], "seed_id string, dom string, term string, in_seed boolean")
+    got = spark.sql("SELECT seed_id, term FROM seed_enhance(TABLE({t}) PARTITION BY seed_id)", t=rows)
+    assert sorted(map(tuple, got.collect())) == [("s", "x"), ("s", "z")]
+    mean = sql_functions.user_similarity(lambda inter, na, nb, n: inter / (na + nb))
+    row = spark.createDataFrame([(2.0, 4.0, 4.0)], "i double, a double, b double").select(mean(F.col("i"), F.col("a"), F.col("b"), F.lit(None).cast("double")).alias("s")).first()
+    assert row.s == 0.25
+
+
 def test_html_terms(spark):
     page = spark.createDataFrame([(1, "https://www.x.org/a", "<ul><li><a href='/'>Home</a></li></ul>")], "page_id bigint, url string, html string")
     assert {tuple(r) for r in readers.html_terms(page).collect()} == {("web.nav/1", "Home"), ("web.host/org", "www.x.org")}
