@@ -8,9 +8,10 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import functions as F
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
+from pyspark.sql.types import IntegerType
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(IntegerType())
 def steepest_cut(values: pd.Series) -> int:
     """How many of a group's values, largest first, stand before their steepest drop (the end drops to 0): the reference for ``steepest_drop``."""
     v = sorted(values.dropna().tolist(), reverse=True)
