@@ -350,7 +350,7 @@ def test_quality(spark, awkward, nothing):
     none = quality.quality_scores(awkward, labels.where("false")).collect()
     assert len(none) == len(AWKWARD) and {r.score for r in none} == {0.5}
     assert quality.quality_scores(nothing, labels).count() == 0
-    same = [(1, junk(900), 5), (1, prose(900, 80), 6), (None, prose(901, 80), 7), (2, None, 8)]  # ids repeat, are null, columns clash
+    same = [(1001, junk(900), 5), (1001, prose(900, 80), 6), (None, prose(901, 80), 7), (2, None, 8)]  # ids repeat, are null, columns clash
     docs = frame(spark, texts).select("doc_id", "text", F.lit(0).alias("score")).unionByName(spark.createDataFrame(same, "doc_id bigint, text string, score int"))
     kept = quality.accepted(docs, labels)
     assert kept.columns == docs.columns and {6, 7} <= {r.score for r in kept.collect()} and 5 not in {r.score for r in kept.collect()}
@@ -502,8 +502,8 @@ def test_rates_against_a_plain_descent(spark):
     table = spark.createDataFrame([(i, int(a), b.tolist()) for i, (a, b) in enumerate(zip(n, p))], "doc_id bigint, n_tokens bigint, p array<double>").repartition(5)
     tokens, means = mixing.cells(table, 3)
     assert tokens.sum() == n.sum() and np.allclose(tokens @ means, n @ p) and len(tokens) < 400
-    weights = np.array([0.6, 0.3, 0.1])
-    steps, target, expected = mixing.fit_rates(table, weights, 0.0, 4.0, None)
+    weights = np.array([0.45, 0.33, 0.22])
+    steps, target, expected = mixing.fit_rates(table, weights, 0.0, 4.0, float(n.sum()))
     rate = mixing.rates(p, steps, 0.0, 4.0)[0]
     assert np.allclose((n * rate) @ p, expected) and np.abs(expected - target).max() < 2e-3 * target.sum()
     plain, scale = np.ones(400), np.maximum(target, 0.05 * target.sum())
