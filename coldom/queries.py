@@ -573,7 +573,7 @@ def sparsity_curve(spark: SparkSession, d: str) -> DataFrame:
     All domains, shares and trials are variants of one corpus that share no term, so the engine runs once for each kind of expansion.
     """
     truth = large_domains(spark, d).select("gtd", "term")
-    run = discover(workloads.sparsified_variants(durable(corpus.build(spark, d)), durable(truth), SPARSE, SPARSE_TRIALS).select("column_id", "term"))
+    run = discover(workloads.sparsified_variants(durable(corpus.build(spark, d)), durable(truth), SPARSE, SPARSE_TRIALS).select("column_id", "term"), Params(components="contraction"))
     variants = spark.createDataFrame([(p, t) for p in SPARSE for t in range(1, SPARSE_TRIALS + 1)], "percent int, trial int")
     name = F.concat_ws("/", "gtd", F.col("percent").cast("string"), F.col("trial").cast("string"))
     goal = durable(truth.crossJoin(F.broadcast(variants)).select(name.alias("gtd"), F.concat_ws("|", name, "term").alias("term")))
