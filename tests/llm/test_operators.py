@@ -526,6 +526,18 @@ def test_a_scarce_domain_does_not_thin_the_rest(spark, caplog):
     assert min(rate.values()) >= queries.PIPELINE_LOW and all(rate[i] > 0.99 for i in range(400) if lang(i) != "en")
 
 
+def test_the_pipeline_mixes_to_its_targets(spark, tmp_path):
+    import corpus_pipeline
+
+    word = {"en": "thing other on ", "de": "ung sch erlich ", "fr": "que eau ment ", "es": "cion dad ar "}
+    langs = [x for x, n in (("en", 300), ("de", 60), ("fr", 50), ("es", 50)) for _ in range(n)]
+    docs = spark.createDataFrame([(i, word[x] * 30, x, "s", 1) for i, x in enumerate(langs)], "doc_id bigint, text string, lang string, source string, n_chars bigint")
+    spark.createDataFrame([(i, 1, 0) for i in range(len(langs))], "doc_id bigint, quality int, toxic int").write.parquet(f"{tmp_path}/labels.parquet")
+    kept = [r.lang for r in corpus_pipeline.source_mix(spark, docs, str(tmp_path)).collect()]
+    weights = {k: w / sum(queries.TARGETS.values()) for k, w in queries.TARGETS.items() if w}
+    assert max(abs(kept.count(k) / len(kept) - w) for k, w in weights.items()) < 0.06 and kept.count("es") > 40
+
+
 def vectors(spark, rows):
     return spark.createDataFrame(rows, "vec_id bigint, embedding array<float>, label int, cell int, v int")
 
