@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from coldom.functions.sql_functions import literal_blocks
 from coldom.functions import aggregates, sql_functions, table_functions
-from coldom.operators import baselines, domains, equivalence, seeded, signatures, similarity, workloads
+from coldom.operators import baselines, domains, equivalence, relational, seeded, signatures, similarity, workloads
 from coldom.operators.components import components, components_by_group
 from coldom.plans.discovery import Params, described, discover
 from coldom.sources import corpus, readers, sinks
@@ -116,6 +116,16 @@ def test_seeded_union_against_loop(spark):
     assert {x.term for x in seeded.bootstrap(domains, seeds).collect()} == set().union(*(sets[d] for d in kept))
 
 
+def test_exact_medians_without_a_map_of_values(spark):
+    import statistics
+
+    r = random.Random(3)
+    rows = [(k, round(r.uniform(-5, 5), 2)) for k in ("a", "b", None) for _ in range(201 if k else 400)] + [("one", 7.5), ("two", 1.0), ("two", 900.0), ("none", None)]
+    got = {x.g: x.median for x in relational.exact_medians(spark.createDataFrame(rows, "g string, v double"), "g", "v").collect()}
+    want = {k: statistics.median(v for g, v in rows if g == k) for k in ("a", "b", None, "one", "two")}
+    assert got == pytest.approx(want)
+
+
 def test_seed_growth_finds_a_clique(spark):
     names = [f"a{i}" for i in range(6)] + [f"b{i}" for i in range(6)]
     pairs = [(i, j, 0.8 if names[i][0] == names[j][0] else 0.05) for i in range(12) for j in range(i + 1, 12)]
