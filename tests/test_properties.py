@@ -126,6 +126,24 @@ def test_exact_medians_without_a_map_of_values(spark):
     assert got == pytest.approx(want)
 
 
+def test_overlaps_of_copies_lose_no_link(spark):
+    """Columns of equal content cost a row each; opened through their owners they give every pair."""
+    r = random.Random(2)
+    contents = [frozenset(r.sample("abcdefgh", 4)) for _ in range(6)]
+    columns = {f"c{i:02d}": contents[i % 6] for i in range(60)}
+    run = discover(spark.createDataFrame([(c, t) for c, s in columns.items() for t in s], "column_id string, term string"))
+    got = baselines.overlaps_with_copies(run.members, run.column_owners).collect()
+    assert len(got) <= 60 + 15
+    owner = {row.column_id: row.owner for row in run.column_owners.collect()}
+    linked = {(row.a, row.b): (row.inter, row.uni) for row in got}
+    for a in columns:
+        for b in columns:
+            if a < b and 2 * len(columns[a] & columns[b]) >= len(columns[a] | columns[b]):
+                x, y = sorted((owner[a], owner[b]))
+                assert x == y or linked[x, y] == (len(columns[a] & columns[b]), len(columns[a] | columns[b]))
+        assert owner[a] == a or linked[owner[a], a] == (4, 4)
+
+
 def test_seed_growth_finds_a_clique(spark):
     names = [f"a{i}" for i in range(6)] + [f"b{i}" for i in range(6)]
     pairs = [(i, j, 0.8 if names[i][0] == names[j][0] else 0.05) for i in range(12) for j in range(i + 1, 12)]
