@@ -116,14 +116,36 @@ def test_seeded_union_against_loop(spark):
     assert {x.term for x in seeded.bootstrap(domains, seeds).collect()} == set().union(*(sets[d] for d in kept))
 
 
-def test_exact_medians_without_a_map_of_values(spark):
-    import statistics
-
-    r = random.Random(3)
-    rows = [(k, round(r.uniform(-5, 5), 2)) for k in ("a", "b", None) for _ in range(201 if k else 400)] + [("one", 7.5), ("two", 1.0), ("two", 900.0), ("none", None)]
-    got = {x.g: x.median for x in relational.exact_medians(spark.createDataFrame(rows, "g string, v double"), "g", "v").collect()}
-    want = {k: statistics.median(v for g, v in rows if g == k) for k in ("a", "b", None, "one", "two")}
-    assert got == pytest.approx(want)
+def test_seeds_by_class_are_the_seeds_by_term(spark):
+    """Counted seeds are the sampled ones, and what they become is the same, without opening a class."""
+    r = random.Random(12)
+    gtds = spark.createDataFrame([("d", f"t{i}") for i in range(90)] + [("e", f"t{i}") for i in range(80, 105)], "gtd string, term string")
+    eq_terms = spark.createDataFrame([(i % 13, f"t{i}") for i in range(100)], "eq_id bigint, term string")
+    made = workloads.sample_seeds(gtds, (1, 10, 50, 90), (5, 200), 3)
+    counts = workloads.seed_counts(gtds, eq_terms, (1, 10, 50, 90), (5, 200), 3)
+    want = workloads.in_classes(made, eq_terms, ["gtd", "amount", "trial", "seed_id"])
+    assert sorted(map(tuple, counts.select(want.columns).fillna(-1).collect())) == sorted(map(tuple, want.fillna(-1).collect()))
+    held = [(d, c) for d in range(9) for c in r.sample(range(13), r.randrange(1, 5))]
+    size = {c: sum(i % 13 == c for i in range(100)) for c in range(13)}
+    by_class = spark.createDataFrame([(d, c, size[c]) for d, c in held], "domain_id bigint, term bigint, n bigint")
+    by_term = spark.createDataFrame([(d, f"t{i}") for d, c in held for i in range(100) if i % 13 == c], "domain_id bigint, term string")
+    for method in (seeded.enhance, seeded.enhance_small, seeded.bootstrap):
+        opened = method(by_class, counts).join(eq_terms.withColumnsRenamed({"term": "t", "eq_id": "term"}), "term").select("seed_id", "t")
+        assert sorted(map(tuple, opened.collect())) == sorted(map(tuple, method(by_term, made).select("seed_id", "term").collect()))
+
+
+def test_local_sets_carry_no_names(spark):
+    """Domains are numbered in the order of their joined terms; rows hold numbers only, whatever the size of the domains."""
+    from coldom import queries
+
+    run = discover(corpus.toy(spark))
+    sets = queries.local_sets(run)
+    assert set(dict(sets.dtypes).values()) == {"bigint"}
+    terms = {}
+    for row in sets.join(run.eq_terms.withColumnRenamed("term", "t"), F.col("term") == F.col("eq_id")).collect():
+        terms.setdefault(row.domain_id, []).append(row.t)
+    names = ["|".join(sorted(terms[k])) for k in sorted(terms)]
+    assert names == sorted(queries.keyed_by_terms(run.local_terms()).select("domain_id").distinct().toPandas()["domain_id"])
 
 
 def test_overlaps_of_copies_lose_no_link(spark):
@@ -144,6 +166,16 @@ def test_overlaps_of_copies_lose_no_link(spark):
         assert owner[a] == a or linked[owner[a], a] == (4, 4)
 
 
+def test_exact_medians_without_a_map_of_values(spark):
+    import statistics
+
+    r = random.Random(3)
+    rows = [(k, round(r.uniform(-5, 5), 2)) for k in ("a", "b", None) for _ in range(201 if k else 400)] + [("one", 7.5), ("two", 1.0), ("two", 900.0), ("none", None)]
+    got = {x.g: x.median for x in relational.exact_medians(spark.createDataFrame(rows, "g string, v double"), "g", "v").collect()}
+    want = {k: statistics.median(v for g, v in rows if g == k) for k in ("a", "b", None, "one", "two")}
+    assert got == pytest.approx(want)
+
+
 def test_seed_growth_finds_a_clique(spark):
     names = [f"a{i}" for i in range(6)] + [f"b{i}" for i in range(6)]
     pairs = [(i, j, 0.8 if names[i][0] == names[j][0] else 0.05) for i in range(12) for j in range(i + 1, 12)]
