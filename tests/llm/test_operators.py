@@ -526,6 +526,26 @@ def test_a_scarce_domain_does_not_thin_the_rest(spark, caplog):
     assert min(rate.values()) >= queries.PIPELINE_LOW and all(rate[i] > 0.99 for i in range(400) if lang(i) != "en")
 
 
+def test_lone_spans_are_left_behind(spark, monkeypatch):
+    """Spans alone with their minimizer are counted once and then dropped, table and all."""
+    import os
+
+    made = {}
+
+    def recorded(df, label):
+        made[label] = stored(df, label)
+        made[label, "rows"] = made[label].count()
+        return made[label]
+
+    stored = suffix_dedup.stored
+    monkeypatch.setattr(suffix_dedup, "stored", recorded)
+    shared = prose(900, 200)
+    texts = [prose(500 + i, 400) for i in range(20)] + [f"{prose(600 + i, 60)} {shared}" for i in range(2)]
+    cuts = suffix_dedup.repeated_spans(suffix_dedup.keyed(frame(spark, texts), "doc_id", "text"), 400).collect()
+    assert len(cuts) == 2 and 0 < 4 * made["minimizer-meetings", "rows"] < made["minimizer-spans", "rows"]
+    assert not os.path.exists(made["minimizer-spans"]._stored_at.removeprefix("file:"))
+
+
 def test_the_pipeline_mixes_to_its_targets(spark, tmp_path):
     import corpus_pipeline
 
