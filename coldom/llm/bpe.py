@@ -19,6 +19,7 @@ import json
 import re
 import unicodedata
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
@@ -27,7 +28,8 @@ from coldom.llm.rows import id_text, map_arrow
 
 NEVER = 1 << 60
 LONG = 96
-MEMO = 400_000
+MEMO = 100_000
+PIECE = 1 << 20  # bytes of text whose ids are held at a time
 
 # The pieces that the word_bpe_49k pre-tokenizer keeps.
 PIECES = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
@@ -185,13 +187,17 @@ def encode_documents(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id
         bpe = WordBpe(tokenizer_path)
 
         def batch(b: pa.RecordBatch) -> dict:
-            ids = [bpe.encode(t) for t in b.column("text").to_pylist()]
-            return {"doc_id": b.column("doc_id"), "ids": pa.array(ids, pa.list_(pa.int32())), "decoded": pa.array([bpe.decode(x) for x in ids], pa.string())}
+            ids, decoded = [], []
+            for text in b.column("text").to_pylist():
+                own = bpe.encode(text)
+                ids.append(np.array(own, np.int32))
+                decoded.append(bpe.decode(own))
+            return {"doc_id": b.column("doc_id"), "ids": pa.array(ids, pa.list_(pa.int32())), "decoded": pa.array(decoded, pa.string())}
 
         return batch
 
     rows = id_text(docs, id_col, text_col)
-    return map_arrow(rows, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, ids array<int>, decoded string", make)
+    return map_arrow(rows, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, ids array<int>, decoded string", make, PIECE)
 
 
 def encoded_digests(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -214,4 +220,4 @@ def encoded_digests(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id"
 
     rows = id_text(docs, id_col, text_col)
     kind = rows.schema["doc_id"].dataType.simpleString()
-    return map_arrow(rows, f"doc_id {kind}, n_tokens bigint, ids_sha256 string, decoded_sha256 string", make)
+    return map_arrow(rows, f"doc_id {kind}, n_tokens bigint, ids_sha256 string, decoded_sha256 string", make, PIECE)

@@ -7,6 +7,7 @@ import re
 import zlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 import xxhash
 from pyspark.sql import functions as F
@@ -55,6 +56,19 @@ def test_bpe_matches_the_library(spark, awkward):
     assert digests == {(len(i), sha(" ".join(map(str, i))), sha(lib.decode(i, skip_special_tokens=False))) for i in want}
 
 
+def test_bpe_holds_few_ids_at_a_time(awkward, monkeypatch):
+    """A batch of many rows leaves in parts, each of about a megabyte of text, in order and whole."""
+    monkeypatch.setattr(type(awkward), "mapInArrow", lambda self, run, schema: run)
+    run = bpe.encode_documents(awkward, PATH)
+    texts = [*AWKWARD[1:], *["some words " * 30_000] * 6, "y " * 800_000, "", "end"]
+    rows = pa.RecordBatch.from_pydict({"doc_id": list(range(len(texts))), "text": texts})
+    out = list(run(iter([rows, rows.slice(0, 0)])))
+    assert [i for b in out for i in b.column("doc_id").to_pylist()] == list(range(len(texts)))
+    assert all(b.num_rows == 1 or sum(len(texts[i].encode()) for i in b.column("doc_id").to_pylist()) <= 1 << 20 for b in out) and len(out) > 3
+    lib = tokenizers.Tokenizer.from_file(PATH)
+    assert [x for b in out for x in b.column("ids").to_pylist()] == [lib.encode(t, add_special_tokens=False).ids for t in texts]
+
+
 def test_heap_and_scan_agree():
     one = bpe.WordBpe(PATH)
     r = random.Random(3)
