@@ -17,6 +17,7 @@ gives an empty result.
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Iterator
 
 import numpy as np
@@ -225,7 +226,7 @@ class Bucket:
         """
         if self.turn:
             yield from self.strangers(NEAREST * self.turn)
-        up = np.argsort(self.nodes.view(np.uint64) * _FACTORS[self.turn], kind="stable") if self.turn else np.arange(len(self.nodes))
+        up = np.argsort(self.nodes.view(np.uint64) * _FACTORS[self.turn % len(_FACTORS)], kind="stable") if self.turn else np.arange(len(self.nodes))
         yield from self.forest(up)
         if len(up) > 2:
             yield from self.forest(up[::-1])
@@ -402,14 +403,14 @@ def confirmed(pairs: DataFrame, texts: DataFrame, words: int, similarity: float)
     return out
 
 
-def near_copy_nodes(texts: DataFrame, words: int = 5, similarity: float = 0.8, turns: int = 2) -> DataFrame:
+def near_copy_nodes(texts: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
     """``node, component``: for each different text, by its XXH64 ``node``, the smallest node of its class.
 
     ``texts`` has ``node, text`` with any number of rows for a text. Two texts are linked if the
     Jaccard similarity of their sets of ``words``-word shingles is at least ``similarity``; classes are what links connect.
     A pair that the texts refute may have hidden another one in its forest. On the way between two hidden
     texts each one's own class ends at a refuted pair, so the classes with such ends have further turns, in
-    other orders and between classes only, until a turn finds nothing new, ``turns`` at most.
+    other orders, between classes only and with ever more of the nearest strangers, until a turn finds nothing new.
     """
 
     def make():
@@ -425,7 +426,7 @@ def near_copy_nodes(texts: DataFrame, words: int = 5, similarity: float = 0.8, t
     marks = map_arrow(texts, "node bigint, f1 bigint, f2 bigint, n bigint, keys array<bigint>", make)
     distinct = durable(marks.dropDuplicates(["node"]))
     nodes, links, tried = distinct.withColumn("label", F.col("node")), None, None
-    for turn in range(turns):
+    for turn in itertools.count():
         pairs = close_pairs(nodes, similarity, turn)
         pairs = durable(pairs if tried is None else pairs.join(tried, ["src", "dst"], "left_anti"))
         new = confirmed(pairs, texts, words, similarity)
@@ -435,7 +436,7 @@ def near_copy_nodes(texts: DataFrame, words: int = 5, similarity: float = 0.8, t
         tried = pairs if tried is None else tried.unionByName(pairs)
         classes = durable(components(links))
         refuted = pairs.join(new, ["src", "dst"], "left_anti")
-        if turn + 1 == turns or refuted.isEmpty():
+        if refuted.isEmpty():
             break
         ends = refuted.select(F.col("src").alias("node")).unionByName(refuted.select(F.col("dst").alias("node"))).distinct()
         ends = ends.join(classes, "node", "left").select("node", F.coalesce("component", "node").alias("label"))

@@ -315,6 +315,14 @@ def test_near_copies_against_brute_force(spark):
     assert len(set(got.values())) - len(set(want)) <= 0.01 * links
 
 
+def test_borderline_near_copies_lose_no_link(spark):
+    base = prose(77, 300).split()
+    texts = [" ".join(w if random.Random(k * 1000 + i).random() > 0.01 * (k % 4) else "other" for i, w in enumerate(base)) for k in range(120)]
+    got = {r.doc_id: r.component_id for r in simhash.near_copy_classes(frame(spark, texts)).collect()}
+    want = brute_classes(texts)
+    assert len({(got[i], c) for i, c in enumerate(want)}) == len(set(want)) == len(set(got.values()))
+
+
 def test_chunks_of_large_buckets(spark, monkeypatch):
     base = prose(78, 200).split()
     texts = [" ".join([*base[: k % 200], f"n{k}", *base[k % 200 :]]) for k in range(150)] + [prose(300 + k, 60) for k in range(30)]
