@@ -3,7 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from coldom.operators import domains, expansion, pruning, signatures
+from coldom.operators import domains, equivalence, expansion, pruning, signatures
 from coldom.plans.discovery import Params, discover
 from coldom.sources import corpus
 
@@ -118,3 +118,18 @@ def test_identity_classes_give_the_same_domains(run, spark):
         return {r.terms for r in d.domain_terms().groupBy("domain_id").agg(F.concat_ws("|", F.sort_array(F.collect_list("term"))).alias("terms")).collect()}
 
     assert sets(run) == sets(discover(corpus.toy(spark), Params(classes="identity")))
+
+
+@pytest.mark.parametrize("parts", [2, 3])
+def test_representatives_stand_for_single_terms(spark, monkeypatch, parts):
+    """Columns with many copies of a term: up to so many representatives, every term a member, the same local domains as term by term."""
+    monkeypatch.setattr(equivalence, "PARTS", parts)
+    named = [(f"n{c}", f"name {c} {k}") for c in range(3) for k in range(20)]
+    cells = corpus.toy(spark).unionByName(spark.createDataFrame(named, "column_id string, term string"))
+    by_term, by_part = (discover(cells, Params(classes=m)) for m in ("identity", "parts"))
+    assert by_part.eq_terms.count() == by_term.eq_terms.count() == by_part.eqs.agg(F.sum("n_terms")).first()[0]
+    sizes = by_part.eqs.where("rep like 'name%'").groupBy(F.substring("rep", 6, 1)).count().collect()
+    assert len(sizes) == 3 and all(1 <= r["count"] <= parts for r in sizes)
+    listed = lambda rows: sorted(r.t for r in rows.groupBy("domain_id").agg(F.concat_ws("|", F.sort_array(F.collect_list("term"))).alias("t")).collect())
+    assert listed(by_term.local_terms()) == listed(by_part.local_terms())
+    assert listed(by_term.domain_terms()) == listed(by_part.domain_terms())
