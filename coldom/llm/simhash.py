@@ -175,6 +175,9 @@ RESIDUES = 1 << 20
 CHUNK = 1 << 15
 _FACTORS = np.random.default_rng(17).integers(0, 1 << 63, TABLES * MINIMA, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _MIX = np.uint64(0x9E6C63D0676A9A99)
+WORDS = 16
+_ORDERS = np.random.default_rng(29).integers(0, 1 << 63, 64 * WORDS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+MARKS = ("node", "f1", "f2", "n", "label")
 
 
 def minima_keys(h: np.ndarray) -> np.ndarray:
@@ -193,6 +196,15 @@ def minima_keys(h: np.ndarray) -> np.ndarray:
     return key ^ (key >> np.uint64(32))
 
 
+def sketch(h: np.ndarray) -> np.ndarray:
+    """One bit of the smallest shingle under each of ``64 * WORDS`` orders: two sets agree in a bit with a chance of (1 + similarity) / 2."""
+    least = np.full(len(_ORDERS), ~np.uint64(0))
+    for at in range(0, len(h), 512):
+        x = h[at : at + 512, None] * _ORDERS
+        np.minimum(least, (x ^ (x >> np.uint64(32))).min(0), out=least)
+    return np.packbits((least * _MIX >> np.uint64(63)).astype(np.uint8), bitorder="little").view(np.uint64)
+
+
 def wide_fingerprint(h: np.ndarray) -> tuple[int, int]:
     """128 majority bits over a set of shingle hashes: of the hashes and of a bijective mix of them."""
     m = (h ^ (h >> np.uint64(29))) * _MIX
@@ -205,17 +217,29 @@ def angle_share(similarity: float) -> float:
 
 
 class Bucket:
-    """Members of one bucket: two words of bits, sizes of the shingle sets, nodes, and the classes they are in so far."""
+    """Members of one bucket: two words of bits, sizes of the shingle sets, nodes, the classes they are in so far and, in later turns, sketches."""
 
     def __init__(self, cells: np.ndarray, similarity: float, radius: int, turn: int = 0) -> None:
         self.bits, self.size, self.nodes, self.label = cells[:2].view(np.uint64), cells[2], cells[3], cells[4]
         self.similarity, self.radius, self.turn = similarity, radius, turn
+        self.sketch = cells[5:].view(np.uint64)
+        share = (1 - similarity) / 2
+        self.most = 64 * len(self.sketch) * share + 4 * np.sqrt(64 * len(self.sketch) * share * (1 - share))
 
-    def near(self, head: int | np.ndarray, others: np.ndarray, radius: int) -> np.ndarray:
-        """Bits within the radius, and sizes that allow the similarity."""
+    def near(self, head: int | np.ndarray, others: np.ndarray, radius: int, rough: bool = False) -> np.ndarray:
+        """Bits within the radius, sizes that allow the similarity and, unless ``rough``, sketches that differ in no more bits than the similarity lets differ."""
         apart = np.bitwise_count(self.bits[0, others] ^ self.bits[0, head]) + np.bitwise_count(self.bits[1, others] ^ self.bits[1, head])
         low, high = np.minimum(self.size[others], self.size[head]), np.maximum(self.size[others], self.size[head])
-        return (apart <= radius) & (low >= self.similarity * high)
+        close = (apart <= radius) & (low >= self.similarity * high)
+        if len(self.sketch) and not rough:
+            at = np.flatnonzero(close)
+            close[at] = self.differing(head if np.ndim(head) == 0 else head[at], others[at]) <= self.most
+        return close
+
+    def differing(self, head: int | np.ndarray, others: np.ndarray) -> np.ndarray:
+        """Differing bits of the sketches, without them of the two words."""
+        words = self.sketch if len(self.sketch) else self.bits
+        return np.bitwise_count(words[:, others] ^ words[:, np.atleast_1d(head)]).sum(0, dtype=np.int64)
 
     def links(self) -> Iterator[tuple[int, int]]:
         """Two spanning forests, from either end of the turn's order, that prefer close pairs.
@@ -254,8 +278,7 @@ class Bucket:
             others = np.flatnonzero(self.label != self.label[i])
             others = others[self.near(i, others, self.radius)]
             if len(others) > k:
-                apart = np.bitwise_count(self.bits[0, others] ^ self.bits[0, i]).astype(np.int64) + np.bitwise_count(self.bits[1, others] ^ self.bits[1, i])
-                others = others[np.argpartition(apart, k - 1)[:k]]
+                others = others[np.argpartition(self.differing(i, others), k - 1)[:k]]
             yield from ((int(self.nodes[i]), int(self.nodes[j])) for j in others.tolist())
 
     def centres(self) -> np.ndarray:
@@ -263,12 +286,12 @@ class Bucket:
         left, out = np.arange(len(self.nodes)), []
         while len(left):
             out.append(left[0])
-            left = left[1:][~self.near(left[0], left[1:], self.radius)]
+            left = left[1:][~self.near(left[0], left[1:], self.radius, rough=True)]
         return np.array(out)
 
 
 def bucket_links(cells: np.ndarray, similarity: float, radius: int, turn: int = 0, small: int = 32) -> Iterator[tuple[int, int]]:
-    """Links of all buckets of ``bucket, f1, f2, n, node, label`` rows, sorted by bucket; small buckets without a close pair are passed over at once."""
+    """Links of all buckets of ``bucket, f1, f2, n, node, label`` and sketch rows, sorted by bucket; small buckets without a close pair are passed over at once."""
     edges = np.concatenate([[0], np.flatnonzero(np.diff(cells[0])) + 1, [cells.shape[1]]])
     count = np.diff(edges)
     whole = Bucket(cells[1:], similarity, radius)
@@ -285,18 +308,18 @@ def bucket_links(cells: np.ndarray, similarity: float, radius: int, turn: int =
 
 
 def _bucket_pass(rows: DataFrame, similarity: float, radius: int, turn: int, last: bool) -> DataFrame:
-    """``src, dst`` of links and, of buckets that a task or a chunk cuts, ``bucket, f1, f2, n, node, label`` of centres.
+    """``src, dst`` of links and, of buckets that a task or a chunk cuts, the rows of centres (``bucket, f1, f2, n, node, label``, sketches if any).
 
     Rows are dealt by ranges of bucket and node, so a large bucket lies in
     several tasks, and a task looks at chunks of at most ``CHUNK`` rows. With
     ``last`` buckets come whole and only those above a chunk give centres.
     """
-    names = ("bucket", "f1", "f2", "n", "node", "label")
+    names = tuple(rows.columns)
     n = max(1, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     dealt = (rows.repartition(n, "bucket") if last else rows.repartitionByRange(n, "bucket", "node")).sortWithinPartitions("bucket", "node")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, first = np.zeros((6, 0), np.int64), None  # first: the bucket that an earlier task may have begun
+        held, first = np.zeros((len(names), 0), np.int64), None  # first: the bucket that an earlier task may have begun
         cut = None  # the bucket whose rows so far came in chunks
 
         def emit(cells: np.ndarray, ends: bool) -> Iterator[pa.RecordBatch]:
@@ -309,7 +332,7 @@ def _bucket_pass(rows: DataFrame, similarity: float, radius: int, turn: int, las
                 if own.shape[1]:
                     kept.append(own[:, Bucket(own[1:], similarity, radius).centres()])
             cut = int(cells[0, -1]) if ends else None
-            centres = np.concatenate(kept, axis=1) if kept else np.zeros((6, 0), np.int64)
+            centres = np.concatenate(kept, axis=1) if kept else np.zeros((len(names), 0), np.int64)
             nothing = [None] * centres.shape[1]
             columns = [pa.array([*side, *nothing], pa.int64()) for side in (src, dst)]
             columns += [pa.array([None] * len(src) + c.tolist(), pa.int64()) for c in centres]
@@ -340,7 +363,7 @@ def _bucket_pass(rows: DataFrame, similarity: float, radius: int, turn: int, las
 
 
 def close_pairs(nodes: DataFrame, similarity: float, turn: int = 0, radius: int = 3) -> DataFrame:
-    """``src, dst``: pairs of spanning forests of the buckets of all tables. ``nodes`` has node, f1, f2, n, keys, label.
+    """``src, dst``: pairs of spanning forests of the buckets of all tables. ``nodes`` has node, f1, f2, n, keys, label and, for a narrower choice, sketches.
 
     The covering masks give tables that no pair within ``radius`` bits of the
     first fingerprint escapes, the keys of smallest shingles those of the pairs
@@ -353,7 +376,7 @@ def close_pairs(nodes: DataFrame, similarity: float, turn: int = 0, radius: int
     within = int(np.ceil(2 * BITS * share + 3 * np.sqrt(2 * BITS * share * (1 - share))))
     signed = lambda m: m - (1 << 64) if m >> 63 else m
     covering = F.array(*[F.xxhash64(F.lit(t), F.col("f1").bitwiseAND(F.lit(signed(m)))) for t, m in enumerate(covering_masks(radius))])
-    columns = ("bucket", "f1", "f2", "n", "node", "label")
+    columns = ("bucket", "f1", "f2", "n", "node", "label", *(c for c in nodes.columns if c not in {*MARKS, "keys"}))
     rows = nodes.select(F.explode(F.concat("keys", covering)).alias("bucket"), *columns[1:])
     out, last = None, False
     while True:
@@ -375,12 +398,30 @@ def shingle_set(text: str, words: int) -> np.ndarray:
     return np.unique(shingle_hashes(text, words))
 
 
-def confirmed(pairs: DataFrame, texts: DataFrame, words: int, similarity: float) -> DataFrame:
-    """The pairs whose texts' sets of shingles have the similarity. Only texts with a wanted node's residue are moved."""
-    wanted = pairs.select(F.col("src").alias("node")).unionByName(pairs.select(F.col("dst").alias("node"))).distinct()
+def one_text(wanted: DataFrame, texts: DataFrame) -> DataFrame:
+    """``node, text`` of the wanted nodes (distinct). Only texts with a wanted node's residue are moved."""
     residue = F.pmod(F.col("node"), F.lit(RESIDUES))
     some = texts.join(F.broadcast(wanted.select(residue.alias("residue")).distinct()), residue == F.col("residue"), "left_semi")  # at most RESIDUES rows are broadcast
-    known = durable(some.join(wanted, "node").groupBy("node").agg(F.min("text").alias("text")))
+    return some.join(wanted, "node").groupBy("node").agg(F.min("text").alias("text"))
+
+
+def sketched(wanted: DataFrame, texts: DataFrame, words: int) -> DataFrame:
+    """``node, s0, s1, ...``: sketches of the wanted nodes' texts."""
+
+    def make():
+        def batch(b: pa.RecordBatch) -> dict:
+            rows = np.stack([sketch(shingle_set(t, words)) for t in b.column("text").to_pylist()]).view(np.int64)
+            return {"node": b.column("node")} | {f"s{k}": rows[:, k] for k in range(WORDS)}
+
+        return batch
+
+    return map_arrow(one_text(wanted, texts), "node bigint, " + ", ".join(f"s{k} bigint" for k in range(WORDS)), make)
+
+
+def confirmed(pairs: DataFrame, texts: DataFrame, words: int, similarity: float) -> DataFrame:
+    """The pairs whose texts' sets of shingles have the similarity."""
+    wanted = pairs.select(F.col("src").alias("node")).unionByName(pairs.select(F.col("dst").alias("node"))).distinct()
+    known = durable(one_text(wanted, texts))
     side = lambda c, t: known.select(F.col("node").alias(c), F.col("text").alias(t))
     both = pairs.join(side("src", "a"), "src").join(side("dst", "b"), "dst").select("src", "dst", "a", "b")
 
@@ -411,6 +452,8 @@ def near_copy_nodes(texts: DataFrame, words: int = 5, similarity: float = 0.8) -
     A pair that the texts refute may have hidden another one in its forest. On the way between two hidden
     texts each one's own class ends at a refuted pair, so the classes with such ends have further turns, in
     other orders, between classes only and with ever more of the nearest strangers, until a turn finds nothing new.
+    There are few of these classes, so from then on their nodes carry long sketches: these leave out the pairs far below the
+    similarity, of which a large group of loose copies has as many as it has members squared.
     """
 
     def make():
@@ -435,14 +478,15 @@ def near_copy_nodes(texts: DataFrame, words: int = 5, similarity: float = 0.8) -
         links = new if links is None else links.unionByName(new)
         tried = pairs if tried is None else tried.unionByName(pairs)
         classes = durable(components(links))
-        refuted = pairs.join(new, ["src", "dst"], "left_anti")
-        if refuted.isEmpty():
+        refuted = pairs.join(new, ["src", "dst"], "left_anti").select(F.explode(F.array("src", "dst")).alias("node")).distinct()
+        ends = durable(refuted.join(classes, "node", "left").select("node", F.coalesce("component", "node").alias("label")))
+        if ends.isEmpty():
             break
-        ends = refuted.select(F.col("src").alias("node")).unionByName(refuted.select(F.col("dst").alias("node"))).distinct()
-        ends = ends.join(classes, "node", "left").select("node", F.coalesce("component", "node").alias("label"))
         again = classes.select("node", F.col("component").alias("label")).join(ends.select("label").distinct(), "label", "left_semi")
-        doubtful = again.unionByName(ends).distinct().select("node", "label")
-        nodes = distinct.join(doubtful, "node")
+        doubtful = durable(again.unionByName(ends).distinct().select("node", "label"))
+        if not turn:  # later turns have no other nodes
+            long = durable(distinct.join(sketched(doubtful.select("node"), texts, words), "node"))
+        nodes = long.join(doubtful, "node")
     return distinct.select("node").join(classes, "node", "left").select("node", F.coalesce("component", "node").alias("component"))
 
 

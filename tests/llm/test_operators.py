@@ -323,6 +323,34 @@ def test_borderline_near_copies_lose_no_link(spark):
     assert len({(got[i], c) for i, c in enumerate(want)}) == len(set(want)) == len(set(got.values()))
 
 
+def test_loose_copies_are_not_compared_over_and_over(spark, monkeypatch):
+    """A group of loose copies, most pairs of them below the similarity: its links are found, and few pairs are read that are none."""
+    base = prose(79, 300).split()
+    texts = [" ".join(w if random.Random(k * 1000 + i).random() > (0.006, 0.02, 0.026)[k % 3] else f"o{k}" for i, w in enumerate(base)) for k in range(150)]
+    read, real = [], simhash.confirmed
+
+    def counted(pairs, *more):
+        out = real(pairs, *more)
+        read.append((pairs.count(), out.count()))
+        return out
+
+    monkeypatch.setattr(simhash, "confirmed", counted)
+    got = {r.doc_id: r.component_id for r in simhash.near_copy_classes(frame(spark, texts)).collect()}
+    want = brute_classes(texts)
+    assert len({(got[i], c) for i, c in enumerate(want)}) == len(set(want)) == len(set(got.values()))
+    assert sum(n - m for n, m in read) < 14 * len(texts), read
+
+
+def test_sketches_tell_the_similarity():
+    r = np.random.default_rng(4)
+    pool = r.integers(0, 1 << 63, 3000, dtype=np.uint64) * np.uint64(2)
+    for both, alone in ((800, 100), (600, 200), (0, 500)):
+        x, y = np.unique(pool[: both + alone]), np.unique(np.concatenate([pool[:both], pool[1500 : 1500 + alone]]))
+        differ = np.bitwise_count(simhash.sketch(x) ^ simhash.sketch(y)).sum() / (64 * simhash.WORDS)
+        assert abs((1 - 2 * differ) - simhash.set_similarity(x, y)) < 0.1
+    assert len(simhash.sketch(np.zeros(0, np.uint64))) == simhash.WORDS
+
+
 def test_chunks_of_large_buckets(spark, monkeypatch):
     base = prose(78, 200).split()
     texts = [" ".join([*base[: k % 200], f"n{k}", *base[k % 200 :]]) for k in range(150)] + [prose(300 + k, 60) for k in range(30)]
