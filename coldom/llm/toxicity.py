@@ -29,6 +29,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -40,6 +41,7 @@ LETTERS = 27
 GRAMS = LETTERS**4
 SPACE = 1 << 17
 MEMO = 400_000
+PART = 1 << 22  # bytes of text that are looked at together
 
 # Signs that stand for letters.
 LEET = {
@@ -58,7 +60,6 @@ SHORT = 4  # letters of a piece that may be joined to its neighbour
 _letter_run = re.compile(r"([^\W\d_])\1\1").search
 _plain = re.compile(r"[^\W\d_]*").fullmatch
 _singles = re.compile(rb"\x01{3,}").finditer
-_pieces = re.compile(b"[\x01-%c]{2,}" % SHORT).finditer
 _edge = f"[{re.escape(EDGES.strip())}]"
 _beginnings = re.compile(f"(?:^|(?<= )){_edge}+").finditer
 _ends = re.compile(f"{_edge}+(?= |$)").finditer
@@ -71,6 +72,15 @@ def folded(char: str) -> int:
     return ord(base) - 96 if "a" <= base <= "z" else 0
 
 
+class Codes(dict):
+    """:func:`folded` of each character met."""
+
+    def __missing__(self, char: str) -> int:
+        self[char] = code = folded(char)
+        return code
+
+
+CODE = Codes()
 _CODES = np.array([folded(chr(i)) for i in range(0x250)] + [0], np.int64)
 
 
@@ -119,14 +129,21 @@ def model_costs(counts: np.ndarray) -> np.ndarray:
     return (-np.log(p)).astype(np.float32).ravel()
 
 
+def core_size(word: str) -> int:
+    """Length of a word without the signs at its edges, 255 at most."""
+    return min(len(word if word.isalpha() else word.strip(EDGES) or word), 255)
+
+
 class Restorer:
     """Viterbi decoding of disguised words under the character model."""
 
     def __init__(self, costs: np.ndarray):
         self.costs = costs
         self.table: list[float] = []
-        self.alone: dict[str, float] = {}
         self.joined: dict[str, bool] = {}
+        self.numbers: dict[str, int] = {}  # short words, and by number what a pair of them needs
+        self.state = np.zeros((64, 2 + SHORT), np.int64)  # letters (-1: not plain), context behind them, codes
+        self.price = np.zeros((64, 2))  # of the letters, of the whole word
 
     def floats(self) -> list[float]:
         """The costs as a list, made where they are first used."""
@@ -168,7 +185,7 @@ class Restorer:
                 for said, cost in ways:
                     at, total = context, state[0] + cost
                     for c in said:
-                        code = folded(c)
+                        code = CODE[c]
                         total += costs[at * LETTERS + code]
                         at = at % square * LETTERS + code if code else 0
                     if at not in new or total < new[at][0]:
@@ -191,6 +208,8 @@ class Restorer:
 
     def word(self, token: str) -> list[str]:
         """Restored words of one lower-case token."""
+        if token.isalpha() and not _letter_run(token):
+            return [token]
         core, inner = token.strip(EDGES), token.strip(MARKS)
         plain = bool(_plain(core)) and not _letter_run(core)
         if plain and core == inner:
@@ -199,53 +218,96 @@ class Restorer:
             return []
         return self.words(inner, bool(core) and plain)
 
-    def cost(self, word: str) -> float:
-        """Cost of a plain word under the model."""
+    def letters(self, word: str) -> tuple[int, float]:
+        """Context and cost behind the letters of a plain word."""
         at, total, costs = 0, 0.0, self.floats()
         for c in word:
-            code = folded(c)
+            code = CODE[c]
             total += costs[at * LETTERS + code]
             at = at % LETTERS**2 * LETTERS + code if code else 0
-        return total + costs[at * LETTERS]
+        return at, total
+
+    def cost(self, word: str) -> float:
+        """Cost of a plain word under the model."""
+        at, total = self.letters(word)
+        return total + self.floats()[at * LETTERS]
 
     def one_word(self, left: str, right: str) -> bool:
         """Whether two neighbouring pieces are read as one word."""
         key = f"{left} {right}"
         if (got := self.joined.get(key)) is None:
             if _plain(left) and _plain(right):
-                apart = [self.alone.get(w) or self.alone.setdefault(w, self.cost(w)) for w in (left, right)]
-                got = self.cost(left + right) + JOIN < sum(apart)
+                got = self.cost(left + right) + JOIN < self.cost(left) + self.cost(right)
             else:
                 both, single = self.words(left + right), [*self.word(left), *self.word(right)]
                 got = len(both) == 1 and self.cost(both[0]) + JOIN < sum(map(self.cost, single)) if len(single) > 1 else len(both) == 1 and both != single
             if len(self.joined) >= MEMO:
                 self.joined.clear()
-                self.alone.clear()
             self.joined[key] = got
         return got
 
-    def apart(self, words: list[str]) -> list[str]:
-        """Words hidden in runs of at least three single characters or of short pieces; edge signs do not count."""
-        cores = [w.strip(EDGES) or w for w in words]
-        size = bytes([len(w) if len(w) < 255 else 255 for w in cores])
+    def number(self, word: str) -> int:
+        """A number for a short word, under which its letters are kept."""
+        n = len(self.numbers)
+        if n == len(self.price):
+            self.state, self.price = (np.concatenate([x, np.zeros_like(x)]) for x in (self.state, self.price))
+        piece = word.strip(MARKS) or word
+        self.state[n] = -1
+        if _plain(piece):
+            at, total = self.letters(piece)
+            self.state[n, : 2 + len(piece)] = len(piece), at, *(CODE[c] for c in piece)
+            self.price[n] = total, total + self.floats()[at * LETTERS]
+        self.numbers[word] = n
+        return n
+
+    def one_words(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """:meth:`one_word` for pairs of plain pieces, by number: the right piece's letters go on from the left one's context."""
+        costs = self.costs
+        at, total, size = self.state[left, 1], self.price[left, 0], self.state[right, 0]
+        for k in range(SHORT):
+            code = self.state[right, 2 + k]
+            more = k < size
+            total = np.where(more, total + costs[np.where(more, at * LETTERS + code, 0)].astype(float), total)
+            at = np.where(more, np.where(code > 0, at % LETTERS**2 * LETTERS + code, 0), at)
+        return total + costs[at * LETTERS].astype(float) + JOIN < self.price[left, 1] + self.price[right, 1]
+
+    def numbered(self, words: list[str]) -> np.ndarray:
+        """Numbers of short words; those of earlier calls may lose theirs."""
+        if len(self.numbers) >= MEMO:
+            self.numbers.clear()
+        known = self.numbers.get
+        return np.array([n if (n := known(w)) is not None else self.number(w) for w in words], np.int64)
+
+    def neighbours(self, words: list[str], first: np.ndarray, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """Those of the places ``first``, where short words of these numbers follow each other, whose pieces are read as one word."""
+        one = (self.state[left, 0] >= 0) & (self.state[right, 0] >= 0)
+        mixed = np.flatnonzero(~one)
+        one[one] = self.one_words(left[one], right[one])
+        for k in mixed.tolist():
+            one[k] = self.one_word(*(w.strip(MARKS) or w for w in words[first[k] : first[k] + 2]))
+        return first[one]
+
+    def apart(self, words: list[str], size: bytes | None = None, joined: np.ndarray | None = None) -> list[str]:
+        """Words hidden in runs of at least three single characters or of short pieces; edge signs do not count.
+
+        ``size`` holds :func:`core_size` of the words, ``joined`` the places of :meth:`neighbours`.
+        """
+        if size is None or joined is None:
+            size = bytes(map(core_size, words))
+            short = np.frombuffer(size, np.uint8) <= SHORT
+            first = np.flatnonzero(short[:-1] & short[1:])
+            joined = self.neighbours(words, first, *(self.numbered([words[i + k] for k in (0, 1) for i in first.tolist()]).reshape(2, -1)))
         out = []
         for m in _singles(size):
             line = " ".join(w.strip(MARKS) or w for w in words[m.start() : m.end()])
             if any(c.isalpha() or c in LEET for c in line):
                 out += self.words(line)
-        known = self.joined.get
-        for m in _pieces(size):
-            pieces = [w.strip(MARKS) or w for w in words[m.start() : m.end()]]
-            start = 0
-            for i in range(1, len(pieces) + 1):
-                if i < len(pieces):
-                    one = known(f"{pieces[i - 1]} {pieces[i]}")
-                    if self.one_word(pieces[i - 1], pieces[i]) if one is None else one:
-                        continue
-                if i - start > 1 and max(size[m.start() + start : m.start() + i]) > 1:
-                    whole = "".join(pieces[start:i])
+        if len(joined):
+            for run in np.split(joined, np.flatnonzero(np.diff(joined) > 1) + 1):
+                start, end = int(run[0]), int(run[-1]) + 2
+                if max(size[start:end]) > 1:
+                    whole = "".join(w.strip(MARKS) or w for w in words[start:end])
                     out += [whole] if _plain(whole) and not _letter_run(whole) else self.words(whole)
-                start = i
         return out
 
     def restore(self, text: str) -> str:
@@ -254,9 +316,58 @@ class Restorer:
         return " ".join([*(w for t in words for w in self.word(t)), *self.apart(words)])
 
 
+_BEGUN = [(k, zlib.crc32(b"%d:" % k)) for k in range(4, 9)]
+_WHOLE = zlib.crc32(b"=")
+
+
 def marks(word: str) -> list[int]:
     """Hashed features of a restored word: itself and its beginnings."""
-    return [zlib.crc32(f"{k}:{word[:k]}".encode()) % SPACE for k in range(4, 9) if len(word) > k] + [zlib.crc32(b"=" + word.encode()) % SPACE]
+    if word.isascii():
+        b = word.encode()
+        return [zlib.crc32(b[:k], begun) % SPACE for k, begun in _BEGUN if len(b) > k] + [zlib.crc32(b, _WHOLE) % SPACE]
+    return [zlib.crc32(word[:k].encode(), begun) % SPACE for k, begun in _BEGUN if len(word) > k] + [zlib.crc32(word.encode(), _WHOLE) % SPACE]
+
+
+_CRC = np.array([zlib.crc32(bytes([i])) ^ zlib.crc32(b"\0") for i in range(256)], np.uint32)
+LONGEST = 32
+
+
+def latin_words(words: pa.StringArray) -> np.ndarray:
+    """Which are 1 to ``LONGEST`` bytes of small Latin letters, some with accents, surely none of them three times in a row."""
+    ends = np.frombuffer(words.buffers()[1], np.int32)[words.offset : words.offset + len(words) + 1]
+    size = np.diff(ends)
+    b = np.frombuffer(words.buffers()[2] or b"", np.uint8)
+    b = np.concatenate([b[: ends[-1]], np.zeros(6, np.uint8)])
+    lead = b == 0xC3
+    after = np.concatenate([[False], lead[:-1]])
+    fine = (b >= 97) & (b <= 122) | lead | after & (b >= 0xA0) & (b != 0xB7) | after & (b == 0x9F)
+    same = [b[:-k] == b[k:] for k in (1, 2)]
+    run = np.zeros(len(b), bool)
+    run[:-2] = same[0][:-1] & same[0][1:]
+    run[:-5] |= lead[:-5] & same[1][:-3] & same[1][1:-2] & same[1][2:-1] & same[1][3:]
+    bad = np.concatenate([[0], np.cumsum(~fine | run)])
+    return (bad[ends[1:]] == bad[ends[:-1]]) & (size > 0) & (size <= LONGEST)
+
+
+def marks_of(words: pa.StringArray) -> tuple[np.ndarray, np.ndarray]:
+    """:func:`marks` of :func:`latin_words`, a row for each kind, and which of them a word has."""
+    ends = np.frombuffer(words.buffers()[1], np.int32)[words.offset : words.offset + len(words) + 1]
+    size = np.diff(ends)
+    b = np.frombuffer(words.buffers()[2] or b"\0", np.uint8)
+    column = np.arange(size.max(initial=1))
+    b = b[np.minimum(ends[:-1, None] + column, len(b) - 1)]
+    inside = column < size[:, None]
+    char = np.cumsum(inside & (b & 0xC0 != 0x80), axis=1)  # 1 for the first character
+    count = char[:, -1] if len(b) else np.zeros(0, np.int64)
+    features, has = [], []
+    for k, begun in [*_BEGUN, (0, _WHOLE)]:
+        crc = np.full(len(b), begun ^ 0xFFFFFFFF, np.uint32)
+        for j in range(min(2 * k, len(column)) if k else len(column)):
+            more = inside[:, j] & (char[:, j] <= k) if k else inside[:, j]
+            crc = np.where(more, _CRC[(crc ^ b[:, j]) & 255] ^ crc >> 8, crc)
+        features.append((crc ^ np.uint32(0xFFFFFFFF)).astype(np.int64) % SPACE)
+        has.append(count > k)
+    return np.array(features), np.array(has)
 
 
 def evidence_weights(toxic: np.ndarray, other: np.ndarray, n_toxic: int, n_other: int) -> np.ndarray:
@@ -272,27 +383,63 @@ class Evidence:
     SIZE = 11
 
     def __init__(self, restorer: Restorer, weights: np.ndarray):
-        self.restorer, self.weights, self.memo = restorer, weights, {}
-
-    def _strength(self, token: str) -> float:
-        got = max((float(self.weights[marks(w)].max()) for w in self.restorer.word(token)), default=0.0)
-        if len(self.memo) >= MEMO:
-            self.memo.clear()
-        self.memo[token] = got
+        self.restorer, self.array, self.weights = restorer, weights, weights.tolist()
+        self.memo: dict[str, float] = {}
+
+    def strength(self, word: str) -> float:
+        """The strongest feature of a restored word."""
+        weights = self.weights
+        return max([weights[i] for i in marks(word)])
+
+    def token(self, token: str) -> float:
+        """The strongest feature of a token's restored words."""
+        if (got := self.memo.get(token)) is None:
+            if len(self.memo) >= MEMO:
+                self.memo.clear()
+            self.memo[token] = got = max([self.strength(w) for w in self.restorer.word(token)], default=0.0)
         return got
 
-    def of(self, text: str) -> np.ndarray:
-        words = text.lower().split()
-        get, learn = self.memo.get, self._strength
-        found = [e if (e := get(w)) is not None else learn(w) for w in words]
-        found += [float(self.weights[marks(w)].max()) for w in self.restorer.apart(words)]
-        out = np.zeros(self.SIZE)
-        if found:
-            e = np.array(found)
-            top = np.sort(e)[::-1][:3]
-            out[: len(top)] = top
-            strong = e > 1
-            out[3:] = (e.sum(), e.mean(), strong.sum(), strong.mean(), (e > 2).sum(), (e > 2).mean(), len({w for w, x in zip(words, found) if x > 1}), np.log1p(len(found)))
+    def tokens(self, tokens: pa.StringArray) -> tuple[np.ndarray, np.ndarray]:
+        """:meth:`token` and :func:`core_size` of different tokens. Those that are plainly one word of Latin letters are taken together."""
+        core = pc.utf8_trim(tokens, characters=EDGES)
+        found, plain = np.zeros(len(tokens)), latin_words(core) & pc.equal(core, pc.utf8_trim(tokens, characters=MARKS)).to_numpy(zero_copy_only=False)
+        features, has = marks_of(core.filter(pa.array(plain)))
+        found[plain] = np.where(has, self.array[features], -np.inf).max(0)
+        rest = np.flatnonzero(~plain)
+        found[rest] = list(map(self.token, tokens.take(pa.array(rest)).to_pylist()))
+        size = pc.utf8_length(core).to_numpy()
+        return found, np.minimum(np.where(size > 0, size, pc.utf8_length(tokens).to_numpy()), 255).astype(np.uint8)
+
+    def of(self, texts: list[str]) -> np.ndarray:
+        """A row for each text."""
+        split = [t.lower().split() for t in texts]
+        words = [w for line in split for w in line]
+        out = np.zeros((len(texts), self.SIZE))
+        if not words:
+            return out
+        coded = pa.array(words, pa.string()).dictionary_encode()
+        at = coded.indices.to_numpy()
+        strength, size = self.tokens(coded.dictionary)
+        found, sizes = strength[at], size[at]
+        ends = np.cumsum([len(line) for line in split])
+        follows = sizes <= SHORT
+        follows = follows[:-1] & follows[1:]
+        follows[ends[(ends > 0) & (ends < len(words))] - 1] = False
+        first = np.flatnonzero(follows)
+        short = np.flatnonzero(size <= SHORT)
+        number = np.zeros(len(size), np.int64)
+        number[short] = self.restorer.numbered(coded.dictionary.take(pa.array(short)).to_pylist())
+        joined = self.restorer.neighbours(words, first, number[at[first]], number[at[first + 1]])
+        cuts = np.searchsorted(joined, ends)
+        for k, line in enumerate(split):
+            if line:
+                b, a = ends[k], ends[k] - len(line)
+                hidden = self.restorer.apart(line, sizes[a:b].tobytes(), joined[cuts[k - 1] if k else 0 : cuts[k]] - a)
+                e = np.concatenate([found[a:b], list(map(self.strength, hidden))])
+                top = np.sort(e)[::-1][:3]
+                out[k, : len(top)] = top
+                strong = e > 1
+                out[k, 3:] = (e.sum(), e.mean(), strong.sum(), strong.mean(), (e > 2).sum(), (e > 2).mean(), len(set(at[a:b][found[a:b] > 1].tolist())), np.log1p(len(e)))
         return out
 
 
@@ -332,12 +479,15 @@ def fit(docs: DataFrame, labels: DataFrame, label: str, allowed, max_train: int)
         by_half = [Evidence(restorer, w) for w in reversed(halves)]
 
         def batch(b: pa.RecordBatch) -> dict:
-            x = [by_half[c // 2].of(t) for c, t in zip(b.column("cell").to_pylist(), b.column("text").to_pylist())]
-            return {"x": pa.array(x, pa.list_(pa.float64())), "y": b.column("y")}
+            half, texts = b.column("cell").to_numpy() // 2, b.column("text").to_pylist()
+            x = np.zeros((len(texts), Evidence.SIZE))
+            for h, evidence in enumerate(by_half):
+                x[half == h] = evidence.of([t for t, own in zip(texts, half == h) if own])
+            return {"x": pa.array(list(x), pa.list_(pa.float64())), "y": b.column("y")}
 
         return batch
 
-    rows = map_arrow(sample.select("cell", "text", "y"), "x array<double>, y int", make).toArrow()
+    rows = map_arrow(sample.select("cell", "text", "y"), "x array<double>, y int", make, PART).toArrow()
     y = rows.column("y").to_numpy().astype(float)
     return restorer, both, trees.boost(matrix(rows.column("x")), y, trees=40, depth=4)
 
@@ -351,10 +501,9 @@ def toxicity_scores(docs: DataFrame, labels: DataFrame, folds: int = 4, held: in
         evidence = Evidence(restorer, weights)
 
         def batch(b: pa.RecordBatch) -> dict:
-            x = np.array([evidence.of(t) for t in b.column("text").to_pylist()])
-            return {"doc_id": b.column("doc_id"), "score": model.probability(x)}
+            return {"doc_id": b.column("doc_id"), "score": model.probability(evidence.of(b.column("text").to_pylist()))}
 
         return batch
 
-    scored = map_arrow(rows, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, score double", make)
+    scored = map_arrow(rows, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, score double", make, PART)
     return scored.select("doc_id", (fold("doc_id", folds) == held).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))

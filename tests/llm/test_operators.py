@@ -462,6 +462,35 @@ def test_disguises_at_edges_of_signs_only_and_in_pieces():
     assert restorer.word("!!!") == restorer.word("...") == restorer.apart("the thing on".split()) == []
 
 
+def test_evidence_of_many_texts_is_that_of_each_token(monkeypatch):
+    """Plain words are weighed together, without a look at each; all others, and hidden words, as :meth:`Restorer.word` reads them."""
+    base = prose(11, 2000)
+    odd = "ab cd ef a b c $h1t, s.h.i.t sch schöön ééé aaab éé àéàéàé ÿes ÷x × İstanbul ΑΣ straße x² 数学 q\x1fr \u2003 th e re!! i1 '' --- o" + "x" * 40
+    texts = [base, "", odd, " " + odd + " " + base.upper(), *AWKWARD[:8], base + " a", "b c"]
+    texts = [t or "" for t in texts]
+    restorer = toxicity.Restorer(toxicity.model_costs(toxicity.gram_counts(texts)))
+    weights = np.random.default_rng(3).random(toxicity.SPACE).astype(np.float32) * 3
+    plainly = [f"{k}:{w[:k]}" for w in ("schöönes", "abcdefghij") for k in range(4, 9) if len(w) > k] + ["=schöönes", "=abcdefghij"]
+    assert [*toxicity.marks("schöönes")[:-1], *toxicity.marks("abcdefghij")[:-1], toxicity.marks("schöönes")[-1], toxicity.marks("abcdefghij")[-1]] == [zlib.crc32(x.encode()) % toxicity.SPACE for x in plainly]
+    want = []
+    for t in texts:
+        words = t.lower().split()
+        found = [max((float(weights[toxicity.marks(w)].max()) for w in restorer.word(x)), default=0.0) for x in words]
+        found += [float(weights[toxicity.marks(w)].max()) for w in restorer.apart(words)]
+        e = np.array(found)
+        row = np.zeros(toxicity.Evidence.SIZE)
+        if len(e):
+            row[: min(3, len(e))] = np.sort(e)[::-1][:3]
+            row[3:] = e.sum(), e.mean(), (e > 1).sum(), (e > 1).mean(), (e > 2).sum(), (e > 2).mean(), len({w for w, x in zip(words, found) if x > 1}), np.log1p(len(e))
+        want.append(row)
+    asked, real = [], restorer.word
+    monkeypatch.setattr(restorer, "word", lambda token: asked.append(token) or real(token))
+    evidence = toxicity.Evidence(restorer, weights)
+    assert (evidence.of(texts) == np.array(want)).all()
+    assert (np.concatenate([evidence.of([t]) for t in texts]) == np.array(want)).all()
+    assert not any(w.isascii() and w.isalpha() and len(w) <= toxicity.LONGEST and not re.search(r"(.)\1\1", w) for w in asked)
+
+
 def test_grams_do_not_cross_words():
     counts = toxicity.gram_counts(["ab cd", "é"])
     n = toxicity.LETTERS
