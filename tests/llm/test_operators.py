@@ -625,6 +625,28 @@ def test_lone_spans_are_left_behind(spark, monkeypatch):
     assert not os.path.exists(made["minimizer-spans"]._stored_at.removeprefix("file:"))
 
 
+def test_periodic_texts_travel_as_few_rows(spark):
+    """Text that repeats with a short period is a row for each different span, not one for each period."""
+    texts = ["tea time " * 300, prose(910, 60) + " " + "tea time " * 200 + prose(911, 60), "z" * 900, "tea time " * 12, prose(912, 90), None]
+    rows = suffix_dedup.span_table(suffix_dedup.keyed(frame(spark, texts), "doc_id", "text"), 80).collect()
+    places = sum(len(list(suffix_dedup.spans((t or "").encode(), 80))) for t in texts)
+    assert 5 * len(rows) < places
+    assert sum(r.n for r in rows) == places
+    assert all((r.cuts is None) == (r.n == 1) for r in rows)
+    found = suffix_dedup.remove_repeats(frame(spark, texts), 80).orderBy("doc_id").collect()
+    assert [(x.n_bytes, x.n_removed, x.n_spans, x.kept_sha256) for x in found] == brute_removed(texts, 80)
+
+
+def test_equal_contexts_go_to_many_tasks(spark):
+    """Spans with the same bytes before their minimizer don't meet in one task, and what they share is still found."""
+    raws = [b"0123456789" + prose(920 + k, 20).encode()[:150] for k in range(400)]
+    entries = spark.createDataFrame([(7, f"k{k}", 0, 71, 10, bytearray(raw)) for k, raw in enumerate(raws)], "mini bigint, key string, start int, run int, off int, raw binary")
+    rows = suffix_dedup._sorted_neighbours(entries, 80, 8).select("side", "reach", F.spark_partition_id().alias("task")).where("side = 1").collect()
+    assert len(rows) == 400 and {r.reach for r in rows} == {10}
+    tasks = [r.task for r in rows]
+    assert max(tasks.count(t) for t in set(tasks)) < 200
+
+
 def test_the_pipeline_mixes_to_its_targets(spark, tmp_path):
     import corpus_pipeline
 
