@@ -526,7 +526,8 @@ def one_of_each(docs: DataFrame, words: int = 5, similarity: float = 0.8, id_col
     classes = near_copy_nodes(rows.select("node", "text"), words, similarity)
     order = lambda *more: F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", *more)
     least = rows.groupBy("node").agg(F.min(order()).alias("least")).select("node", "least.doc_id")
-    first = least.join(classes, "node").groupBy("component").agg(F.min(order("node")).alias("first")).select("first.node")
+    first = least.join(classes, "node").groupBy("component").agg(F.min(order("node")).alias("first")).select("first.node", F.xxhash64("first.doc_id").alias("mark"))
     whole = docs.select(F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))).alias("node"), F.col(id_col).alias("doc_id"), F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"))
-    kept = whole.join(first, "node", "left_semi")  # the one time that whole rows are moved
-    return kept.groupBy("node").agg(F.min_by("row", order()).alias("row")).select("row.*")
+    place = ["node", "mark"]  # by text and id, so that the copies of a text don't meet in one task
+    kept = whole.withColumn("mark", F.xxhash64("doc_id")).join(first, place, "left_semi")  # the one time that whole rows are moved
+    return kept.groupBy(place).agg(F.min_by("row", order()).alias("row")).select("row.*")

@@ -637,6 +637,15 @@ def test_periodic_texts_travel_as_few_rows(spark):
     assert [(x.n_bytes, x.n_removed, x.n_spans, x.kept_sha256) for x in found] == brute_removed(texts, 80)
 
 
+def test_copies_of_a_text_are_dealt_by_id(spark):
+    """Whole rows of a text with a great many copies don't meet in one task; the least id, or a row without one, stays once."""
+    same, other = prose(930, 40), prose(931, 40)
+    rows = [(None, same)] + [(i, same) for i in range(300, 0, -1)] + [(1, same), (None, other), (None, other), (7, prose(932, 40)), (7, prose(933, 40))]
+    out = simhash.one_of_each(spark.createDataFrame(rows, "doc_id bigint, text string"))
+    assert sorted(((r.doc_id, r.text) for r in out.collect()), key=str) == sorted([(1, same), (None, other), (7, prose(932, 40)), (7, prose(933, 40))], key=str)
+    assert re.search(r"Aggregate\(keys?=\[node, mark\]", re.sub(r"#\d+L?", "", out._jdf.queryExecution().executedPlan().toString()))
+
+
 def test_equal_contexts_go_to_many_tasks(spark):
     """Spans with the same bytes before their minimizer don't meet in one task, and what they share is still found."""
     raws = [b"0123456789" + prose(920 + k, 20).encode()[:150] for k in range(400)]
