@@ -3,6 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
+from coldom import queries
 from coldom.operators import domains, equivalence, expansion, pruning, signatures
 from coldom.plans.discovery import Params, discover
 from coldom.sources import corpus
@@ -133,3 +134,14 @@ def test_representatives_stand_for_single_terms(spark, monkeypatch, parts):
     listed = lambda rows: sorted(r.t for r in rows.groupBy("domain_id").agg(F.concat_ws("|", F.sort_array(F.collect_list("term"))).alias("t")).collect())
     assert listed(by_term.local_terms()) == listed(by_part.local_terms())
     assert listed(by_term.domain_terms()) == listed(by_part.domain_terms())
+
+
+def test_single_terms_are_compared_one_by_one(spark, monkeypatch):
+    """The run on single terms of ``eq_vs_term_equality`` has no representatives, however many terms share their columns."""
+    rows = [(f"a{k}", f"X{i}") for k in range(3) for i in range(equivalence.PARTS + 8)] + [(f"b{k}", f"Y{i}") for k in range(4) for i in range(6) if i != k]
+    runs, real = [], queries.discover
+    monkeypatch.setattr(queries.corpus, "build", lambda *_: spark.createDataFrame(rows, "column_id string, term string"))
+    monkeypatch.setattr(queries, "discover", lambda *a: runs.append(real(*a)) or runs[-1])
+    found = queries.eq_vs_term(spark, "").collect()
+    assert found and all(r.by_class and r.by_term for r in found)
+    assert runs[1].eqs.count() == runs[1].eqs.where("n_terms = 1").count() == len({t for _, t in rows})
