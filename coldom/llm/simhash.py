@@ -178,6 +178,8 @@ _MIX = np.uint64(0x9E6C63D0676A9A99)
 WORDS = 16
 _ORDERS = np.random.default_rng(29).integers(0, 1 << 63, 64 * WORDS, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 MARKS = ("node", "f1", "f2", "n", "label")
+SLOTS, RARE = 1 << 20, 64
+HOLDS = ("token", "label", "node", "n", "at")
 
 
 def minima_keys(h: np.ndarray) -> np.ndarray:
@@ -444,6 +446,132 @@ def confirmed(pairs: DataFrame, texts: DataFrame, words: int, similarity: float)
     return out
 
 
+def first_size(n: int, similarity: float) -> int:
+    """How many first shingles of a set, in any order that all sets share, hold one that each set with this similarity has among its own first ones."""
+    return n - int(np.ceil(similarity * n - 1e-9)) + 1
+
+
+def set_or_mark(text: str, words: int) -> np.ndarray:
+    """The set of shingles, sorted; a single zero stands for the empty set, so that empty sets share it."""
+    h = shingle_set(text, words)
+    return h if len(h) else np.zeros(1, np.uint64)
+
+
+def frequent_slots(texts: DataFrame, words: int, similarity: float) -> np.ndarray:
+    """Bits of the slots (the shingle's last 20 bits) that far more first shingles fall into than into others."""
+
+    def make():
+        def batch(b: pa.RecordBatch) -> dict:
+            sets = [set_or_mark(t, words) for t in b.column("text").to_pylist()]
+            slot, n = np.unique(np.concatenate([h[: first_size(len(h), similarity)] for h in sets]) % np.uint64(SLOTS), return_counts=True)
+            return {"slot": slot.astype(np.int32), "n": n.astype(np.int64)}
+
+        return batch
+
+    most = map_arrow(texts, "slot int, n bigint", make).groupBy("slot").agg(F.sum("n").alias("n")).where(F.col("n") > RARE).toArrow()
+    n = np.zeros(SLOTS, np.int64)
+    n[most.column("slot").to_numpy()] = most.column("n").to_numpy()
+    return np.packbits(n > RARE + 4 * n.mean())
+
+
+def parities(h: np.ndarray) -> bytes:
+    """64 * ``WORDS`` bits, each the parity of the shingles that fall into it: two sets differ in at least as many shingles as in bits."""
+    return np.packbits(np.bincount((h * _MIX >> np.uint64(32)).astype(np.int64) % (64 * WORDS), minlength=64 * WORDS) & 1).tobytes()
+
+
+def first_shingles(texts: DataFrame, words: int, similarity: float, frequent: np.ndarray) -> DataFrame:
+    """``node, n, bits, tokens``: each different text's first shingles in the order that has those of frequent slots last."""
+
+    def make():
+        late = np.unpackbits(frequent).astype(bool)
+
+        def batch(b: pa.RecordBatch) -> dict:
+            n, bits, tokens = [], [], []
+            for t in b.column("text").to_pylist():
+                h = set_or_mark(t, words)
+                last = late[h % np.uint64(SLOTS)]
+                n.append(len(h))
+                bits.append(parities(h))
+                tokens.append(np.concatenate([h[~last], h[last]])[: first_size(len(h), similarity)])
+            ends = np.cumsum([0, *map(len, tokens)]).astype(np.int32)
+            return {"node": b.column("node"), "n": np.array(n, np.int64), "bits": pa.array(bits, pa.binary()), "tokens": pa.ListArray.from_arrays(pa.array(ends), pa.array(np.concatenate(tokens).view(np.int64)))}
+
+        return batch
+
+    return map_arrow(texts, "node bigint, n bigint, bits binary, tokens array<bigint>", make).dropDuplicates(["node"])
+
+
+def holder_pairs(cells: np.ndarray, bits: np.ndarray, similarity: float) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Pairs of rows of ``HOLDS``, sorted by token and label, that share a token but no label and may have the similarity.
+
+    That is, by their sizes, by their places of this token, if it is the first one that both have, and by their
+    parities, if there are any.
+    """
+    token, label, _, n, at = cells
+    rows = np.arange(len(token))
+    token_end, label_end = (np.append(t, len(token))[np.searchsorted(t, rows, side="right")] for t in (np.flatnonzero(d) + 1 for d in (np.diff(token) != 0, (np.diff(token) != 0) | (np.diff(label) != 0))))
+    x, step = np.flatnonzero(label_end < token_end), 0
+    while len(x := x[label_end[x] + step < token_end[x]]):
+        i, j = x, label_end[x] + step
+        step += 1
+        need = similarity / (1 + similarity) * (n[i] + n[j]) - 1e-6
+        good = (np.minimum(n[i] - at[i], n[j] - at[j]) >= need) & (np.minimum(n[i], n[j]) >= similarity * np.maximum(n[i], n[j]) - 1e-6)
+        i, j, need = i[good], j[good], need[good]
+        if len(bits) and len(i):
+            good = np.bitwise_count(bits[:, i] ^ bits[:, j]).sum(0, dtype=np.int64) <= n[i] + n[j] - 2 * need
+            i, j = i[good], j[good]
+        if len(i):
+            yield i, j
+
+
+def _by_token(rows: DataFrame, similarity: float, pairs: bool) -> DataFrame:
+    """Of rows of ``HOLDS``, and ``bits`` if there are any: ``src, dst`` of the pairs, or else the rows that are in some pair."""
+    n = max(1, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    with_bits = "bits" in rows.columns
+
+    def emit(held: list[tuple[np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
+        cells, bits = (np.concatenate(part, axis=1) for part in zip(*held))
+        wanted = np.zeros(cells.shape[1], bool)
+        for i, j in holder_pairs(cells, bits, similarity):
+            if pairs:
+                a, b = cells[2, i], cells[2, j]
+                yield pa.RecordBatch.from_pydict({"src": pa.array(np.minimum(a, b)), "dst": pa.array(np.maximum(a, b))})
+            else:
+                wanted[i] = wanted[j] = True
+        if wanted.any():
+            yield pa.RecordBatch.from_arrays([pa.array(c) for c in cells[:, wanted]], list(HOLDS))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple[np.ndarray, np.ndarray]] = []
+        for b in batches:
+            if not b.num_rows:
+                continue
+            new = np.stack([b.column(c).to_numpy(zero_copy_only=False).astype(np.int64) for c in HOLDS])
+            bits = np.frombuffer(b"".join(b.column("bits").to_pylist()), np.uint64).reshape(-1, WORDS).T if with_bits else np.zeros((0, b.num_rows), np.uint64)
+            goes = np.flatnonzero(new[0] != new[0, -1])
+            open_at = int(goes[-1]) + 1 if len(goes) else 0  # the last token may go on
+            if open_at or held and held[-1][0][0, -1] != new[0, -1]:
+                yield from emit([*held, (new[:, :open_at], bits[:, :open_at])])
+                held = []
+            held.append((new[:, open_at:], bits[:, open_at:]))
+        if held:
+            yield from emit(held)
+
+    return rows.repartition(n, "token").sortWithinPartitions("token", "label").mapInArrow(run, "src bigint, dst bigint" if pairs else ", ".join(f"{c} bigint" for c in HOLDS))
+
+
+def remaining_pairs(firsts: DataFrame, classes: DataFrame, similarity: float) -> DataFrame:
+    """``src, dst``: every pair of different classes that may have the similarity, none left out.
+
+    Two sets that have it share one of their first shingles, whatever the order. Parities are only moved for rows
+    that could be in a pair without them, and pairs only made if parities allow.
+    """
+    known = firsts.join(classes, "node", "left").withColumn("label", F.coalesce("component", "node"))
+    rows = known.select("label", "node", "n", F.posexplode("tokens").alias("at", "token")).select(*[F.col(c).cast("bigint").alias(c) for c in HOLDS])
+    some = stored(_by_token(rows, similarity, False), "holders")
+    return _by_token(some.join(firsts.select("node", "bits"), "node"), similarity, True).distinct()
+
+
 def near_copy_nodes(texts: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
     """``node, component``: for each different text, by its XXH64 ``node``, the smallest node of its class.
 
@@ -454,6 +582,8 @@ def near_copy_nodes(texts: DataFrame, words: int = 5, similarity: float = 0.8) -
     other orders, between classes only and with ever more of the nearest strangers, until a turn finds nothing new.
     There are few of these classes, so from then on their nodes carry long sketches: these leave out the pairs far below the
     similarity, of which a large group of loose copies has as many as it has members squared.
+    Keys, fingerprints and sketches miss some pairs, so at the end an exact join confirms or refutes every pair between
+    different classes that may have the similarity: no link is left out.
     """
 
     def make():
@@ -487,6 +617,11 @@ def near_copy_nodes(texts: DataFrame, words: int = 5, similarity: float = 0.8) -
         if not turn:  # later turns have no other nodes
             long = durable(distinct.join(sketched(doubtful.select("node"), texts, words), "node"))
         nodes = long.join(doubtful, "node")
+    firsts = durable(first_shingles(texts, words, similarity, frequent_slots(texts, words, similarity)))
+    rest = durable(remaining_pairs(firsts, classes, similarity).join(tried, ["src", "dst"], "left_anti"))
+    missed = confirmed(rest, texts, words, similarity)
+    if not missed.isEmpty():
+        classes = durable(components(links.unionByName(missed)))
     return distinct.select("node").join(classes, "node", "left").select("node", F.coalesce("component", "node").alias("component"))
 
 
@@ -502,7 +637,8 @@ def near_copy_classes(docs: DataFrame, words: int = 5, similarity: float = 0.8,
     At this similarity two 64-bit fingerprints differ in about ten positions, too
     many for masks that cover every choice of positions: masks cover a radius of
     three, and ``TABLES`` tables by ``MINIMA`` smallest shingles, a number that does not grow with the
-    input, take in the rest. A pair right at 0.8 escapes the latter with a chance of 0.0002, one at 0.9 with 1e-7.
+    input, take in most of the rest. A pair right at 0.8 escapes the latter with a chance of 0.0002, one at 0.9 with 1e-7,
+    and some are farther apart in bits than looked at; an exact join between the classes found takes in these.
     Pairs found are confirmed on the whole texts.
 
     Equal texts are one node (a 64-bit hash of the text), so ids may be of any

@@ -341,6 +341,39 @@ def test_loose_copies_are_not_compared_over_and_over(spark, monkeypatch):
     assert sum(n - m for n, m in read) < 14 * len(texts), read
 
 
+def test_links_that_bits_or_keys_miss_are_found(spark, monkeypatch):
+    """Near copies farther apart in bits than looked at, or without a key in common."""
+    words = [f"w5257x{i}" for i in range(32)]
+    texts = [" ".join(words), " ".join([*words[:-3], "q", *words[-2:]]), prose(81, 60), prose(82, 60)]
+    x, y = (simhash.shingle_set(t, 5) for t in texts[:2])
+    apart = sum((a ^ b).bit_count() for a, b in zip(simhash.wide_fingerprint(x), simhash.wide_fingerprint(y)))
+    assert simhash.set_similarity(x, y) >= 0.8 and apart > 32
+    assert {r.doc_id: r.component_id for r in simhash.near_copy_classes(frame(spark, texts)).collect()} == {0: 0, 1: 0, 2: 2, 3: 3}
+    base = prose(83, 300).split()
+    texts = [" ".join(w if random.Random(k * 1000 + i).random() > 0.01 * (k % 4) else "other" for i, w in enumerate(base)) for k in range(90)]
+    monkeypatch.setattr(simhash, "close_pairs", lambda nodes, *_: nodes.selectExpr("node AS src", "node AS dst").limit(0))
+    got = {r.doc_id: r.component_id for r in simhash.near_copy_classes(frame(spark, texts)).collect()}
+    want = brute_classes(texts)
+    assert len({(got[i], c) for i, c in enumerate(want)}) == len(set(want)) == len(set(got.values()))
+
+
+@pytest.mark.parametrize("rare", [4, 64])
+def test_exact_join_leaves_no_pair_out(spark, monkeypatch, rare):
+    monkeypatch.setattr(simhash, "RARE", rare)
+    base, line = [prose(84, 120).split(), prose(85, 16).split()], prose(86, 30)
+    texts = ["", " ", "one", "ONE", "one two"] + [prose(400 + k, 5 + k) + " " + line for k in range(40)]
+    texts += [" ".join(w if random.Random(k * 999 + i).random() > 0.01 * (k % 4) else f"o{k}" for i, w in enumerate(base[k % 2])) for k in range(60)]
+    nodes = simhash.with_nodes(frame(spark, texts), "doc_id", "text")
+    rows = nodes.select("node", "text")
+    firsts = simhash.first_shingles(rows, 5, 0.8, simhash.frequent_slots(rows, 5, 0.8))
+    for label in ("node", "CAST(pmod(node, 3) AS bigint)"):
+        classes = rows.selectExpr("node", f"{label} AS component").distinct()
+        found = {(r.src, r.dst) for r in simhash.remaining_pairs(firsts, classes, 0.8).collect()}
+        known = {r.node: (simhash.shingle_set(r.text, 5), r.node if label == "node" else r.node % 3) for r in rows.collect()}
+        want = {(a, b) for a in known for b in known if a < b and known[a][1] != known[b][1] and simhash.set_similarity(known[a][0], known[b][0]) >= 0.8}
+        assert want and want <= found and len(found) < 0.05 * len(known) ** 2
+
+
 def test_sketches_tell_the_similarity():
     r = np.random.default_rng(4)
     pool = r.integers(0, 1 << 63, 3000, dtype=np.uint64) * np.uint64(2)
